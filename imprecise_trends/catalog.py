@@ -1,10 +1,479 @@
-def flagship(spark, sf_dir):
-    return spark.range(1)
+"""Registered queries of the trend methods and their oracle SQL."""
 
+from __future__ import annotations
 
-def queries():
-    return {}
+from collections.abc import Callable
 
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
 
-def oracle_sql():
-    return {}
+from .functions import inject, sqlfuncs
+from .functions.arith import beyond, inside, rounded
+from .operators import certain, convolve, cube, exceptions, fold, sketch, worlds
+from .plans import fixtures, sql
+from .sources import tables
+
+TAU_SALES, TAU_EVENTS, TAU_SMALL, TAU_P = 0.25, 0.004, 5.0, 0.5
+CELL = ["r_name", "p_type", "c_mktsegment"]
+BRAND = [*CELL, "p_brand"]
+_QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
+_ORACLE: dict[str, str] = {}
+
+
+def query(name: str, oracle: str | None = None):
+    def keep(f):
+        _QUERIES[name] = f
+        if oracle:
+            _ORACLE[name] = oracle
+        return f
+
+    return keep
+
+
+def sales(spark, d, m: int = 10):
+    return inject.with_moments(tables.sales_objects(spark, d), m)
+
+
+def events(spark, d, m: int = 10):
+    return inject.with_moments(tables.event_objects(spark, d), m)
+
+
+def first_events(spark, d, m: int = 3):
+    """The first six events of each type, with alternatives."""
+    place = F.row_number().over(Window.partitionBy("event_type").orderBy("event_id"))
+    return inject.with_alternatives(tables.event_objects(spark, d).withColumn("place", place).where("place <= 6"), m)
+
+
+def exact(objects, by):
+    return sketch.additive(objects, by, sketch.EXACT)
+
+
+def lines(objects, by):
+    return sketch.finalize(exact(objects, by), 6)
+
+
+# --- uncertainty
+def _inject(name, source, by, m):
+    summed = f"select {by}, count(*) as n, sum(m)::bigint as sum_m, sum(pw)::bigint as sum_w, sum(pw * m)::bigint as sum_wm from alts group by {by}"
+
+    @query(name, f"with {sql.alternatives({'sales': sql.ITEMS, 'events': sql.EVENTS}[source], m)} {summed}")
+    def run(spark, d):
+        base = tables.item_objects(spark, d) if source == "sales" else tables.event_objects(spark, d)
+        flat = inject.checked(inject.with_alternatives(base, m)).select(by, F.inline("inst"))
+        return flat.groupBy(by).agg(F.count("*").alias("n"), F.sum("m").alias("sum_m"), F.sum("w").cast("long").alias("sum_w"), F.sum(F.col("m") * F.col("w")).alias("sum_wm"))
+
+
+for _m in (5, 10, 15):
+    _inject(f"inject_lineitem_m{_m}", "sales", "p_type", _m)
+    _inject(f"inject_events_m{_m}", "events", "event_type", _m)
+
+
+@query("measure_pmf", f"with {sql.alternatives(sql.FIRST_EVENTS, 3)} select event_id, m, sum(pw)::double / 1000e0 as p from alts group by event_id, m")
+def measure_pmf(spark, d):
+    return fold.measure_pmf(first_events(spark, d), ["event_id"])
+
+
+@query("nested_moments", f"with {sql.moments(sql.EVENTS)} select event_id, em, vm from objs")
+def nested_moments(spark, d):
+    return inject.nested_moments(inject.with_alternatives(tables.event_objects(spark, d))).select("event_id", "em", "vm")
+
+
+# --- certain lines
+_HOUR = "epoch(ts - timestamp '2024-01-01') // 3600 + 1"
+
+
+@query("certain_line", f"select event_type, count(*) as n, {sql.r(f'regr_slope(value, {_HOUR})', 5)} as slope, {sql.r(f'regr_intercept(value, {_HOUR})', 4)} as intercept from events group by event_type")
+def certain_line(spark, d):
+    objects = tables.event_objects(spark, d).withColumn("value", F.col("cents") / 100.0)
+    return certain.fit_line(objects, ["event_type"], "tick", "value").select("event_type", "n", rounded(F.col("slope"), 5).alias("slope"), rounded(F.col("intercept"), 4).alias("intercept"))
+
+
+@query("certain_vs_expected", "select distinct event_type, true as same from events")
+def certain_vs_expected(spark, d):
+    objects = events(spark, d)
+    fitted = certain.fit_line(certain.zero_filled(objects, ["event_type"]), ["event_type"], "tick", "y")
+    same = (F.abs(F.col("slope") - F.col("e_eta")) < 1e-5) & (F.abs(F.col("intercept") - F.col("e_theta")) < 1e-3)
+    return fitted.join(lines(objects, ["event_type"]), "event_type").select("event_type", same.alias("same"))
+
+
+# --- sketches
+for _name, _by in {"all": [], "region": CELL[:1], "region_type": CELL[:2], "region_type_segment": CELL, "path_finest": tables.SALES_PATH[-1], "brand": BRAND}.items():
+    query(f"sketch_{_name}", sql.sketch(sql.SALES, _by))(lambda spark, d, by=_by: lines(sales(spark, d), by))
+for _name, _by in {"type": ["event_type"], "type_bin": ["event_type", "k_bin"], "type_bin_user": ["event_type", "k_bin", "user_bin"]}.items():
+    query(f"sketch_events_{_name}", sql.sketch(sql.EVENTS, _by))(lambda spark, d, by=_by: lines(events(spark, d), by))
+for _m in (5, 15):
+    query(f"sketch_events_m{_m}", sql.sketch(sql.EVENTS, ["event_type"], m=_m))(lambda spark, d, m=_m: lines(events(spark, d, m), ["event_type"]))
+
+
+@query("sketch_fold_cell", sql.sketch(sql.EVENTS, ["event_type", "k_bin"], 4))
+def sketch_fold_cell(spark, d):
+    return sketch.fold_cell(events(spark, d), ["event_type", "k_bin"], ["event_id"], 4)
+
+
+@query("sketch_fold_late", sql.sketch(sql.EVENTS, ["event_type", "k_bin"], 4))
+def sketch_fold_late(spark, d):
+    """Arrival out of order: most objects are late, some come before the window."""
+    shuffled = events(spark, d).withColumn("arrival", F.col("event_id") * 7919 % 10007)
+    return sketch.fold_cell(shuffled, ["event_type", "k_bin"], ["arrival", "event_id"], 4)
+
+
+@query("running_sketch", f"""with {sql.moments(sql.EVENTS)}, framed as (select event_id, event_type, tick, count(*) over w as n, min(tick) over w as t_lo, max(tick) over w as t_hi, sum(em::hugeint) over w as e0, sum(em::hugeint * tick) over w as e1,
+ sum(vm::hugeint) over w as v0, sum(vm::hugeint * tick) over w as v1, sum(vm::hugeint * tick * tick) over w as v2 from objs window w as (partition by event_type order by event_id rows unbounded preceding)),
+ {sql.lines(source='framed')} select event_id, n, e_eta, v_eta from lines""")
+def running_sketch(spark, d):
+    return sketch.running(events(spark, d), ["event_type"], ["event_id"]).select("event_id", "n", "e_eta", "v_eta")
+
+
+@query("moving_sketch", f"""with {sql.moments(sql.EVENTS)}, framed as (select event_id, event_type, tick, count(*) over w as n, min(tick) over w as t_lo, max(tick) over w as t_hi, sum(em::hugeint) over w as e0, sum(em::hugeint * tick) over w as e1,
+ sum(vm::hugeint) over w as v0, sum(vm::hugeint * tick) over w as v1, sum(vm::hugeint * tick * tick) over w as v2 from objs window w as (partition by event_type order by tick range between 6 preceding and current row)),
+ {sql.lines(source='framed')} select event_id, n, e_eta from lines""")
+def moving_sketch(spark, d):
+    return sketch.moving(events(spark, d), ["event_type"], 7).select("event_id", "n", "e_eta")
+
+
+def _windowed(name, start, slide_hours):
+    expand = f"select *, tick - 1 - (tick - 1) % {slide_hours} - k * {slide_hours} as w from objs, unnest(range(0, {24 // slide_hours})) as t(k)"
+
+    @query(name, f"with {sql.moments(sql.EVENTS)}, placed as ({expand}), {sql.sums(['event_type', 'w'], source='placed')}, {sql.lines()} select event_type, w as {start}, n, e_eta, v_eta from lines")
+    def run(spark, d):
+        objects = events(spark, d).withColumn("w", F.window("ts", "24 hours", f"{slide_hours} hours"))
+        objects = objects.withColumn("w", F.timestamp_diff("HOUR", F.lit("2024-01-01 00:00:00").cast("timestamp"), F.col("w.start")))
+        return lines(objects, ["event_type", "w"]).select("event_type", F.col("w").alias(start), "n", "e_eta", "v_eta")
+
+
+_windowed("tumbling_sketch", "hour", 24)
+_windowed("sliding_sketch", "hour", 12)
+
+
+# --- cuboids
+_PATH_SQL = "with " + sql.moments(sql.SALES) + ", " + ", ".join(f"{sql.sums(c, f's{k}')}, {sql.lines(f'l{k}', f's{k}')}" for k, c in enumerate(tables.SALES_PATH)) + " " + " union all ".join(
+    f"select '{'/'.join(c) or 'all'}' as cuboid, " + ", ".join(f"{x if x in c else 'null'} as {x}" for x in tables.SALES_PATH[-1]) + f", n, t_lo, t_hi, e_eta, e_theta, v_eta, v_theta, cov from l{k}" for k, c in enumerate(tables.SALES_PATH))
+
+
+@query("path_sketch", _PATH_SQL)
+def path_sketch(spark, d):
+    return sketch.finalize(cube.path_sketches(sales(spark, d), tables.SALES_PATH, sketch.EXACT), 6)
+
+
+@query("path_direct", _PATH_SQL)
+def path_direct(spark, d):
+    return sketch.finalize(cube.path_sketches(sales(spark, d), tables.SALES_PATH, sketch.EXACT, cascade=False), 6)
+
+
+def _grouping(name, dims, sets, source, of):
+    keys = ", ".join(dims)
+    text = ", ".join(f"({', '.join(s)})" for s in sets)
+    level = f"grouping({keys})::bigint"
+
+    @query(name, f"""with {sql.moments(source)}, sums as (select {keys}, {level} as level, count(*) as n, min(tick) as t_lo, max(tick) as t_hi, sum(em)::hugeint as e0, sum(em::hugeint * tick)::hugeint as e1, sum(vm)::hugeint as v0,
+ sum(vm::hugeint * tick)::hugeint as v1, sum(vm::hugeint * tick * tick)::hugeint as v2 from objs group by grouping sets ({text})), {sql.lines()} select * from lines""")
+    def run(spark, d):
+        return sketch.finalize(cube.grouped(of(spark, d), [list(s) for s in sets], dims, sketch.EXACT), 6)
+
+
+_grouping("path_rollup", tables.SALES_PATH[-1], tables.SALES_PATH, sql.SALES, sales)
+_grouping("cube_full", ["event_type", "k_bin", "user_bin"], [list(s) for s in cube.lattice(["event_type", "k_bin", "user_bin"])], sql.EVENTS, events)
+_grouping("grouping_sets", CELL, [["r_name"], ["p_type"], ["c_mktsegment"]], sql.SALES, sales)
+
+
+@query("cube_dense", f"""with {sql.moments(sql.SALES)}, {sql.sums(BRAND)}, {sql.lines()}, dom as (select * from (select distinct r_name from lines), (select distinct p_type from lines), (select distinct c_mktsegment from lines), (select distinct p_brand from lines))
+ select dom.*, n, t_lo, t_hi, e_eta, e_theta, v_eta, v_theta, cov from dom left join lines using (r_name, p_type, c_mktsegment, p_brand)""")
+def cube_dense(spark, d):
+    return cube.dense(lines(sales(spark, d), BRAND), BRAND)
+
+
+@query("rollup_equals_direct", sql.sketch(sql.SALES, CELL[:2]))
+def rollup_equals_direct(spark, d):
+    return sketch.finalize(sketch.roll_up(exact(sales(spark, d), BRAND), CELL[:2]), 6)
+
+
+# --- distributions
+_P = sql.r("p", 9)
+_SMALL = ["event_type"]
+
+
+@query("worlds_small", f"with {sql.small_pmf()} select event_type, t_lo, t_hi, s0, s1, {_P} as p from pmf")
+def worlds_small(spark, d):
+    return worlds.distribution(worlds.enumerate_worlds(first_events(spark, d), _SMALL, ["event_id"]), _SMALL).withColumn("p", rounded(F.col("p"), 9))
+
+
+@query("line_pmf_small", _ORACLE["worlds_small"])
+def line_pmf_small(spark, d):
+    return convolve.sum_pmf(first_events(spark, d), _SMALL).withColumn("p", rounded(F.col("p"), 9))
+
+
+@query("line_pmf_fft")
+def line_pmf_fft(spark, d):
+    return convolve.sum_pmf(first_events(spark, d), _SMALL, kernel="fft").withColumn("p", rounded(F.col("p"), 9))
+
+
+@query("pmf_rollup", f"with {sql.small_pmf()}, total as (select {sql.r('sum(p * s0)', 6)} as mean_s0, count(*) as types from pmf) select event_type, count(*) as points, {sql.r('sum(p)', 6)} as mass, {sql.r('sum(p * s0)', 6)} as mean_s0 from pmf group by event_type")
+def pmf_rollup(spark, d):
+    """Distributions by type and parity of the event, merged to types."""
+    objects = first_events(spark, d).withColumn("parity", F.col("place") % 2)
+    merged = convolve.roll_up(convolve.sum_pmf(objects, ["event_type", "parity"]), _SMALL, ["parity"])
+    return merged.groupBy("event_type").agg(F.count("*").alias("points"), rounded(F.sum("p")).alias("mass"), rounded(F.sum(F.col("p") * F.col("s0"))).alias("mean_s0"))
+
+
+@query("tick_pmf", f"with {sql.alternatives('select * from (' + sql.EVENTS + ') qualify row_number() over (partition by event_type, tick order by event_id) = 1', 3)} select event_type, tick, m as s, {sql.r('sum(pw) / 1e3', 9)} as p from alts group by event_type, tick, m")
+def tick_pmf(spark, d):
+    place = F.row_number().over(Window.partitionBy("event_type", "tick").orderBy("event_id"))
+    first = inject.with_alternatives(tables.event_objects(spark, d).withColumn("place", place).where("place = 1"), 3)
+    return convolve.tick_pmf(first, _SMALL).withColumn("p", rounded(F.col("p"), 9))
+
+
+@query("slope_pmf", f"with {sql.small_pmf()} select event_type, t_lo, t_hi, (2 * s1 - (t_lo + t_hi) * s0)::bigint as z, {sql.r('sum(p)', 9)} as p from pmf group by 1, 2, 3, 4")
+def slope_pmf(spark, d):
+    return convolve.slope_pmf(first_events(spark, d), _SMALL).withColumn("p", rounded(F.col("p"), 9))
+
+
+@query("slope_cdf", f"with {sql.small_pmf()}, z as (select event_type, (2 * s1 - (t_lo + t_hi) * s0)::bigint as z, sum(p) as p from pmf group by 1, 2) select event_type, z, {sql.r('sum(p) over (partition by event_type order by z)', 6)} as cdf from z")
+def slope_cdf(spark, d):
+    upto = Window.partitionBy("event_type").orderBy("z").rowsBetween(Window.unboundedPreceding, 0)
+    return convolve.slope_pmf(first_events(spark, d), _SMALL).select("event_type", "z", rounded(F.sum("p").over(upto)).alias("cdf"))
+
+
+_MOMENTS_SQL = f"with {sql.moments(sql.FIRST_EVENTS, 3)}, {sql.sums(_SMALL)}, {sql.lines(places=4)} select event_type, e_eta, v_eta from lines where e_eta is not null"
+
+
+@query("pmf_moments", _MOMENTS_SQL)
+def pmf_moments(spark, d):
+    pmf = convolve.to_lines(convolve.sum_pmf(first_events(spark, d), _SMALL)).where("eta is not null")
+    return fold.moments(pmf, _SMALL).select("event_type", rounded(F.col("e_eta"), 4).alias("e_eta"), rounded(F.col("v_eta"), 4).alias("v_eta"))
+
+
+@query("pmf_binned", f"with {sql.small_pmf()}, b as (select event_type, floor(eta / 8e0 + 0.5) * 8e0 as eta, p from slopes) select event_type, eta, {sql.r('sum(p)', 9)} as p from b group by 1, 2")
+def pmf_binned(spark, d):
+    pmf = convolve.to_lines(convolve.sum_pmf(first_events(spark, d), _SMALL)).where("eta is not null")
+    return convolve.binned(pmf, _SMALL, 8.0, 1e9).groupBy("event_type", "eta").agg(rounded(F.sum("p"), 9).alias("p"))
+
+
+@query("pmf_trim")
+def pmf_trim(spark, d):
+    return convolve.trimmed(convolve.slope_pmf(first_events(spark, d), _SMALL), _SMALL, "z", 1e-3)
+
+
+@query("line_pmf_rounded")
+def line_pmf_rounded(spark, d):
+    return convolve.per_step(first_events(spark, d), _SMALL, ["event_id"])
+
+
+@query("slope_bracket")
+def slope_bracket(spark, d):
+    objects = inject.with_alternatives(tables.event_objects(spark, d))
+    return convolve.slope_bracket(objects, ["event_type", "k_bin"], F.lit(TAU_EVENTS))
+
+
+@query("pmf_roundtrip", f"with {sql.small_pmf()} select event_type, count(*) as points from slopes group by 1")
+def pmf_roundtrip(spark, d):
+    pmf = convolve.to_lines(convolve.sum_pmf(first_events(spark, d), _SMALL)).where("eta is not null")
+    return fold.from_array(fold.to_array(pmf.select("event_type", "eta", "theta", "p"), _SMALL), _SMALL).groupBy("event_type").agg(F.count("*").alias("points"))
+
+
+# --- exceptions
+def judged(spark, d, tau=TAU_SALES, tau_p=TAU_P, direction="rise"):
+    return exceptions.bounded(lines(sales(spark, d), CELL), tau, tau_p, direction)
+
+
+_CELLS = f"with {sql.moments(sql.SALES)}, {sql.sums(CELL)}, {sql.lines()}"
+_JUDGED = f"{_CELLS}, {sql.bounded('lines', TAU_SALES, TAU_P)}"
+_KEYS = ", ".join(CELL)
+
+
+@query("peq_bounds", f"{_JUDGED} select {_KEYS}, {sql.r('prob_low', 9)} as prob_low, {sql.r('prob_high', 9)} as prob_high from judged")
+def peq_bounds(spark, d):
+    return judged(spark, d).select(*CELL, rounded(F.col("prob_low"), 9).alias("prob_low"), rounded(F.col("prob_high"), 9).alias("prob_high"))
+
+
+for _p in (10, 30, 50, 70, 90):
+    query(f"peq_verdict_p{_p}", f"{_CELLS}, {sql.bounded('lines', TAU_SALES, _p / 100)} select verdict, count(*) as cells from judged group by verdict")(
+        lambda spark, d, p=_p: judged(spark, d, tau_p=p / 100).groupBy("verdict").agg(F.count("*").alias("cells")))
+
+
+@query("peq_fall", f"{_CELLS}, neg as (select * replace (-e_eta as e_eta) from lines), {sql.bounded('neg', 0.25, TAU_P)} select {_KEYS}, verdict from judged")
+def peq_fall(spark, d):
+    return judged(spark, d, -TAU_SALES, direction="fall").select(*CELL, "verdict")
+
+
+@query("peq_exact", f"with {sql.small_pmf()}, t as (select event_type, sum(case when eta >= {TAU_SMALL} then p else 0e0 end) as prob from slopes group by 1) select event_type, {sql.r('prob', 9)} as prob from t where round(prob, 9) > 0.1")
+def peq_exact(spark, d):
+    return exceptions.exact(exceptions.slopes(first_events(spark, d), _SMALL), _SMALL, TAU_SMALL, 0.1).withColumn("prob", rounded(F.col("prob"), 9))
+
+
+@query("peq_either", f"with {sql.small_pmf()} select event_type, {sql.r('sum(case when abs(eta) >= 5 then p else 0e0 end)', 9)} as prob from slopes group by 1")
+def peq_either(spark, d):
+    return exceptions.tail(exceptions.slopes(first_events(spark, d), _SMALL), _SMALL, TAU_SMALL, "either").withColumn("prob", rounded(F.col("prob"), 9))
+
+
+@query("peq_between", f"with {sql.small_pmf()} select event_type, {sql.r('sum(case when eta between -5 and 5 then p else 0e0 end)', 9)} as prob from slopes group by 1")
+def peq_between(spark, d):
+    return exceptions.tail(exceptions.slopes(first_events(spark, d), _SMALL), _SMALL, (-TAU_SMALL, TAU_SMALL), "between").withColumn("prob", rounded(F.col("prob"), 9))
+
+
+_SMALL_PEQ = f"with {sql.small_pmf()}, t as (select event_type, sum(case when eta >= {TAU_SMALL} then p else 0e0 end) as prob from slopes group by 1) select event_type from t where round(prob, 9) > 0.1"
+
+
+def _small_query(spark, d, prune):
+    objects = first_events(spark, d)
+    cells = lines(inject.nested_moments(objects), _SMALL)
+    return exceptions.query(cells, objects, _SMALL, TAU_SMALL, 0.1, prune).select("event_type")
+
+
+query("peq_pruned", _SMALL_PEQ)(lambda spark, d: _small_query(spark, d, True))
+query("peq_unpruned", _SMALL_PEQ)(lambda spark, d: _small_query(spark, d, False))
+
+
+@query("peq_bracket")
+def peq_bracket(spark, d):
+    """The pruned query over cells of hundreds of objects, refined by the bracket."""
+    by = ["event_type", "k_bin"]
+    objects = inject.with_alternatives(tables.event_objects(spark, d))
+    return exceptions.query(lines(inject.nested_moments(objects), by), objects, by, TAU_EVENTS, TAU_P, refine="bracket")
+
+
+@query("normal_band")
+def normal_band(spark, d):
+    return exceptions.normal_band(inject.with_alternatives(tables.event_objects(spark, d)), ["event_type", "k_bin"], TAU_EVENTS)
+
+
+@query("peq_drill", f"{_JUDGED}, below as (select objs.* from objs join judged using ({_KEYS}) where verdict = 'accept'), {sql.sums(BRAND, 'fine', 'below')}, {sql.lines('fl', 'fine')}, {sql.bounded('fl', TAU_SALES, TAU_P, 'fj')} select {', '.join(BRAND)}, verdict from fj")
+def peq_drill(spark, d):
+    objects = sales(spark, d)
+    top = exceptions.bounded(lines(objects, CELL), TAU_SALES, TAU_P).where("verdict = 'accept'")
+    return exceptions.drill(top, objects, CELL, BRAND, exact, lambda c: sketch.finalize(c, 6), TAU_SALES, TAU_P).select(*BRAND, "verdict")
+
+
+@query("topk_exceptions", f"{_CELLS} select {_KEYS}, e_eta from lines order by e_eta desc nulls last, {_KEYS} limit 10")
+def topk_exceptions(spark, d):
+    return lines(sales(spark, d), CELL).select(*CELL, "e_eta").orderBy(F.desc_nulls_last("e_eta"), *CELL).limit(10)
+
+
+def _halves(op, spark, d):
+    objects = sales(spark, d)
+    early, late = (exceptions.bounded(lines(objects.where(c), CELL[:2]), TAU_SALES, TAU_P).where("verdict <> 'reject'").select(*CELL[:2]) for c in ("tick <= 1250", "tick > 1250"))
+    return late.exceptAll(early) if op == "new" else late.intersect(early)
+
+
+for _op, _set in (("new", "except"), ("persistent", "intersect")):
+    query(f"set_{_op}_exceptions" if _op == "new" else "set_persistent", f"""with {sql.moments(sql.SALES)}, {sql.sums(CELL[:2], 's1', where='where tick <= 1250')}, {sql.lines('l1', 's1')}, {sql.bounded('l1', TAU_SALES, TAU_P, 'j1')}, {sql.sums(CELL[:2], 's2', where='where tick > 1250')}, {sql.lines('l2', 's2')}, {sql.bounded('l2', TAU_SALES, TAU_P, 'j2')}
+ select r_name, p_type from j2 where verdict <> 'reject' {_set} select r_name, p_type from j1 where verdict <> 'reject'""")(lambda spark, d, op=_op: _halves(op, spark, d))
+
+
+# --- around the methods
+@query("undecided_objects", f"{_JUDGED} select count(*) as objects from objs join judged using ({_KEYS}) where verdict = 'undecided'")
+def undecided_objects(spark, d):
+    objects = sales(spark, d)
+    cells = exceptions.bounded(lines(objects, CELL), TAU_SALES, TAU_P).where("verdict = 'undecided'").select(*CELL)
+    return objects.join(cells, CELL, "left_semi").agg(F.count("*").alias("objects"))
+
+
+@query("calm_cells", f"{_JUDGED} select {_KEYS}, n from judged where verdict <> 'accept'")
+def calm_cells(spark, d):
+    every = lines(sales(spark, d), CELL)
+    loud = exceptions.bounded(every, TAU_SALES, TAU_P).where("verdict = 'accept'").select(*CELL)
+    return every.join(loud, CELL, "left_anti").select(*CELL, "n")
+
+
+@query("threshold_grid", f"{_CELLS}, grid as (select unnest([-0.5, 0.0, 0.25, 0.5]::double[]) as tau) select tau, count(*) as cells from lines join grid on e_eta >= tau group by tau")
+def threshold_grid(spark, d):
+    grid = F.explode(F.array(*(F.lit(x) for x in (-0.5, 0.0, 0.25, 0.5)))).alias("tau")
+    return lines(sales(spark, d), CELL).select("e_eta", grid).where("e_eta >= tau").groupBy("tau").agg(F.count("*").alias("cells"))
+
+
+@query("trend_pivot", f"with {sql.moments(sql.SALES)}, {sql.sums(['r_name', 'c_mktsegment'])}, {sql.lines()} select r_name, " + ", ".join(f"max(case when c_mktsegment = '{s}' then e_eta end) as {s.lower()}" for s in ("AUTOMOBILE", "BUILDING", "FURNITURE", "HOUSEHOLD", "MACHINERY")) + " from lines group by r_name")
+def trend_pivot(spark, d):
+    names = ["AUTOMOBILE", "BUILDING", "FURNITURE", "HOUSEHOLD", "MACHINERY"]
+    got = lines(sales(spark, d), ["r_name", "c_mktsegment"]).groupBy("r_name").pivot("c_mktsegment", names).agg(F.max("e_eta"))
+    return got.select("r_name", *(F.col(n).alias(n.lower()) for n in names))
+
+
+@query("slope_quantiles", f"{_CELLS} select {', '.join(sql.r(f'quantile_cont(e_eta, {q})', 5) + f' as q{int(q * 100):02d}' for q in (0.05, 0.25, 0.5, 0.75, 0.95))} from lines")
+def slope_quantiles(spark, d):
+    cells = lines(sales(spark, d), CELL)
+    return cells.agg(*(rounded(F.percentile("e_eta", F.lit(q)), 5).alias(f"q{int(q * 100):02d}") for q in (0.05, 0.25, 0.5, 0.75, 0.95)))
+
+
+@query("slice_dice", f"with {sql.moments(sql.SALES + " where l_shipdate >= timestamp '1998-01-01' and l_shipdate < timestamp '1999-01-01' and r_name in ('ASIA', 'EUROPE')")}, {sql.sums(['p_type'])}, {sql.lines()} select * from lines")
+def slice_dice(spark, d):
+    part = sales(spark, d).where("l_shipdate >= timestamp_ntz'1998-01-01' and l_shipdate < timestamp_ntz'1999-01-01' and r_name in ('ASIA', 'EUROPE')")
+    return lines(part, ["p_type"])
+
+
+@query("period_compare", f"""with {sql.moments(sql.SALES)}, {sql.sums(CELL, 's1', where='where tick <= 1250')}, {sql.lines('l1', 's1')}, {sql.sums(CELL, 's2', where='where tick > 1250')}, {sql.lines('l2', 's2')}
+ select {_KEYS}, l1.e_eta as early, l2.e_eta as late, l1.n as n_early, l2.n as n_late from l1 full outer join l2 using ({_KEYS})""")
+def period_compare(spark, d):
+    objects = sales(spark, d)
+    early, late = (lines(objects.where(c), CELL).select(*CELL, F.col("e_eta").alias(n), F.col("n").alias(f"n_{n}")) for c, n in (("tick <= 1250", "early"), ("tick > 1250", "late")))
+    return early.hint("shuffle_hash").join(late, CELL, "full_outer")
+
+
+@query("slope_change", f"with {sql.moments(sql.EVENTS)}, days as (select *, (tick - 1) // 24 as day from objs), {sql.sums(['event_type', 'day'], source='days')}, {sql.lines()} select event_type, day, e_eta, {sql.r('e_eta - lag(e_eta) over (partition by event_type order by day)')} as change from lines")
+def slope_change(spark, d):
+    daily = lines(events(spark, d).withColumn("day", F.floor((F.col("tick") - 1) / 24)), ["event_type", "day"])
+    return daily.select("event_type", "day", "e_eta", rounded(F.col("e_eta") - F.lag("e_eta").over(Window.partitionBy("event_type").orderBy("day"))).alias("change"))
+
+
+@query("dense_ticks", f"with {sql.moments('select * replace (dense_rank() over (partition by event_type, k_bin, user_bin order by tick) as tick) from (' + sql.EVENTS + ')')}, {sql.sums(['event_type', 'k_bin', 'user_bin'])}, {sql.lines()} select * from lines")
+def dense_ticks(spark, d):
+    by = ["event_type", "k_bin", "user_bin"]
+    objects = tables.event_objects(spark, d).withColumn("tick", F.dense_rank().over(Window.partitionBy(*by).orderBy("tick")).cast("long"))
+    return lines(inject.with_moments(objects), by)
+
+
+@query("asof_trend", f"with {sql.moments(sql.EVENTS)}, days as (select *, (tick - 1) // 24 as day from objs), {sql.sums(['event_type', 'day'], source='days')}, {sql.lines()} select event_id, (select e_eta from lines l where l.event_type = o.event_type and l.day < (o.tick - 1) // 24 order by day desc limit 1) as trend from objs o")
+def asof_trend(spark, d):
+    """The trend of the last finished day at each event: union, and the last value before."""
+    objects = events(spark, d).withColumn("day", F.floor((F.col("tick") - 1) / 24))
+    daily = lines(objects, ["event_type", "day"]).select("event_type", F.col("day").alias("at"), F.lit(1).alias("side"), F.lit(None).cast("long").alias("event_id"), F.struct("e_eta").alias("line"))
+    asked = objects.select("event_type", F.col("day").alias("at"), F.lit(0).alias("side"), "event_id", F.lit(None).cast("struct<e_eta:double>").alias("line"))
+    before = Window.partitionBy("event_type").orderBy("at", "side").rowsBetween(Window.unboundedPreceding, 0)
+    return daily.unionByName(asked).withColumn("line", F.last("line", ignorenulls=True).over(before)).where("side = 0").select("event_id", F.col("line.e_eta").alias("trend"))
+
+
+@query("cell_counts", f"with src as ({sql.SALES}) select r_name, p_type, count(*) as objects, count(distinct p_brand) as brands, count(distinct tick) as ticks from src group by 1, 2")
+def cell_counts(spark, d):
+    return tables.sales_objects(spark, d).groupBy("r_name", "p_type").agg(F.count("*").alias("objects"), F.count_distinct("p_brand").alias("brands"), F.count_distinct("tick").alias("ticks"))
+
+
+@query("coefficients", """select t, k, case when t = 1 then 0e0 else 6e0 * (2 * k - t - 1) / (t * t * t - t) end as a, case when t = 1 then 1e0 else 2e0 * (2 * t - 3 * k + 1) / (t * (t - 1)) end as b, (t - 4)::double / (t + 2) as c1, (t + 3)::double / (t + 1) as d2
+ from unnest(range(1, 31)) as x(t), unnest(range(1, 31)) as y(k) where k <= t""")
+def coefficients(spark, d):
+    grid = spark.range(1, 31).select(F.col("id").alias("t")).select("t", F.explode(F.sequence(F.lit(1).cast("long"), F.col("t"))).alias("k"))
+    a, b = inside(F.col("t"), F.col("k"))
+    c = beyond(F.col("t"))
+    return grid.select("t", "k", a.alias("a"), b.alias("b"), c["c1"].alias("c1"), c["d2"].alias("d2"))
+
+
+@query("sql_functions", f"{_JUDGED} select {_KEYS}, {sql.r('prob_high', 9)} as high, {sql.r('prob_low', 9)} as low from judged where e_eta is not null")
+def sql_functions(spark, d):
+    sqlfuncs.register(spark)
+    lines(sales(spark, d), CELL).createOrReplaceTempView("trend_cells")
+    return spark.sql(f"select {_KEYS}, slope_upper(e_eta, v_eta, {TAU_SALES}) as high, slope_lower(e_eta, v_eta, {TAU_SALES}) as low from trend_cells where e_eta is not null").select(*CELL, rounded(F.col("high"), 9).alias("high"), rounded(F.col("low"), 9).alias("low"))
+
+
+@query("cell_labels", f"with src as ({sql.SALES}) select distinct upper(r_name) || '/' || split_part(p_type, ' ', 1) || '/' || lpad(c_mktsegment, 12, '_') as label from src")
+def cell_labels(spark, d):
+    return tables.sales_objects(spark, d).select(F.concat_ws("/", F.upper("r_name"), F.split("p_type", " ")[0], F.lpad("c_mktsegment", 12, "_")).alias("label")).distinct()
+
+
+# --- worked examples
+query("fig1_cube", fixtures.FIG1_SQL)(lambda spark, d: fixtures.fig1(spark))
+query("absorb_fig4", fixtures.FIG4_SQL)(lambda spark, d: fixtures.fig4(spark))
+query("extend_fig5", fixtures.FIG5_SQL)(lambda spark, d: fixtures.fig5(spark))
+query("absorb_gather", "select * from (values (7, true), (8, true)) as t(m, explained)")(lambda spark, d: fixtures.gather(spark))
+
+
+def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The sales path as sketches with the verdict of the exception query on each cell."""
+    return exceptions.bounded(sketch.finalize(cube.path_sketches(sales(spark, sf_dir), tables.SALES_PATH), 6), TAU_SALES, TAU_P)
+
+
+query("flagship_path")(flagship)
+
+
+def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
+    return dict(_QUERIES)
+
+
+def oracle_sql() -> dict[str, str]:
+    return dict(_ORACLE)
