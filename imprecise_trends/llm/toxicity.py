@@ -2,7 +2,8 @@
 
 Examples are a bounded sample of labelled rows: the `max_examples`/2 of either label with the least hash.
 Features are words and their four- and five-letter beginnings; those kept are the `max_features` whose
-presence depends most on the label (chi-square over the examples, above `least_chi2`). Document
+presence depends most on the label: chi-square over the examples above `least_chi2`, and a share in one
+label at least `LEAST_RATIO` times that in the other. Equal texts among the examples count once. Document
 frequencies of the kept features are counted over all documents.
 
 The index holds the examples' unit vectors in blocks, with a postings list and a maximum weight per block
@@ -31,7 +32,7 @@ from pyspark.sql import functions as F
 
 from .common import stored
 
-MAX_EXAMPLES, MAX_FEATURES, LEAST_CHI2, LEAST_DOCS = 8_192, 512, 20.0, 4
+MAX_EXAMPLES, MAX_FEATURES, LEAST_CHI2, LEAST_RATIO, LEAST_DOCS = 4_096, 256, 20.0, 4.0, 4
 NEIGHBOURS, BLOCK = 15, 64
 CUT_OFF = 0.3
 MEMO_ROWS = 500_000
@@ -171,7 +172,8 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
     part = [known.where(F.col("y") == y).orderBy(F.xxhash64("id"), "id").limit(max_examples // 2) for y in (0, 1)]
     chosen = F.broadcast(part[0].unionByName(part[1]))
     text = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    sample = stored(text.join(chosen, "id").repartition(24))
+    once = text.join(chosen, "id").groupBy(F.md5("text").alias("md5")).agg(F.max_by("text", "y").alias("text"), F.max("y").alias("y"), F.min("id").alias("id"))
+    sample = stored(once.select("id", "text", "y").repartition(24))
 
     def differing(batches):
         toxic, clean = Counter(), Counter()
@@ -190,7 +192,8 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
     odd = F.col("t") * (nc - F.col("c")) - F.col("c") * (nt - F.col("t"))
     held = F.col("t") + F.col("c")
     chi2 = F.try_divide((nt + nc) * odd * odd, held * (nt + nc - held) * F.lit(float(nt) * nc))
-    kept = sums.withColumn("chi2", chi2).where(F.col("chi2") >= least_chi2).orderBy(F.desc("chi2"), "feature").limit(max_features).select("feature").collect() if nt and nc else []
+    shares = ((F.col("t") + 1) / (nt + 1)) / ((F.col("c") + 1) / (nc + 1))
+    kept = sums.withColumn("chi2", chi2).where((F.col("chi2") >= least_chi2) & ((shares >= LEAST_RATIO) | (shares <= 1 / LEAST_RATIO))).orderBy(F.desc("chi2"), "feature").limit(max_features).select("feature").collect() if nt and nc else []
     ids = {r["feature"]: i for i, r in enumerate(kept)}
 
     def document_counts(batches):
