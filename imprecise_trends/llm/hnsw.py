@@ -28,26 +28,19 @@ from pyspark.sql import functions as F
 from .common import components, cut, shared_dir, stored
 
 THRESHOLD = 0.95
-SHARD_ROWS, SHARD_BYTES, LEAST_SHARDS = 65_536, 64 << 20, 4
-DEGREE, BUILD_BEAM, BEAM, UPPER = 16, 48, 32, 16
-QUERIES, BATCH = 2_048, 512
+SHARD_ROWS, SHARD_BYTES, LEAST_SHARDS = 65_536, 64 << 20, 2
+DEGREE, BUILD_BEAM, BEAM, UPPER = 12, 40, 16, 16
+CHILDREN = 4  # links of the tree that keeps every point within reach
+QUERIES, BATCH = 4_096, 512
 AUDIT_QUERIES, AUDIT_RECALL = 24, 0.99
 NONE = np.float32(-2)
 
 
-class Layer:
-    """One level: neighbours of its points, which stand in order of insertion; -1 fills the rows."""
-
-    def __init__(self, size: int, degree: int):
-        self.links = np.full((size, degree), -1, dtype=np.int32)
-        self.n = 0
-
-
-def search(vectors: np.ndarray, links: np.ndarray, queries: np.ndarray, entry: np.ndarray, beam: int, together: int = 4) -> tuple[np.ndarray, np.ndarray]:
+def search(vectors: np.ndarray, links: np.ndarray, queries: np.ndarray, entry: np.ndarray, beam: int) -> tuple[np.ndarray, np.ndarray]:
     """Best-first search of all queries at once: ids and similarities, best first; -1 fills the rows.
 
-    entry: (queries, some) points to start from. In each step every query expands its `together` best
-    points that aren't expanded yet; it ends when all in its beam are.
+    entry: (queries, some) points to start from. In each step every query expands some of its best
+    points that aren't expanded yet, more in wide beams; it ends when all in its beam are.
     """
     q, n = len(queries), len(links)
     beam = max(beam, entry.shape[1])
@@ -57,13 +50,16 @@ def search(vectors: np.ndarray, links: np.ndarray, queries: np.ndarray, entry: n
     sims = np.full((q, beam), NONE, dtype=np.float32)
     done = np.zeros((q, beam), dtype=bool)
     e = entry.shape[1]
+    entry = np.sort(entry, axis=1)[:, ::-1].copy()
+    entry[:, 1:][entry[:, 1:] == entry[:, :-1]] = -1
     ids[:, :e] = entry
     sims[:, :e] = np.where(entry >= 0, np.einsum("qd,qed->qe", queries, vectors[np.maximum(entry, 0)]), NONE)
-    seen[row[:, None], np.maximum(entry, 0)] = True
+    r, c = np.nonzero(entry >= 0)
+    seen[r, entry[r, c]] = True
     live = row
     while len(live):
         open_ = np.where(done[live] | (ids[live] < 0), NONE, sims[live])
-        k = min(together, beam)
+        k = min(max(4, beam // 8), beam)
         pick = np.argpartition(-open_, k - 1, axis=1)[:, :k] if k < beam else np.tile(np.arange(beam), (len(live), 1))
         ok = np.take_along_axis(open_, pick, axis=1) > NONE
         keep = ok.any(axis=1)
@@ -132,8 +128,9 @@ class Graph:
         return graph
 
     def _layer(self, size: int, degree: int) -> np.ndarray:
-        links = np.full((size, degree), -1, dtype=np.int32)
-        at = 0
+        every = np.full((size, degree + CHILDREN), -1, dtype=np.int32)
+        links, children, room = every[:, :degree], every[:, degree:], np.full(size, CHILDREN)
+        spare = at = 0
         while at < size:
             end = min(size, at + max(64, min(at, BATCH)))
             new = self.vectors[at:end]
@@ -145,12 +142,19 @@ class Graph:
             ids = np.where(sims > NONE, ids, -1)
             if at:
                 entry = self._entry(new)
-                got, s = search(self.vectors[:at], links[:at], new, np.where(entry < at, entry, 0), BUILD_BEAM)
+                got, s = search(self.vectors[:at], every[:at], new, np.where(entry < at, entry, 0), BUILD_BEAM)
                 ids, sims = np.concatenate([got, ids], axis=1), np.concatenate([s, sims], axis=1)
             links[at:end] = selected(self.vectors, ids, np.where(ids >= 0, sims, NONE), degree)
             self._back(links, np.arange(at, end), degree)
+            best = np.take_along_axis(ids, np.argsort(-sims, axis=1, kind="stable"), axis=1).tolist()
+            for i in range(max(at, 1), end):  # a tree over the points: each is a child of a near earlier one, so all can be reached
+                while not room[spare]:
+                    spare += 1
+                up = next((c for c in best[i - at] if 0 <= c < i and room[c]), spare)
+                children[up, CHILDREN - room[up]] = i
+                room[up] -= 1
             at = end
-        return links
+        return every
 
     def _back(self, links: np.ndarray, new: np.ndarray, degree: int) -> None:
         """Links back to the new points; full rows choose again."""
@@ -185,10 +189,16 @@ class Graph:
             entry = search(self.vectors[: len(links)], links, queries, entry, 4)[0][:, :4]
         return entry
 
-    def nearest(self, queries: np.ndarray, beam: int) -> tuple[np.ndarray, np.ndarray]:
-        return search(self.vectors, self.links[0], queries, self._entry(queries, self.links[1:]), min(beam, len(self.vectors)))
+    def nearest(self, queries: np.ndarray, beam: int, own: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """own: a query's place in this graph, where it starts, or -1: it then starts from the upper levels."""
+        entry = np.full((len(queries), 4), -1, dtype=np.int32)
+        entry[:, 0] = own
+        if (away := np.flatnonzero(own < 0)).size:
+            got = self._entry(queries[away], self.links[1:])
+            entry[away, : got.shape[1]] = got
+        return search(self.vectors, self.links[0], queries, entry, min(beam, len(self.vectors)))
 
-    def within(self, queries: np.ndarray, least: float, beam: int) -> tuple[np.ndarray, np.ndarray]:
+    def within(self, queries: np.ndarray, least: float, beam: int, own: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(query, point) of similarity >= least; a query widens until its beam reaches below."""
         rows, points = [], []
         left = np.arange(len(queries))
@@ -197,7 +207,7 @@ class Graph:
             step = max(8, min(BATCH, (32 << 20) // max(1, beam * self.vectors.shape[1])))
             for k in range(0, len(left), step):
                 part = left[k : k + step]
-                ids, sims = self.nearest(queries[part], beam)
+                ids, sims = self.nearest(queries[part], beam, own[part])
                 near = (sims >= least) & (ids >= 0)
                 full = near.all(axis=1) & (beam < len(self.vectors))
                 r, c = np.nonzero(near & ~full[:, None])
@@ -207,11 +217,11 @@ class Graph:
             left, beam = np.concatenate(again), 2 * beam
         return (np.concatenate(rows), np.concatenate(points)) if rows else (np.empty(0, int), np.empty(0, int))
 
-    def audited(self, queries: np.ndarray, least: float, beam: int = BEAM) -> int:
+    def audited(self, queries: np.ndarray, least: float, own: np.ndarray, beam: int = BEAM) -> int:
         """The beam at which these queries' recall of the points above `least` passes."""
         exact = queries @ self.vectors.T >= least
         while beam < len(self.vectors):
-            r, p = self.within(queries, least, beam)
+            r, p = self.within(queries, least, beam, own)
             if exact[r, p].sum() >= AUDIT_RECALL * exact.sum():
                 break
             beam *= 2
@@ -251,7 +261,8 @@ def links(vectors: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
         return pd.DataFrame({"dim": [key[0]], "shard": [key[1]], "file": [name]})
 
     shard = F.pmod("hash", F.col("shards"))
-    files = stored(dealt.withColumn("shard", shard).select("dim", "shard", "nid", "hash", "embedding").groupBy("dim", "shard").applyInPandas(build, "dim int, shard long, file string"))
+    n_shards = shards.agg(F.sum("shards")).first()[0] or 1
+    files = stored(dealt.withColumn("shard", shard).select("dim", "shard", "nid", "hash", "embedding").repartition(min(4 * n_shards, 20_000), "dim", "shard").groupBy("dim", "shard").applyInPandas(build, "dim int, shard long, file string"))
 
     def ask(key, group: pd.DataFrame) -> pd.DataFrame:
         from pyarrow import fs
@@ -264,8 +275,12 @@ def links(vectors: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
         own, ids = _matrix(group["embedding"]), group["nid"].to_numpy(np.int64)
         unit = _unit(own)
         least = threshold - 1e-4
-        beam = graph.audited(unit[:: max(1, len(unit) // AUDIT_QUERIES)], least)
-        q, p = graph.within(unit, least, beam)
+        order = np.argsort(nid)
+        place = np.minimum(np.searchsorted(nid[order], ids), len(nid) - 1)
+        at_home = np.where(nid[order][place] == ids, order[place], -1).astype(np.int32)
+        some = slice(None, None, max(1, len(unit) // AUDIT_QUERIES))
+        beam = graph.audited(unit[some], least, at_home[some])
+        q, p = graph.within(unit, least, beam, at_home)
         norm_q, norm_p = np.linalg.norm(own, axis=1), np.linalg.norm(points, axis=1)
         out = [np.empty((2, 0), dtype=np.int64)]
         for k in range(0, len(q), 100_000):
@@ -278,7 +293,8 @@ def links(vectors: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
         return pd.DataFrame({"a": a, "b": b})
 
     blocks = dealt.withColumn("block", F.pmod(F.xxhash64("hash"), F.col("blocks"))).select("dim", "block", "nid", "embedding")
-    asked = blocks.join(files, "dim").groupBy("dim", "shard", "block").applyInPandas(ask, "a long, b long")
+    groups = shards.agg(F.sum(F.col("shards") * F.col("blocks"))).first()[0] or 1
+    asked = blocks.join(files, "dim").repartition(min(4 * groups, 20_000), "dim", "shard", "block").groupBy("dim", "shard", "block").applyInPandas(ask, "a long, b long")
     return asked.distinct()
 
 
