@@ -37,6 +37,7 @@ WORDS, SIMILARITY = 5, 0.8
 BANDS, ROWS = 21, 6
 BLOCK, BLOCK_SHINGLES = 256, 1_000_000
 MEMO_ROWS = 1_000_000
+NEARING = 4
 WORD = re.compile(r"[^\W_]+")
 GOLDEN, MIX_A, MIX_B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
@@ -227,8 +228,13 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     per = in_comp.groupBy("bucket", "comp").agg(F.count("*").alias("n"))
     open_buckets = per.groupBy("bucket").agg(F.max(F.struct("n", "comp")).alias("top"), F.count("*").alias("comps")).where("comps > 1").select("bucket", F.col("top.comp").alias("top"))
     unsettled = cut(in_comp.join(open_buckets, "bucket").withColumn("minor", F.col("comp") != F.col("top")))
-    least = unsettled.groupBy("bucket").agg(F.min("nid").alias("near"))
-    placed = unsettled.join(least, "bucket").groupBy("nid", "comp").agg(F.min("near").alias("near"), F.max("minor").alias("minor"))
+    # documents near each other share blocks: the least id passes over buckets a few times
+    near = unsettled.select("bucket", "nid", F.col("nid").alias("near"))
+    for _ in range(NEARING):
+        least = near.groupBy("bucket").agg(F.min("near").alias("least"))
+        of = near.select("bucket", "nid").join(least, "bucket").groupBy("nid").agg(F.min("least").alias("near"))
+        near = cut(near.select("bucket", "nid").join(of, "nid"))
+    placed = unsettled.groupBy("nid", "comp").agg(F.max("minor").alias("minor")).join(near.select("nid", "near").distinct(), "nid")
     placed = placed.join(reps.select("nid", "n"), "nid")
     room = placed.groupBy("near", "minor").agg(F.ceil(F.greatest(F.count("*") / BLOCK, F.sum("n") / BLOCK_SHINGLES)).cast("long").alias("parts"))
     placed = cut(placed.join(room, ["near", "minor"]).withColumn("block", F.xxhash64("near", "minor", F.pmod(F.xxhash64("nid"), F.col("parts")))).select("nid", "comp", "minor", "block"))
