@@ -161,6 +161,8 @@ class Graph:
         a = np.repeat(new, degree).astype(np.int32)
         b = links[new].ravel()
         a, b = a[b >= 0], b[b >= 0]
+        if not len(a):
+            return
         touched = np.unique(b)
         old = links[touched]
         src = np.concatenate([b, np.repeat(touched, degree)])
