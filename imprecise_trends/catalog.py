@@ -79,7 +79,7 @@ def nested_moments(spark, d):
 
 
 # --- certain lines
-_HOUR = "epoch(ts - timestamp '2024-01-01') // 3600 + 1"
+_HOUR = "floor(epoch(ts - timestamp '2024-01-01') / 3600) + 1"
 
 
 @query("certain_line", f"select event_type, count(*) as n, {sql.r(f'regr_slope(value, {_HOUR})', 5)} as slope, {sql.r(f'regr_intercept(value, {_HOUR})', 4)} as intercept from events group by event_type")
