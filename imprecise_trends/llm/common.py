@@ -50,7 +50,8 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 6
     Alternates the large-star and small-star steps of the published MapReduce algorithm; every step
     is a grouped minimum and a join, so no component is ever gathered in one place. Hubs are met by
     partial aggregation of the minimum and by Spark's splitting of skewed joins. Nodes without an
-    edge are not returned. Self loops and nulls are ignored.
+    edge are not returned. Self loops and nulls are ignored. Unsettled after max_rounds, it raises rather
+    than return split components.
     """
     e = edges.select(F.col(a).alias("u"), F.col(b).alias("v")).where("u is not null and v is not null and u <> v")
     e = cut(e.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct())
@@ -68,6 +69,8 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 6
         if now == before or now[0] == now[2] and before is not None and now[0] == 0:
             break
         before = now
+    else:
+        raise RuntimeError(f"components did not settle within {max_rounds} rounds")
     star = e.groupBy("u").agg(F.min("v").alias("component"))
     roots = star.select(F.col("component").alias("node")).distinct().select("node", F.col("node").alias("component"))
     return star.select(F.col("u").alias("node"), "component").unionByName(roots)

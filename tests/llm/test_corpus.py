@@ -128,6 +128,8 @@ def test_components(spark):
         root[max(x, y)] = min(x, y)
     got = {r["node"]: r["component"] for r in common.components(spark.createDataFrame(edges, "a long, b long")).collect()}
     assert got == {x: find(x) for x in got} and len(got) == len({x for e in edges if e[0] != e[1] for x in e})
+    with pytest.raises(RuntimeError):
+        common.components(spark.createDataFrame(edges, "a long, b long"), max_rounds=1)
 
 
 def test_prob_minhash(spark, docs, empty):
