@@ -10,6 +10,9 @@ The running sum needs no task that holds a source: ranks come from three levels,
 (source, size class, hash bucket) and rows of one bucket; a class of n rows has about sqrt(n) buckets,
 so neither a bucket nor the list of buckets grows faster than sqrt(n).
 
+The mix itself is decided on ids, sources, sizes and a digest of each row; whole rows are shuffled once, by
+that digest, to meet the decisions. Rows equal in all columns travel as one, with the sum of their copies.
+
 Cases: a null text has size 0 and takes nothing. A null source is a source of its own, last. A source
 without words has target 0. Null or repeated ids are ordered by id after the hash; equal rows may swap
 places, which leaves the result as a bag unchanged. An empty table gives an empty result. Columns of
@@ -21,10 +24,11 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, one_row_each
 
 WORD = "[^\\x20\\x09-\\x0D]+"
 MAX_REPEAT = 3
+CHUNK = 1_000
 
 
 def targets(sizes: DataFrame, max_repeat: int = MAX_REPEAT, weight: Column | None = None) -> DataFrame:
@@ -48,15 +52,22 @@ def targets(sizes: DataFrame, max_repeat: int = MAX_REPEAT, weight: Column | Non
     return s.select("source", "source_size", F.when(F.col("stopped"), F.col("cap").cast("double")).otherwise(F.col("weight") * F.col("shared.level")).alias("target"))
 
 
+def words(text_col: str) -> Column:
+    return F.regexp_count(F.coalesce(F.col(text_col), F.lit("")), F.lit(WORD)).cast("long")
+
+
 def _class(size: Column) -> Column:
     """Grows with the size: its bit length and leading bits."""
     bits = F.length(F.bin(size))
     return bits * 8 + F.expr("shiftright(size, greatest(length(bin(size)) - 3, 0))")
 
 
-def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", seed: str = "mix", max_repeat: int = MAX_REPEAT, weight: Column | None = None, size: Column | None = None) -> DataFrame:
-    """(row, size, source_size, target, copies): each row of docs as a struct, with its copies in the mix."""
-    size = size if size is not None else F.regexp_count(F.coalesce(F.col(text_col), F.lit("")), F.lit(WORD)).cast("long")
+def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", seed: str = "mix", max_repeat: int = MAX_REPEAT, weight: Column | None = None, size: Column | None = None, tie: str | None = None) -> DataFrame:
+    """(row, size, source_size, target, copies): each row of docs as a struct, with its copies in the mix.
+
+    tie: a column that orders rows of equal id.
+    """
+    size = size if size is not None else words(text_col)
     rows = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"), F.col(id_col).alias("id"), F.col(source_col).alias("source"), size.alias("size"))
     rows = rows.withColumn("class", _class(F.col("size"))).withColumn("hash", F.md5(F.concat(F.lit(seed), F.coalesce(F.col("id").cast("string"), F.lit("")))))
     classes = cut(rows.groupBy("source", "class").agg(F.count("*").alias("n"), F.sum("size").alias("words")))
@@ -73,7 +84,7 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     buckets = narrow.groupBy("source", "class", "bucket").agg(F.count("*").alias("in_bucket"))
     ahead = Window.partitionBy("source", "class").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
     buckets = buckets.select(F.col("source").alias("s"), F.col("class").alias("c"), F.col("bucket").alias("b"), F.coalesce(F.sum("in_bucket").over(ahead), F.lit(0)).alias("buckets_before"))
-    local = F.row_number().over(Window.partitionBy("source", "class", "bucket").orderBy("hash", F.asc_nulls_last("id")))
+    local = F.row_number().over(Window.partitionBy("source", "class", "bucket").orderBy("hash", F.asc_nulls_last("id"), *([F.col(f"row.`{tie}`")] if tie else [])))
     placed = keyed.withColumn("local", local).join(buckets, F.col("source").eqNullSafe(F.col("s")) & (F.col("class") == F.col("c")) & (F.col("bucket") == F.col("b")))
     rank = F.col("classes_before") + F.col("buckets_before") + F.col("local")
     each = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0))
@@ -82,10 +93,18 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     return placed.select("row", "size", "source_size", "target", F.least(copies, F.lit(max_repeat)).cast("int").alias("copies"))
 
 
-def mixed(docs: DataFrame, **options) -> DataFrame:
+def mixed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", size: Column | None = None, **options) -> DataFrame:
     """The mix itself: each row of docs as often as it is taken, with its columns."""
-    taken = mix(docs, **options).where("copies > 0")
-    return taken.select("row", F.explode(F.sequence(F.lit(1), F.col("copies"))).alias("copy")).select("row.*")
+    columns = [F.col(f"`{c}`") for c in docs.columns]
+    key = F.md5(F.concat_ws("|", *(F.coalesce(F.md5(c.cast("string")), F.lit("-")) for c in columns))).alias("key")
+    narrow = cut(docs.select(F.col(id_col).alias("id"), F.col(source_col).alias("source"), (size if size is not None else words(text_col)).alias("size"), key))
+    decided = mix(narrow, "id", source_col="source", size=F.col("size"), tie="key", **options).select("row.key", "copies")
+    total = decided.groupBy("key").agg(F.sum("copies").alias("total")).where("total > 0")
+    # copies in chunks, so that no row's list of copies is long
+    chunk = F.explode(F.sequence(F.lit(0).cast("long"), F.col("total") - 1, F.lit(CHUNK).cast("long")))
+    counts = total.select("key", "total", chunk.alias("past")).select("key", F.least(F.col("total") - F.col("past"), F.lit(CHUNK)).alias("copies"))
+    once = one_row_each(docs.select(F.struct(*columns).alias("row"), key), "key")
+    return once.join(counts, "key").select("row", F.explode(F.sequence(F.lit(1).cast("long"), F.col("copies")))).select("row.*")
 
 
 QUERY = "op2_systematic_source_mixing"
@@ -117,5 +136,5 @@ from ranked join each on ranked.source is not distinct from each.source
 
 def query(spark, sf_dir):
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    sized = cut(docs.select("doc_id", "source", F.regexp_count(F.coalesce(F.col("text"), F.lit("")), F.lit(WORD)).cast("long").alias("size")))
+    sized = cut(docs.select("doc_id", "source", words("text").alias("size")))
     return mix(sized, size=F.col("size")).select("row.doc_id", "size", "source_size", "target", (F.col("copies") * F.col("size")).cast("long").alias("taken"))
