@@ -211,7 +211,7 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
 
     # whole shingle sets of the candidates
     wanted = in_bucket.select("nid").distinct().join(nodes, "nid")
-    texts = one_row_each(keyed.select("md5", "text").join(wanted, "md5").select("nid", "text"), "nid")
+    texts = one_row_each(keyed.select("md5", "text"), "md5").join(wanted, "md5").select("nid", "text")  # one shuffle of texts
     sets = stored(texts.mapInPandas(_sets, "nid long, h binary, c binary"))
 
     # pass 1: with the pivot; many small stars share a task, a large star takes several
@@ -264,14 +264,13 @@ def annotate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
 def deduplicate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of docs that stay, one of each class (that of the least id), with all their columns."""
     rows, named = classes(docs, id_col, text_col)
-    held = rows.groupBy("md5").agg(F.count("*").alias("n")).join(named, "md5")
-    shared = held.groupBy("comp").agg(F.sum("n").alias("n")).where("n > 1").select("comp")
-    shared = stored(held.join(shared, "comp").select("md5", "comp"))  # texts in classes of more than one row
+    place = F.struct(F.col("id").isNull().alias("without"), "id", "md5")
+    winners = rows.join(named.select("md5", "comp"), "md5").groupBy("comp").agg(F.min(place).alias("first")).select("first.md5")
     row = F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row")
-    given = docs.select(row, F.col(id_col).alias("id"), F.md5(F.coalesce(F.col(text_col), F.lit(""))).alias("md5")).join(shared, "md5", "left")
-    first = F.row_number().over(Window.partitionBy("comp").orderBy(F.asc_nulls_last("id")))
-    chosen = given.where("comp is not null").withColumn("place", first).where("place = 1").select("row.*")
-    return chosen.unionByName(given.where("comp is null").select("row.*"))
+    given = docs.select(row, F.col(id_col).alias("id"), F.md5(F.coalesce(F.col(text_col), F.lit(""))).alias("md5"))
+    # whole rows are shuffled once, the first of each text; of these the winners' texts stay
+    rank = F.row_number().over(Window.partitionBy("md5").orderBy(F.asc_nulls_last("id")))
+    return given.withColumn("rank", rank).where("rank = 1").join(winners, "md5", "left_semi").select("row.*")
 
 
 QUERY = "op5_prob_minhash_near_dedup"
