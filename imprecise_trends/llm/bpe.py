@@ -30,10 +30,11 @@ from pyspark.sql import functions as F
 SPACE = r"\t-\r \x85\xa0  -     　"
 WORDS = regex.compile(rf"'s|'t|'re|'ve|'m|'ll|'d| ?\p{{L}}+| ?\p{{N}}+| ?[^{SPACE}\p{{L}}\p{{N}}]+|[{SPACE}]+(?![^{SPACE}])|[{SPACE}]+")
 SEAM = regex.compile(rf"(?<=[^{SPACE}])(?=[{SPACE}])")
-MEMO_ROWS = 800_000
+MEMO_ROWS = 300_000
 FOREVER = np.int64(1 << 40)
 FOREVER_INT = 1 << 62
 PIECE = 1 << 20
+SLICE = 512  # rows encoded and returned at once
 
 
 def default_path() -> str:
@@ -260,25 +261,27 @@ def read_vocabulary(path: str | None = None) -> bytes:
         return f.read()
 
 
-def encode(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", vocabulary: str | None = None, keep_ids: bool = True) -> DataFrame:
-    """(doc_id, n_tokens, ids_sha256, decoded_sha256[, ids, decoded]): whole texts encoded, and decoded again.
+def encode(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", vocabulary: str | None = None, keep_ids: bool = True, keep_decoded: bool = True) -> DataFrame:
+    """(doc_id, n_tokens, ids_sha256, decoded_sha256[, ids][, decoded]): whole texts encoded, and decoded again.
 
     ids are packed little-endian unsigned 32-bit integers. The vocabulary (1.5 MB, fixed) is broadcast.
     """
     sent = docs.sparkSession.sparkContext.broadcast(read_vocabulary(vocabulary))
-    schema = f"`{id_col}` {docs.schema[id_col].dataType.simpleString()}, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids binary, decoded string" * keep_ids
+    schema = f"`{id_col}` {docs.schema[id_col].dataType.simpleString()}, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids binary" * keep_ids + ", decoded string" * keep_decoded
 
     def run(batches):
         bpe = coder(sent.value)
         for batch in batches:
-            rows = []
-            for ids in bpe.encode_many(batch["text"]):
-                back = bpe.decode(ids)
-                row = (len(ids) // 4, hashlib.sha256(ids).hexdigest(), hashlib.sha256(back.encode()).hexdigest())
-                rows.append((*row, ids, back) if keep_ids else row)
-            out = pd.DataFrame(rows, columns=["n_tokens", "ids_sha256", "decoded_sha256", "ids", "decoded"][: 5 if keep_ids else 3])
-            out.insert(0, id_col, batch["id"].to_numpy())
-            yield out
+            for at in range(0, len(batch), SLICE):
+                part = batch.iloc[at : at + SLICE]
+                rows = []
+                for ids in bpe.encode_many(part["text"]):
+                    back = bpe.decode(ids)
+                    row = (len(ids) // 4, hashlib.sha256(ids).hexdigest(), hashlib.sha256(back.encode()).hexdigest())
+                    rows.append((*row, *[ids][:keep_ids], *[back][:keep_decoded]))
+                out = pd.DataFrame(rows, columns=["n_tokens", "ids_sha256", "decoded_sha256", *["ids"][:keep_ids], *["decoded"][:keep_decoded]])
+                out.insert(0, id_col, part["id"].to_numpy())
+                yield out
 
     return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInPandas(run, schema)
 
@@ -287,4 +290,4 @@ QUERY = "op9_speculative_bpe"
 
 
 def query(spark, sf_dir):
-    return encode(spark.read.parquet(f"{sf_dir}/documents.parquet"), keep_ids=False)
+    return encode(spark.read.parquet(f"{sf_dir}/documents.parquet"), keep_ids=False, keep_decoded=False)

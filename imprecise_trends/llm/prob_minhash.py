@@ -36,7 +36,7 @@ from .common import components, cut, one_row_each, stored
 WORDS, SIMILARITY = 5, 0.8
 BANDS, ROWS = 21, 6
 BLOCK, BLOCK_SHINGLES = 256, 1_000_000
-MEMO_ROWS = 1_000_000
+MEMO_ROWS = 300_000
 NEARING = 4
 WORD = re.compile(r"[^\W_]+")
 GOLDEN, MIX_A, MIX_B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)

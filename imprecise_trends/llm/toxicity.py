@@ -35,7 +35,7 @@ from .common import stored
 MAX_EXAMPLES, MAX_FEATURES, LEAST_CHI2, LEAST_RATIO, LEAST_DOCS = 4_096, 256, 20.0, 4.0, 4
 NEIGHBOURS, BLOCK = 15, 64
 CUT_OFF = 0.3
-MEMO_ROWS = 500_000
+MEMO_ROWS = 200_000
 WORD = re.compile(r"[^\W\d_]+")
 
 
@@ -155,7 +155,7 @@ class Model:
         near = self.index.nearest(ids, w, NEIGHBOURS) if len(ids) and len(self.docs) else []
         vote = self.vote(near)
         score = self.bare if vote is None else float(np.interp(vote, *self.curve))
-        if len(self.memo) > 50_000:
+        if len(self.memo) > 20_000:
             self.memo.clear()
         self.memo[key] = min(1.0, max(0.0, score)), [(s, self.docs[e]) for s, e in near]
         return self.memo[key]
