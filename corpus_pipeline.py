@@ -36,7 +36,7 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Operator 9: ids of each document of the mix, and digests of ids and decoded text."""
-    return bpe.encode(docs).drop("decoded")
+    return bpe.encode(docs, keep_decoded=False)
 
 
 STAGES = [("toxicity", reject_toxic), ("exact dedup", drop_exact_copies), ("near dedup", drop_near_copies), ("source mixing", mix_sources), ("encoding", encode)]
