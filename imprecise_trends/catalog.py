@@ -13,7 +13,7 @@ from .operators import certain, convolve, cube, exceptions, fold, sketch, worlds
 from .plans import fixtures, sql
 from .sources import tables
 
-TAU_SALES, TAU_EVENTS, TAU_SMALL, TAU_P = 0.25, 0.004, 5.0, 0.5
+TAU_SALES, TAU_EVENTS, TAU_SMALL, TAU_DAY, TAU_P = 0.25, 0.004, 5.0, 0.1, 0.5
 CELL = ["r_name", "p_type", "c_mktsegment"]
 BRAND = [*CELL, "p_brand"]
 _QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -44,6 +44,12 @@ def first_events(spark, d, m: int = 3):
     return inject.with_alternatives(tables.event_objects(spark, d).withColumn("place", place).where("place <= 6"), m)
 
 
+def daily_events(spark, d, m: int = 3):
+    """All events with alternatives in steps of 5, and their day and hour."""
+    day = F.floor((F.col("tick") - 1) / 24)
+    return inject.with_alternatives(tables.event_objects(spark, d), m, 500).withColumn("day", day).withColumn("hour", F.col("tick"))
+
+
 def exact(objects, by):
     return sketch.additive(objects, by, sketch.EXACT)
 
@@ -190,6 +196,7 @@ def rollup_equals_direct(spark, d):
 # --- distributions
 _P = sql.r("p", 9)
 _SMALL = ["event_type"]
+_DAY = ["event_type", "k_bin", "user_bin", "day"]
 
 
 @query("worlds_small", f"with {sql.small_pmf()} select event_type, t_lo, t_hi, s0, s1, {_P} as p from pmf")
@@ -204,7 +211,7 @@ def line_pmf_small(spark, d):
 
 @query("line_pmf_fft")
 def line_pmf_fft(spark, d):
-    return convolve.sum_pmf(first_events(spark, d), _SMALL, kernel="fft").withColumn("p", rounded(F.col("p"), 9))
+    return convolve.sum_pmf(daily_events(spark, d), _DAY, kernel="fft").withColumn("p", rounded(F.col("p"), 9))
 
 
 @query("pmf_rollup", f"with {sql.small_pmf()}, total as (select {sql.r('sum(p * s0)', 6)} as mean_s0, count(*) as types from pmf) select event_type, count(*) as points, {sql.r('sum(p)', 6)} as mass, {sql.r('sum(p * s0)', 6)} as mean_s0 from pmf group by event_type")
@@ -250,12 +257,12 @@ def pmf_binned(spark, d):
 
 @query("pmf_trim")
 def pmf_trim(spark, d):
-    return convolve.trimmed(convolve.slope_pmf(first_events(spark, d), _SMALL), _SMALL, "z", 1e-3)
+    return convolve.trimmed(convolve.slope_pmf(daily_events(spark, d), _DAY), _DAY, "z", 1e-3)
 
 
 @query("line_pmf_rounded")
 def line_pmf_rounded(spark, d):
-    return convolve.per_step(first_events(spark, d), _SMALL, ["event_id"])
+    return convolve.per_step(daily_events(spark, d), _DAY, ["event_id"])
 
 
 @query("slope_bracket")
@@ -323,6 +330,95 @@ query("peq_pruned", _SMALL_PEQ)(lambda spark, d: _small_query(spark, d, True))
 query("peq_unpruned", _SMALL_PEQ)(lambda spark, d: _small_query(spark, d, False))
 
 
+# --- the same over all events, in cells of a day; those that hold first_events() above are what SQL can follow
+def _whole(name):
+    return query(f"{name}_all")
+
+
+@_whole("measure_pmf")
+def measure_pmf_all(spark, d):
+    return fold.measure_pmf(daily_events(spark, d), ["event_id"])
+
+
+@_whole("worlds")
+def worlds_all(spark, d):
+    """Cells of an hour: worlds are exponential in objects, and larger cells are refused."""
+    by = [*_DAY[:3], "hour"]
+    return worlds.distribution(worlds.enumerate_worlds(daily_events(spark, d), by, ["event_id"]), by)
+
+
+@_whole("line_pmf")
+def line_pmf_all(spark, d):
+    return convolve.sum_pmf(daily_events(spark, d), _DAY)
+
+
+@_whole("pmf_rollup")
+def pmf_rollup_all(spark, d):
+    objects = daily_events(spark, d).withColumn("parity", F.col("event_id") % 2)
+    merged = convolve.roll_up(convolve.sum_pmf(objects, [*_DAY, "parity"]), _DAY, ["parity"])
+    return merged.groupBy(*_DAY).agg(F.count("*").alias("points"), rounded(F.sum("p")).alias("mass"), rounded(F.sum(F.col("p") * F.col("s0"))).alias("mean_s0"))
+
+
+@_whole("tick_pmf")
+def tick_pmf_all(spark, d):
+    return convolve.tick_pmf(inject.with_alternatives(tables.event_objects(spark, d), 3), _SMALL)
+
+
+@_whole("slope_pmf")
+def slope_pmf_all(spark, d):
+    return convolve.slope_pmf(daily_events(spark, d), _DAY)
+
+
+@_whole("slope_cdf")
+def slope_cdf_all(spark, d):
+    upto = Window.partitionBy(*_DAY).orderBy("z").rowsBetween(Window.unboundedPreceding, 0)
+    return slope_pmf_all(spark, d).select(*_DAY, "z", rounded(F.sum("p").over(upto)).alias("cdf"))
+
+
+def _daily_lines(spark, d):
+    return convolve.to_lines(line_pmf_all(spark, d)).where("eta is not null")
+
+
+@_whole("pmf_moments")
+def pmf_moments_all(spark, d):
+    return fold.moments(_daily_lines(spark, d), _DAY).select(*_DAY, "e_eta", "v_eta")
+
+
+@_whole("pmf_binned")
+def pmf_binned_all(spark, d):
+    return convolve.binned(_daily_lines(spark, d), _DAY, TAU_DAY, 1e9).groupBy(*_DAY, "eta").agg(F.sum("p").alias("p"))
+
+
+@_whole("pmf_roundtrip")
+def pmf_roundtrip_all(spark, d):
+    pmf = _daily_lines(spark, d).select(*_DAY, "eta", "theta", "p")
+    return fold.from_array(fold.to_array(pmf, _DAY), _DAY).groupBy(*_DAY).agg(F.count("*").alias("points"))
+
+
+@_whole("peq_exact")
+def peq_exact_all(spark, d):
+    return exceptions.exact(exceptions.slopes(daily_events(spark, d), _DAY), _DAY, TAU_DAY, 0.1)
+
+
+@_whole("peq_either")
+def peq_either_all(spark, d):
+    return exceptions.tail(exceptions.slopes(daily_events(spark, d), _DAY), _DAY, TAU_DAY, "either")
+
+
+@_whole("peq_between")
+def peq_between_all(spark, d):
+    return exceptions.tail(exceptions.slopes(daily_events(spark, d), _DAY), _DAY, (-TAU_DAY, TAU_DAY), "between")
+
+
+def _daily_query(spark, d, prune):
+    objects = daily_events(spark, d)
+    return exceptions.query(lines(inject.nested_moments(objects), _DAY), objects, _DAY, TAU_DAY, 0.1, prune).select(*_DAY)
+
+
+_whole("peq_pruned")(lambda spark, d: _daily_query(spark, d, True))
+_whole("peq_unpruned")(lambda spark, d: _daily_query(spark, d, False))
+
+
 @query("peq_bracket")
 def peq_bracket(spark, d):
     """The pruned query over cells of hundreds of objects, refined by the bracket."""

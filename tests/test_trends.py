@@ -164,6 +164,14 @@ def test_stream_drops_repeats(spark, small, tmp_path):
     assert spark.table("once").first()["n"] == events.count()
 
 
+def test_whole_queries_read_every_event(spark, small):
+    run = catalog.queries()
+    every = spark.read.parquet(f"{small}/events.parquet").count()
+    assert run["measure_pmf_all"](spark, small).agg(F.sum("p")).first()[0] == pytest.approx(every)
+    n = run["line_pmf_rounded"](spark, small).groupBy("event_type", "k_bin", "user_bin", "day").agg(F.max("n").alias("n"))
+    assert n.agg(F.sum("n")).first()[0] == every
+
+
 @pytest.mark.parametrize("kind", ["csv", "json", "orc", "parquet"])
 def test_source_formats(spark, small, tmp_path, kind):
     orders = spark.read.parquet(f"{small}/orders.parquet").select("o_orderkey", "o_totalprice")
