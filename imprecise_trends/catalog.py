@@ -268,7 +268,7 @@ def line_pmf_rounded(spark, d):
 @query("slope_bracket")
 def slope_bracket(spark, d):
     objects = inject.with_alternatives(tables.event_objects(spark, d))
-    return convolve.slope_bracket(objects, ["event_type", "k_bin"], F.lit(TAU_EVENTS))
+    return convolve.slope_bracket(objects, ["event_type", "k_bin"], F.lit(TAU_EVENTS), tau_p=TAU_P).select("event_type", "k_bin", "p_low", "p_high")
 
 
 @query("pmf_roundtrip", f"with {sql.small_pmf()} select event_type, count(*) as points from slopes group by 1")

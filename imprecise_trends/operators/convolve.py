@@ -15,6 +15,8 @@ the mean but certifies nothing.
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
@@ -149,45 +151,97 @@ def slope_pmf(objects: DataFrame, by: list[str], max_support: int = MAX_SUPPORT)
     return scaled.groupBy(*by).applyInPandas(run, _kinds(objects, by) + "t_lo long, t_hi long, z long, p double")
 
 
-def slope_bracket(objects: DataFrame, by: list[str], tau: Column, bins: int = 1 << 14, split: bool = False) -> DataFrame:
+def _added(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Masses of the sum of two independent values on one grid; small noise of the transform is cut at zero."""
+    n = len(a) + len(b) - 1
+    if min(len(a), len(b)) <= 32:
+        return np.convolve(a, b)
+    size = 1 << (n - 1).bit_length()
+    return np.maximum(np.fft.irfft(np.fft.rfft(a, size) * np.fft.rfft(b, size), size)[:n], 0.0)
+
+
+def slope_bracket(objects: DataFrame, by: list[str], tau: Column, bins: int = 1 << 14, split: bool = False, tau_p: float | None = None, salts: int = 8, max_bins: int = 1 << 22) -> DataFrame:
     """(cell, p_low, p_high) around P(eta >= tau), for cells of any support; tau: an expression of the cell columns.
 
-    One pass over a cell's objects multiplies their transforms on a cyclic grid that is wide enough for all
-    of the slope's range, so state is `bins` numbers whatever the number of objects.
+    Objects of a tick are added exactly, by (cell, salt); a cell then adds one term a tick, so what is
+    rounded does not grow with its objects. Bins grow with the terms. With tau_p, they double until tau_p is
+    outside the bracket, or a bin is one lattice point and the bracket exact. Cells that `max_bins` leave
+    open take the normal band. Adds p_mid and decided_by then: bracket, band, or estimate where
+    nothing certified decides and p_mid is the split estimate.
     """
-    window = objects.groupBy(*by).agg(F.min("tick").alias("t_lo"), F.max("tick").alias("t_hi"))
-    joined = objects.join(window, by).withColumn("tau", tau.cast("double")).select(*by, "tick", "inst", "t_lo", "t_hi", "tau")
+    kinds = _kinds(objects, by)
+
+    def partial(key, group: pd.DataFrame) -> pd.DataFrame:
+        out = []
+        for tick, g in group.groupby("tick"):
+            parts, low = [], 0
+            for inst in g["inst"]:
+                m, w = np.array([x["m"] for x in inst], dtype=np.int64), np.array([x["w"] for x in inst]) / 1000.0
+                low += int(m.min())
+                parts.append(np.bincount(m - m.min(), weights=w))
+            out.append((*key[:-1], tick, low, _tree(parts, _added).tolist()))
+        return pd.DataFrame(out, columns=[*by, "tick", "m_lo", "mass"])
 
     def run(key, group: pd.DataFrame) -> pd.DataFrame:
-        t = int(group["t_hi"].iloc[0] - group["t_lo"].iloc[0] + 1)
+        def row(low, high, mid=None, how=None):
+            got = (low, high) if tau_p is None else (low, high, mid, how)
+            return pd.DataFrame([(*key, *got)], columns=[*by, "p_low", "p_high", *(["p_mid", "decided_by"] if tau_p is not None else [])])
+
+        lo, hi = int(group["tick"].min()), int(group["tick"].max())
+        t = hi - lo + 1
         if t < 2:
-            return pd.DataFrame([(*key, None, None)], columns=[*by, "p_low", "p_high"])
-        mid = group["t_lo"].iloc[0] + group["t_hi"].iloc[0]
-        values = [np.array([x["m"] for x in inst], dtype=float) * (2 * k - mid) for k, inst in zip(group["tick"], group["inst"], strict=True)]
-        masses = [np.array([x["w"] for x in inst]) / 1000.0 for inst in group["inst"]]
-        low, high = sum(v.min() for v in values), sum(v.max() for v in values)
-        width = max((high - low) / max(1, bins - len(values) - 2), 1e-9)
-        need = group["tau"].iloc[0] * (t**3 - t) / 6 - low
-
-        def tail(mode: str) -> float:
-            total = np.ones(bins // 2 + 1, dtype=complex)
-            for v, p in zip(values, masses, strict=True):
-                x = (v - v.min()) / width
-                g = np.zeros(bins)
+            return row(None, None)
+        terms, low = [], 0  # (step, masses): steps of a term above its least value
+        for tick, m_lo, mass in zip(group["tick"], group["m_lo"], group["mass"], strict=True):
+            c, mass = 2 * int(tick) - lo - hi, np.asarray(mass)
+            low += c * int(m_lo) + min(0, c * (len(mass) - 1))
+            if c:
+                terms.append((abs(c), mass if c > 0 else mass[::-1]))
+        span = sum(step * (len(mass) - 1) for step, mass in terms)
+        need = float(group["tau"].iloc[0]) * (t**3 - t) / 6 - low
+        if need <= 0 or need > span + 1e-6 or not terms:
+            return row(*(2 * (float(need <= 0),)), float(need <= 0), "bracket")
+
+        def tail(mode: str, width: int) -> float:
+            parts = []
+            for step, mass in terms:
+                x = step * np.arange(len(mass), dtype=np.int64)
                 if mode == "split":
-                    f = np.floor(x).astype(int)
-                    np.add.at(g, f, p * (1 - (x - f)))
-                    np.add.at(g, f + 1, p * (x - f))
+                    share = (x % width) / width
+                    parts.append(np.bincount(x // width, weights=mass * (1 - share), minlength=int(x[-1] // width) + 2) + np.bincount(x // width + 1, weights=mass * share))
                 else:
-                    np.add.at(g, (np.floor(x + 1e-9) if mode == "down" else np.ceil(x - 1e-9)).astype(int), p)
-                total *= np.fft.rfft(g)
-            pmf = np.fft.irfft(total, n=bins)
-            return float(np.clip(pmf[max(0, int(np.ceil(need / width - 1e-9))) :].sum(), 0, 1)) if need > 0 else 1.0
-
-        got = (tail("split"),) * 2 if split else (tail("down"), tail("up"))
-        return pd.DataFrame([(*key, *got)], columns=[*by, "p_low", "p_high"])
-
-    return joined.groupBy(*by).applyInPandas(run, _kinds(objects, by) + "p_low double, p_high double")
+                    parts.append(np.bincount(x // width if mode == "down" else -(-x // width), weights=mass))
+            return float(np.clip(_tree(parts, _added)[int(np.ceil(need / width - 1e-9)) :].sum(), 0, 1))
+
+        size = min(max_bins, max(bins, 1 << int(np.ceil(np.log2(8 * len(terms) ** 1.5)))))
+        while True:
+            width = max(1, -(-span // size))
+            if split:
+                return row(*(2 * (tail("split", width),)), None, "estimate")
+            if width == 1:  # no rounding: one tail, compared at nine places like the exact one
+                p = round(tail("down", 1), 9)
+                return row(p, p, p, "bracket")
+            p_low, p_high = max(0.0, tail("down", width) - 1e-9), min(1.0, tail("up", width) + 1e-9)
+            if tau_p is None or not p_low <= tau_p < p_high:
+                return row(p_low, p_high, None, "bracket")
+            if 2 * size > max_bins:
+                break
+            size *= 2
+        mean = var = third = 0.0
+        for step, mass in terms:
+            x = step * np.arange(len(mass))
+            mu = float((x * mass).sum())
+            mean, var, third = mean + mu, var + float(((x - mu) ** 2 * mass).sum()), third + float((np.abs(x - mu) ** 3 * mass).sum())
+        p, radius = math.erfc((need - mean) / math.sqrt(2 * var)) / 2, 0.56 * third / var**1.5
+        p_low, p_high = max(p_low, p - radius), min(p_high, p + radius)
+        if not p_low <= tau_p < p_high:
+            return row(p_low, p_high, p, "band")
+        return row(p_low, p_high, tail("split", width), "estimate")
+
+    ticks = objects.withColumn("salt", F.pmod(F.col("tick"), F.lit(salts)).cast("int")).select(*by, "salt", "tick", "inst")
+    ticks = ticks.groupBy(*by, "salt").applyInPandas(partial, kinds + "tick long, m_lo long, mass array<double>")
+    more = ", p_mid double, decided_by string" if tau_p is not None else ""
+    return ticks.withColumn("tau", tau.cast("double")).groupBy(*by).applyInPandas(run, kinds + "p_low double, p_high double" + more)
 
 
 def per_step(objects: DataFrame, by: list[str], order: list[str]) -> DataFrame:

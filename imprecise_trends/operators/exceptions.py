@@ -59,11 +59,12 @@ def slopes(objects: DataFrame, by: list[str]) -> DataFrame:
     return pmf.where(t > 1).withColumn("eta", 6.0 * F.col("z") / (t * t * t - t))
 
 
-def query(cells: DataFrame, objects: DataFrame, by: list[str], tau: float, tau_p: float, prune: bool = True, refine: str = "exact", bins: int = 1 << 14) -> DataFrame:
+def query(cells: DataFrame, objects: DataFrame, by: list[str], tau: float, tau_p: float, prune: bool = True, refine: str = "exact", bins: int = 1 << 14, max_bins: int = 1 << 22) -> DataFrame:
     """(cell, prob_low, prob_high, decided_by) of the exceptional cells.
 
     cells: finalized sketches; objects: their objects with alternatives. The undecided keys meet the objects
-    in a semi join; Spark broadcasts them only while their size allows it.
+    in a semi join; Spark broadcasts them only while their size allows it. Cells that neither bracket nor
+    normal band decides are returned too: decided_by is estimate where the estimate is above tau_p, else open.
     """
     judged = bounded(cells, tau, tau_p)
     if not prune:
@@ -73,10 +74,14 @@ def query(cells: DataFrame, objects: DataFrame, by: list[str], tau: float, tau_p
     kept = objects.join(undecided, by, "left_semi")
     if refine == "exact":
         found = exact(slopes(kept, by), by, tau, tau_p).select(*by, F.col("prob").alias("prob_low"), F.col("prob").alias("prob_high"), F.lit("pmf").alias("decided_by"))
-    else:
-        split = refine == "estimate"
-        bracket = convolve.slope_bracket(kept, by, F.lit(tau), bins, split)
+    elif refine == "estimate":
+        bracket = convolve.slope_bracket(kept, by, F.lit(tau), bins, True)
         found = bracket.where(F.col("p_low") > tau_p).select(*by, F.col("p_low").alias("prob_low"), F.col("p_high").alias("prob_high"), F.lit(refine).alias("decided_by"))
+    else:
+        bracket = convolve.slope_bracket(kept, by, F.lit(tau), bins, tau_p=tau_p, max_bins=max_bins)
+        open_ = F.col("decided_by") == "estimate"
+        how = F.when(open_ & (F.col("p_mid") <= tau_p), "open").otherwise(F.col("decided_by"))
+        found = bracket.where((F.col("p_low") > tau_p) | open_).select(*by, F.col("p_low").alias("prob_low"), F.col("p_high").alias("prob_high"), how.alias("decided_by"))
     return accepted.unionByName(found)
 
 

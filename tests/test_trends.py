@@ -2,6 +2,7 @@ import random
 from fractions import Fraction
 
 import duckdb
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -172,6 +173,27 @@ def test_whole_queries_read_every_event(spark, small):
     assert n.agg(F.sum("n")).first()[0] == every
 
 
+def test_bracket_loses_no_open_cell(spark):
+    """A cell that is exceptional by a little, and far too large for few bins: certified by more bins, else returned as open."""
+    rng = random.Random(8)
+    given = [(1, k % 60 + 1, rng.randint(-40, 40), rng.randint(-40, 40)) for k in range(800)]
+    objects = spark.createDataFrame([(c, k, [(x, 500), (y, 500)]) for c, k, x, y in given], "c int, tick long, inst array<struct<m: long, w: long>>")
+    cells = sketch.finalize(sketch.additive(inject.nested_moments(objects), ["c"]))
+    e, v = cells.select("e_eta", "v_eta").first()
+    tau = e - 0.05 * v**0.5
+    low, pmf = 0, np.ones(1)  # of sum (2K - T - 1) M, one object after the other
+    for _, k, x, y in given:
+        a, b = sorted(((2 * k - 61) * x, (2 * k - 61) * y))
+        low, pmf = low + a, (np.pad(pmf, (0, b - a)) + np.pad(pmf, (b - a, 0))) / 2
+    truth = pmf[(low + np.arange(len(pmf))) * 6 / (60**3 - 60) >= tau].sum()
+    assert truth > 0.51
+    found = exceptions.query(cells, objects, ["c"], tau, 0.51, refine="bracket").first()
+    assert found["decided_by"] == "bracket" and 0.51 < found["prob_low"] <= truth + 1e-8 and truth <= found["prob_high"] + 1e-8
+    short = exceptions.query(cells, objects, ["c"], tau, 0.51, refine="bracket", bins=64, max_bins=256).first()
+    assert short["decided_by"] in ("band", "estimate", "open") and short["prob_low"] <= truth <= short["prob_high"]
+    assert convolve.slope_bracket(objects.drop("c"), [], F.lit(tau)).count() == 1
+
+
 @pytest.mark.parametrize("kind", ["csv", "json", "orc", "parquet"])
 def test_source_formats(spark, small, tmp_path, kind):
     orders = spark.read.parquet(f"{small}/orders.parquet").select("o_orderkey", "o_totalprice")
