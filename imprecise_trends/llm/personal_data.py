@@ -41,7 +41,7 @@ class Kind:
 KINDS = [
     Kind("email", r"(?:(?<![A-Za-z0-9._%+-])|\G)[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++", "@", True),
     Kind("ip", r"(?:(?<![0-9])|\G)[0-9]++(?:\.[0-9]++){3}", "[0-9]\\.[0-9]", True),
-    Kind("card", r"[0-9](?=(?:[ -]?[0-9]){15})[0-9]*+(?:[ -][0-9]++)*+", "[0-9]{2}", True),
+    Kind("card", r"[0-9](?=(?:[ -]?[0-9]){15})[0-9]*+(?:[ -][0-9]++)*+", "[0-9][ -]?[0-9]", True),
     Kind("phone", r"\+[0-9][ ().0-9-]+[0-9]", "\\+[0-9]", True),
     Kind("ssn", r"(?<![0-9A-Za-z+ -])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9A-Za-z-])|(?<=[a-z:] )[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9A-Za-z-])", "[0-9]{3}-[0-9]{2}-", False),
     Kind("iban", r"(?<![0-9A-Za-z])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){3,7}(?: ?[A-Z0-9]{1,3})?(?![0-9A-Za-z])", "[A-Z]{2}[0-9]{2}", False),

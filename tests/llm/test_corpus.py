@@ -113,6 +113,15 @@ def test_personal_data(spark, docs, empty):
     assert personal_data.digest(docs).count() == len(ROWS) and personal_data.digest(empty).count() == 0
 
 
+def test_cards_written_digit_by_digit(spark):
+    texts = ["pay " + sep.join("4111111111111111") + " now" for sep in (" ", "-", "")]
+    got = personal_data.digest(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()
+    assert {r["doc_id"]: r["n_card"] for r in got} == {0: 1, 1: 1, 2: 1}
+    for r in got:
+        span = f"card:4:{len(texts[r['doc_id']]) - 4}"
+        assert span in r["spans"].split(",") and r["base_sha256"] == hashlib.sha256(span.encode()).hexdigest()
+
+
 def test_components(spark):
     rng = random.Random(2)
     edges = [(rng.randrange(300), rng.randrange(300)) for _ in range(200)] + [(k, k + 1) for k in range(400, 460)]
