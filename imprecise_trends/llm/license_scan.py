@@ -1,15 +1,17 @@
 """License scan: phrase places, and an exact set-similarity join of text blocks with license templates.
 
-Blocks are the lines of a text. A block matches a template if it holds at least ceil(threshold x n) of the
-template's n distinct words. The join is exact: words are put in one global order, rarest first, by the
-number of blocks of the whole corpus that hold them; a matching block must share one of the template's
+A text matches a template if some window of its words, twice as many as the template has, holds at least
+ceil(threshold x n) of the template's n distinct words. Windows run over line ends, so a wrapped notice is found,
+and words that lie further apart on one line are not a notice. Blocks overlap so that each window lies whole in
+one; those that hold enough words of no template at all are left out early. The join is exact: words are put in one global order, rarest first, by the
+number of blocks left of the whole corpus that hold them; a matching block must share one of the template's
 first n - need + 1 words, and must do so within its own prefix (prefix filter); it must have `need` words
 at all (length filter); and the words from the shared one on must suffice on both sides (positional
-filter). What passes is verified by its full overlap. Words in no template cannot add to an overlap, so
+filter). What passes is verified by the greatest overlap of its windows. Words in no template cannot add to an overlap, so
 blocks are first reduced to template words, which bounds every broadcast by the templates.
 
 All of it is DataFrame functions. Cases: a null text is empty: no words, places or labels, score 0. Null and
-repeated ids keep a row each. Texts are read whole; a line may be of any length. An empty table gives an
+repeated ids keep a row each. Texts are read whole. An empty table gives an
 empty result. Other columns are ignored.
 """
 
@@ -36,7 +38,7 @@ TEMPLATES = {
     "cc-by-sa": ["this work is licensed under a creative commons attribution sharealike 4 0 international license"],
 }
 SEPARATORS = "[\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+"
-WITHIN_LINE = "[\\x00-\\x09\\x0B-\\x2F\\x3A-\\x60\\x7B-\\x7F]+"
+SPREAD = 2  # words of a window for each word of the template
 
 
 def _need(n: int, threshold: float) -> int:
@@ -65,53 +67,75 @@ def base_columns(low: Column) -> dict[str, Column]:
     return {"n_words": n_words, "n_base": sum(count[1:], count[0]).cast("long"), "first_word": F.least(*first).cast("long"), "last_word": F.greatest(*last).cast("long"), "base": F.array_compact(F.array(*labels))}
 
 
-def template_rows(templates: dict[str, list[str]], threshold: float) -> list[tuple[str, list[str], int, int]]:
+def template_rows(templates: dict[str, list[str]], threshold: float) -> list[tuple[str, list[str], int, int, int]]:
     rows = []
     for label, texts in templates.items():
         for t in texts:
             words = sorted(set(t.split()))
-            rows.append((label, words, len(words), _need(len(words), threshold)))
+            rows.append((label, words, len(words), _need(len(words), threshold), SPREAD * len(t.split())))
     return rows
 
 
 def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", templates: dict[str, list[str]] | None = None, threshold: float = THRESHOLD) -> DataFrame:
     """(doc_id, n_words, n_base, first_word, last_word, base_labels, labels, score), one row per row of docs.
 
-    score is the highest containment of a template in a block, and 1 where a base phrase stands.
+    score is the highest containment of a template in a window, and 1 where a base phrase stands.
     """
     spark = docs.sparkSession
     rows = template_rows(templates or TEMPLATES, threshold)
     known = sorted({w for r in rows for w in r[1]})
     fewest = min(r[3] for r in rows)
     low = ascii_lower(F.col(text_col))
-    lines = F.split(F.regexp_replace(low, WITHIN_LINE, " "), "\n")
+    stride = max(r[4] for r in rows)
+    given = spark.range(1).select(F.explode(F.array(*(F.struct(F.lit(k).alias("tid"), F.lit(r[0]).alias("label"), F.array(*map(F.lit, r[1])).alias("words"), F.lit(r[2]).alias("n"), F.lit(r[3]).alias("need"), F.lit(r[4]).alias("wide")) for k, r in enumerate(rows)))).alias("t")).select("t.*")
 
-    def reduced(line: Column) -> Column:
-        return F.array_distinct(F.filter(F.split(line, " "), lambda w: w.isin(known)))
+    def bound(value: Column, f) -> Column:
+        """f of a value that is worked out once."""
+        return F.get(F.transform(F.array(value), f), F.lit(0))
 
-    blocks = F.filter(F.transform(lines, reduced), lambda b: F.size(b) >= fewest)
+    def chunks(words: Column) -> Column:
+        """Template words and their places, by `stride` words of text."""
+        def chunk(k: Column) -> Column:
+            return F.filter(F.transform(F.slice(words, k * stride + 1, F.lit(stride)), lambda w, i: F.when(w.isin(known), F.struct((k * stride + i).alias("at"), w.alias("word")))), lambda x: x.isNotNull())
+
+        return F.transform(F.sequence(F.lit(0), F.floor((F.size(words) - 1) / stride).cast("int")), chunk)
+
+    def paired(parts: Column) -> Column:
+        return F.transform(F.sequence(F.lit(0), F.greatest(F.size(parts) - 2, F.lit(0))), lambda k: F.when(k + 1 < F.size(parts), F.concat(F.get(parts, k), F.get(parts, k + 1))).otherwise(F.get(parts, k)))
+
+    def enough(block: Column) -> Column:
+        some = lambda held: F.size(held) >= fewest
+        of_any = lambda held: F.exists(F.array(*(F.struct(F.array(*map(F.lit, r[1])).alias("words"), F.lit(r[3]).alias("need")) for r in rows)), lambda t: F.size(F.array_intersect(held, t["words"])) >= t["need"])
+        return bound(F.array_distinct(block["word"]), lambda held: some(held) & of_any(held))
+
+    text_words = F.split(F.trim(F.regexp_replace(low, SEPARATORS, " ")), " ")
+    blocks = F.filter(bound(bound(text_words, chunks), paired), enough)
     per_doc = cut(docs.select(F.col(id_col).alias("id"), *(c.alias(k) for k, c in base_columns(low).items()), blocks.alias("blocks")).withColumn("rid", F.monotonically_increasing_id()))
+    held = per_doc.where(F.size("blocks") > 0).select("rid", F.posexplode("blocks").alias("block", "words"))
 
     # the global order of the template words: blocks of the whole corpus that hold them, rarest first
-    counted = docs.select(F.explode(lines).alias("line")).select(F.explode(reduced(F.col("line"))).alias("word")).groupBy("word").agg(F.count("*").alias("n"))
+    counted = held.select(F.explode(F.array_distinct("words.word")).alias("word")).groupBy("word").agg(F.count("*").alias("n"))
     vocabulary = spark.range(1).select(F.explode(F.array(*map(F.lit, known))).alias("word"))
     order = vocabulary.join(counted, "word", "left").select("word", F.row_number().over(Window.partitionBy(F.lit(1)).orderBy(F.coalesce("n", F.lit(0)), "word")).alias("rank"))
     order = cut(order)  # as many rows as the templates have words
 
-    given = spark.range(1).select(F.explode(F.array(*(F.struct(F.lit(k).alias("tid"), F.lit(r[0]).alias("label"), F.array(*map(F.lit, r[1])).alias("words"), F.lit(r[2]).alias("n"), F.lit(r[3]).alias("need")) for k, r in enumerate(rows)))).alias("t")).select("t.*")
     place = F.row_number().over(Window.partitionBy("tid").orderBy("rank")) - 1
     prefixes = (given.withColumn("word", F.explode("words")).join(F.broadcast(order), "word").withColumn("i", place)
                 .where("i <= n - need").select("tid", "word", "i", "n", "need"))
 
-    held = per_doc.where(F.size("blocks") > 0).select("rid", F.posexplode("blocks").alias("block", "words"))
     of_block = Window.partitionBy("rid", "block")
-    placed = (held.select("rid", "block", F.size("words").alias("held"), F.explode("words").alias("word")).join(F.broadcast(order), "word")
+    placed = (held.select("rid", "block", F.array_distinct("words.word").alias("words")).select("rid", "block", F.size("words").alias("held"), F.explode("words").alias("word")).join(F.broadcast(order), "word")
               .withColumn("j", F.row_number().over(of_block.orderBy("rank")) - 1))
     passing = (placed.join(F.broadcast(prefixes), "word")
                .where("held >= need and j <= held - need and least(n - i, held - j) >= need")
                .select("rid", "block", "tid").distinct())
+    def greatest_overlap(inside: Column) -> Column:
+        window = lambda x: F.filter(inside, lambda y: (y["at"] >= x["at"]) & (y["at"] < x["at"] + F.col("wide")))
+        return F.array_max(F.transform(inside, lambda x: F.size(F.array_distinct(window(x)["word"]))))
+
+    overlap = bound(F.filter("words", lambda x: F.array_contains("template", x["word"])), greatest_overlap)
     matched = (passing.join(held, ["rid", "block"]).join(F.broadcast(given.withColumnRenamed("words", "template")), "tid")
-               .withColumn("overlap", F.size(F.array_intersect("words", "template"))).where("overlap >= need")
+               .withColumn("overlap", overlap).where("overlap >= need")
                .groupBy("rid").agg(F.collect_set("label").alias("found"), F.max(F.col("overlap") / F.col("n")).alias("contained")))
     empty = F.array().cast("array<string>")
     return per_doc.join(matched, "rid", "left").select(

@@ -92,6 +92,19 @@ def test_licenses(spark, docs, empty):
     assert license_scan.scan(docs).count() == len(ROWS) and license_scan.scan(empty).count() == 0
 
 
+def test_license_windows(spark):
+    mit, gpl = license_scan.TEMPLATES["mit"][1], license_scan.TEMPLATES["gpl-3.0"][1]
+    far = (" " + " ".join(f"w{k}" for k in range(12)) + " ").join(mit.split())
+    filler = " ".join(f"x{k}" for k in range(70))
+    given = [(1, "\n# ".join(re.findall(r"(?:\S+ ?){1,8}", mit))), (2, f"{filler}\n{filler} " + gpl.replace(" it ", "\n * it ") + f"\n{filler}"), (3, far), (4, f"{filler} {mit} {filler}")]
+    for shift in range(0, 100, 9):  # wherever block ends fall
+        given.append((10 + shift, " ".join(["y"] * shift) + " " + mit.replace("charge", "charge\n")))
+    got = {r["doc_id"]: r for r in license_scan.scan(spark.createDataFrame(given, "doc_id long, text string")).collect()}
+    assert got[2]["base_labels"] == "gpl" and got[2]["labels"] == "gpl,gpl-3.0"
+    assert got[3]["labels"] == "" and got[3]["score"] == 0
+    assert all(got[k]["labels"] == "mit" and got[k]["score"] == 1 for k in got if k not in (2, 3))
+
+
 def test_personal_data(spark, docs, empty):
     kinds = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
 
