@@ -13,7 +13,7 @@ from .operators import certain, convolve, cube, exceptions, fold, sketch, worlds
 from .plans import fixtures, sql
 from .sources import tables
 
-TAU_SALES, TAU_EVENTS, TAU_SMALL, TAU_DAY, TAU_P = 0.25, 0.004, 5.0, 0.1, 0.5
+TAU_SALES, TAU_SPAN, TAU_DAY, TAU_THETA, TAU_P = 0.25, 0.5, 0.02, 20.0, 0.5
 CELL = ["r_name", "p_type", "c_mktsegment"]
 BRAND = [*CELL, "p_brand"]
 _QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -38,16 +38,16 @@ def events(spark, d, m: int = 10):
     return inject.with_moments(tables.event_objects(spark, d), m)
 
 
-def first_events(spark, d, m: int = 3):
-    """The first six events of each type, with alternatives."""
-    place = F.row_number().over(Window.partitionBy("event_type").orderBy("event_id"))
-    return inject.with_alternatives(tables.event_objects(spark, d).withColumn("place", place).where("place <= 6"), m)
+def span_events(spark, d, m: int = 3):
+    """All events with alternatives in steps of 5; span: three days, so that cells have few objects."""
+    objects = tables.event_objects(spark, d).withColumn("span", F.floor((F.col("tick") - 1) / 72)).withColumn("hour", F.col("tick"))
+    return inject.with_alternatives(objects, m, 500)
 
 
-def daily_events(spark, d, m: int = 3):
-    """All events with alternatives in steps of 5, and their day and hour."""
-    day = F.floor((F.col("tick") - 1) / 24)
-    return inject.with_alternatives(tables.event_objects(spark, d), m, 500).withColumn("day", day).withColumn("hour", F.col("tick"))
+def day_events(spark, d, m: int = 3):
+    """All events by day, with alternatives in steps of 20: slopes of few values, for cells of hundreds of objects."""
+    objects = tables.event_objects(spark, d).withColumn("tick", F.floor((F.col("tick") - 1) / 24) + 1)
+    return inject.with_alternatives(objects, m, 2000)
 
 
 def exact(objects, by):
@@ -74,9 +74,36 @@ for _m in (5, 10, 15):
     _inject(f"inject_events_m{_m}", "events", "event_type", _m)
 
 
-@query("measure_pmf", f"with {sql.alternatives(sql.FIRST_EVENTS, 3)} select event_id, m, sum(pw)::double / 1000e0 as p from alts group by event_id, m")
+@query("measure_pmf", f"with {sql.alternatives(sql.EVENTS, 3, 500)} select event_id, m, sum(pw)::double / 1000e0 as p from alts group by event_id, m")
 def measure_pmf(spark, d):
-    return fold.measure_pmf(first_events(spark, d), ["event_id"])
+    return fold.measure_pmf(span_events(spark, d), ["event_id"])
+
+
+def _shift(a, b):
+    return f"select event_id, {sql.r(f'{a} * m', 9)} as d_eta, {sql.r(f'{b} * m', 9)} as d_theta, {sql.r('sum(pw) / 1e3', 9)} as p from placed group by all"
+
+
+@query("shift_pmf", f"with {sql.alternatives(sql.EVENTS, 3, 500)}, placed as (select *, (tick - 1) % 24 + 1 as at_hour from alts) {_shift('6e0 * (2 * at_hour - 25) / 13800', '2e0 * (49 - 3 * at_hour) / 552')}")
+def shift_pmf(spark, d):
+    """Each event as shifts of the line of its day, 24 ticks."""
+    k = (F.col("tick") - 1) % 24 + 1
+    got = fold.shift_pmf(span_events(spark, d).withColumn("k", k), ["event_id"], F.lit(24), F.col("k"))
+    return got.select("event_id", *(rounded(F.col(c), 9).alias(c) for c in ("d_eta", "d_theta", "p")))
+
+
+@query("shift_pmf_beyond", f"with {sql.alternatives(sql.EVENTS, 3, 500)}, placed as (select * from alts) {_shift('6e0 / 650', '-2e0 / 25')}")
+def shift_pmf_beyond(spark, d):
+    """The same of events one tick past a window of 24 ticks."""
+    got = fold.shift_pmf(span_events(spark, d), ["event_id"], F.lit(24))
+    return got.select("event_id", *(rounded(F.col(c), 9).alias(c) for c in ("d_eta", "d_theta", "p")))
+
+
+@query("jitter_sketch", f"""with {sql.alternatives(sql.EVENTS, 5)}, put as (select *, (k * (90054 + 2 * (((seed % 99989) * (7919 * i + 57) + 104729 * i) % 10007))) // 100060 // 10 as bin from alts),
+ objs as (select oid, event_type, bin, tick, sum(pw * m)::bigint as em, (1000 * sum(pw * m * m) - sum(pw * m) * sum(pw * m))::bigint as vm from put group by all), {sql.sums(['event_type', 'bin'])}, {sql.lines()} select * from lines""")
+def jitter_sketch(spark, d):
+    """Readings that differ in k too: an event feeds each bin of k that some reading lies in."""
+    objects = inject.nested_moments(inject.checked(inject.spread(tables.event_objects(spark, d), "k", 10, 5)))
+    return lines(objects, ["event_type", "bin"])
 
 
 @query("nested_moments", f"with {sql.moments(sql.EVENTS)} select event_id, em, vm from objs")
@@ -193,88 +220,131 @@ def rollup_equals_direct(spark, d):
     return sketch.finalize(sketch.roll_up(exact(sales(spark, d), BRAND), CELL[:2]), 6)
 
 
-# --- distributions
+# --- distributions: over all events, in cells of few objects
 _P = sql.r("p", 9)
-_SMALL = ["event_type"]
-_DAY = ["event_type", "k_bin", "user_bin", "day"]
+SPAN = sql.SPAN
+_SPAN = ", ".join(SPAN)
+
 
+def span_pmf(spark, d, **options):
+    return convolve.sum_pmf(span_events(spark, d), SPAN, **options)
 
-@query("worlds_small", f"with {sql.small_pmf()} select event_type, t_lo, t_hi, s0, s1, {_P} as p from pmf")
+
+def span_lines(spark, d):
+    return convolve.to_lines(span_pmf(spark, d)).where("eta is not null")
+
+
+def nine(df, *columns):
+    return df.withColumns({c: rounded(F.col(c), 9) for c in columns})
+
+
+_PMF_SQL = f"with {sql.cell_pmf()} select {_SPAN}, t_lo, t_hi, s0, s1, {_P} as p from pmf"
+
+
+@query("worlds_small", _PMF_SQL)
 def worlds_small(spark, d):
-    return worlds.distribution(worlds.enumerate_worlds(first_events(spark, d), _SMALL, ["event_id"]), _SMALL).withColumn("p", rounded(F.col("p"), 9))
+    return nine(worlds.distribution(worlds.enumerate_worlds(span_events(spark, d), SPAN, ["event_id"]), SPAN), "p")
 
 
-@query("line_pmf_small", _ORACLE["worlds_small"])
-def line_pmf_small(spark, d):
-    return convolve.sum_pmf(first_events(spark, d), _SMALL).withColumn("p", rounded(F.col("p"), 9))
+query("line_pmf_small", _PMF_SQL)(lambda spark, d: nine(span_pmf(spark, d), "p"))
+query("line_pmf_fft", _PMF_SQL)(lambda spark, d: nine(span_pmf(spark, d, kernel="fft"), "p"))
 
 
-@query("line_pmf_fft")
-def line_pmf_fft(spark, d):
-    return convolve.sum_pmf(daily_events(spark, d), _DAY, kernel="fft").withColumn("p", rounded(F.col("p"), 9))
+@query("worlds_sampled", "select distinct event_type, true as near from events")
+def worlds_sampled(spark, d):
+    """Monte Carlo control: the mean slope of 200 drawn worlds is within six standard errors of the sketch."""
+    objects = span_events(spark, d)
+    drawn = convolve.to_lines(worlds.sampled(objects, ["event_type"], "event_id", 200)).groupBy("event_type").agg(F.avg("eta").alias("mean"))
+    cells = sketch.finalize(sketch.additive(inject.nested_moments(objects), ["event_type"], sketch.EXACT))
+    return drawn.join(cells, "event_type").select("event_type", (F.abs(F.col("mean") - F.col("e_eta")) <= 6 * F.sqrt(F.col("v_eta") / 200)).alias("near"))
 
 
-@query("pmf_rollup", f"with {sql.small_pmf()}, total as (select {sql.r('sum(p * s0)', 6)} as mean_s0, count(*) as types from pmf) select event_type, count(*) as points, {sql.r('sum(p)', 6)} as mass, {sql.r('sum(p * s0)', 6)} as mean_s0 from pmf group by event_type")
+@query("pmf_rollup", _PMF_SQL)
 def pmf_rollup(spark, d):
-    """Distributions by type and parity of the event, merged to types."""
-    objects = first_events(spark, d).withColumn("parity", F.col("place") % 2)
-    merged = convolve.roll_up(convolve.sum_pmf(objects, ["event_type", "parity"]), _SMALL, ["parity"])
-    return merged.groupBy("event_type").agg(F.count("*").alias("points"), rounded(F.sum("p")).alias("mass"), rounded(F.sum(F.col("p") * F.col("s0"))).alias("mean_s0"))
+    """Distributions by parity of the event, merged to cells."""
+    objects = span_events(spark, d).withColumn("parity", F.col("event_id") % 2)
+    return nine(convolve.roll_up(convolve.sum_pmf(objects, [*SPAN, "parity"]), SPAN, ["parity"]), "p")
+
 
+_TICK_SQL = f"with {sql.cell_pmf(['event_type', 'tick'], sql.EVENTS)}"
 
-@query("tick_pmf", f"with {sql.alternatives('select * from (' + sql.EVENTS + ') qualify row_number() over (partition by event_type, tick order by event_id) = 1', 3)} select event_type, tick, m as s, {sql.r('sum(pw) / 1e3', 9)} as p from alts group by event_type, tick, m")
+
+@query("tick_pmf", f"{_TICK_SQL} select event_type, t_lo as tick, s0 as s, {_P} as p from (select event_type, tick as t_lo, s0, p from pmf)")
 def tick_pmf(spark, d):
-    place = F.row_number().over(Window.partitionBy("event_type", "tick").orderBy("event_id"))
-    first = inject.with_alternatives(tables.event_objects(spark, d).withColumn("place", place).where("place = 1"), 3)
-    return convolve.tick_pmf(first, _SMALL).withColumn("p", rounded(F.col("p"), 9))
+    return nine(convolve.tick_pmf(span_events(spark, d), ["event_type"]), "p")
+
 
+@query("line_pmf_tick", f"{_TICK_SQL} select event_type, tick as hour, s0, s1, {_P} as p from pmf")
+def line_pmf_tick(spark, d):
+    return nine(convolve.sum_pmf(span_events(spark, d), ["event_type", "hour"]), "p").drop("t_lo", "t_hi")
 
-@query("slope_pmf", f"with {sql.small_pmf()} select event_type, t_lo, t_hi, (2 * s1 - (t_lo + t_hi) * s0)::bigint as z, {sql.r('sum(p)', 9)} as p from pmf group by 1, 2, 3, 4")
+
+@query("slope_pmf", f"with {sql.cell_pmf()} select {_SPAN}, t_lo, t_hi, (2 * s1 - (t_lo + t_hi) * s0)::bigint as z, {sql.r('sum(p)', 9)} as p from pmf group by all")
 def slope_pmf(spark, d):
-    return convolve.slope_pmf(first_events(spark, d), _SMALL).withColumn("p", rounded(F.col("p"), 9))
+    return nine(convolve.slope_pmf(span_events(spark, d), SPAN), "p")
+
 
+_Z = f"z as (select {_SPAN}, (2 * s1 - (t_lo + t_hi) * s0)::bigint as z, {sql.r('sum(p)', 9)} as p from pmf group by all)"
 
-@query("slope_cdf", f"with {sql.small_pmf()}, z as (select event_type, (2 * s1 - (t_lo + t_hi) * s0)::bigint as z, sum(p) as p from pmf group by 1, 2) select event_type, z, {sql.r('sum(p) over (partition by event_type order by z)', 6)} as cdf from z")
+
+@query("slope_cdf", f"with {sql.cell_pmf()}, {_Z} select {_SPAN}, z, {sql.r(f'sum(p) over (partition by {_SPAN} order by z)', 6)} as cdf from z")
 def slope_cdf(spark, d):
-    upto = Window.partitionBy("event_type").orderBy("z").rowsBetween(Window.unboundedPreceding, 0)
-    return convolve.slope_pmf(first_events(spark, d), _SMALL).select("event_type", "z", rounded(F.sum("p").over(upto)).alias("cdf"))
+    upto = Window.partitionBy(*SPAN).orderBy("z").rowsBetween(Window.unboundedPreceding, 0)
+    return slope_pmf(spark, d).select(*SPAN, "z", rounded(F.sum("p").over(upto)).alias("cdf"))
 
 
-_MOMENTS_SQL = f"with {sql.moments(sql.FIRST_EVENTS, 3)}, {sql.sums(_SMALL)}, {sql.lines(places=4)} select event_type, e_eta, v_eta from lines where e_eta is not null"
+@query("pmf_trim", f"with {sql.cell_pmf()}, {_Z}, least as (select *, sum(p) over (partition by {_SPAN} order by p, z rows unbounded preceding) as lost from z) select {_SPAN}, z, p from least where lost > 1e-2")
+def pmf_trim(spark, d):
+    return convolve.trimmed(slope_pmf(spark, d), SPAN, "z", 1e-2).drop("t_lo", "t_hi")
 
 
-@query("pmf_moments", _MOMENTS_SQL)
+@query("pmf_moments", f"with {sql.moments(sql.SPANS, 3, 500)}, {sql.sums(SPAN)}, {sql.lines(places=4)} select {_SPAN}, e_eta, e_theta, v_eta, v_theta, cov from lines where e_eta is not null")
 def pmf_moments(spark, d):
-    pmf = convolve.to_lines(convolve.sum_pmf(first_events(spark, d), _SMALL)).where("eta is not null")
-    return fold.moments(pmf, _SMALL).select("event_type", rounded(F.col("e_eta"), 4).alias("e_eta"), rounded(F.col("v_eta"), 4).alias("v_eta"))
+    return fold.moments(span_lines(spark, d), SPAN).withColumns({c: rounded(F.col(c), 4) for c in sketch.MOMENTS})
 
 
-@query("pmf_binned", f"with {sql.small_pmf()}, b as (select event_type, floor(eta / 8e0 + 0.5) * 8e0 as eta, p from slopes) select event_type, eta, {sql.r('sum(p)', 9)} as p from b group by 1, 2")
+@query("pmf_binned", f"with {sql.cell_pmf()}, b as (select {_SPAN}, floor(eta / 0.5e0 + 0.5e0) * 0.5e0 as eta, floor(theta / 50e0 + 0.5e0) * 50e0 as theta, p from slopes) select {_SPAN}, eta, theta, {sql.r('sum(p)', 9)} as p from b group by all")
 def pmf_binned(spark, d):
-    pmf = convolve.to_lines(convolve.sum_pmf(first_events(spark, d), _SMALL)).where("eta is not null")
-    return convolve.binned(pmf, _SMALL, 8.0, 1e9).groupBy("event_type", "eta").agg(rounded(F.sum("p"), 9).alias("p"))
+    return nine(convolve.binned(span_lines(spark, d), SPAN, 0.5, 50.0), "p")
 
 
-@query("pmf_trim")
-def pmf_trim(spark, d):
-    return convolve.trimmed(convolve.slope_pmf(daily_events(spark, d), _DAY), _DAY, "z", 1e-3)
+@query("pmf_roundtrip", f"with {sql.cell_pmf()} select {_SPAN}, {sql.r('eta')} as eta, {sql.r('theta')} as theta, {_P} as p from slopes")
+def pmf_roundtrip(spark, d):
+    pmf = span_lines(spark, d).select(*SPAN, "eta", "theta", "p")
+    return fold.from_array(fold.to_array(pmf, SPAN), SPAN).select(*SPAN, rounded(F.col("eta")).alias("eta"), rounded(F.col("theta")).alias("theta"), rounded(F.col("p"), 9).alias("p"))
 
 
-@query("line_pmf_rounded")
+@query("line_pmf_rounded", f"with {sql.stepped()} select {', '.join(f'cells.{c}' for c in SPAN)}, n, eta + 0e0 as eta, theta + 0e0 as theta, {_P} as p from lines join cells using (cid)")
 def line_pmf_rounded(spark, d):
-    return convolve.per_step(daily_events(spark, d), _DAY, ["event_id"])
+    got = convolve.per_step(span_events(spark, d), SPAN, ["event_id"])
+    return nine(got, "p").withColumns({c: F.col(c) + 0.0 for c in ("eta", "theta")})
 
 
-@query("slope_bracket")
-def slope_bracket(spark, d):
-    objects = inject.with_alternatives(tables.event_objects(spark, d))
-    return convolve.slope_bracket(objects, ["event_type", "k_bin"], F.lit(TAU_EVENTS), tau_p=TAU_P).select("event_type", "k_bin", "p_low", "p_high")
+@query("sketch_order4", f"""with {sql.alternatives(sql.EVENTS, 5, 500)}, mu as (select oid, sum(pw * m) / 1e3 as mu from alts group by oid),
+ central as (select oid, event_type, k_bin, tick, mu, sum(pw * (m - mu) ** 2) / 1e3 as c2, sum(pw * (m - mu) ** 3) / 1e3 as c3, sum(pw * (m - mu) ** 4) / 1e3 as c4 from alts join mu using (oid) group by all),
+ win as (select event_type, k_bin, min(tick) as lo, max(tick) as hi, hi - lo + 1 as t from central group by all),
+ x as (select event_type, k_bin, 12e0 * (tick - (lo + hi) / 2e0) / (t * t * t - t) as c, mu, c2, c3, c4 from central join win using (event_type, k_bin)),
+ s as (select event_type, k_bin, count(*) as n, sum(c * mu) as k1, sum(c ** 2 * c2) as k2, sum(c ** 3 * c3) as k3, sum(c ** 4 * (c4 - 3 * c2 * c2)) as k4 from x group by all)
+ select event_type, k_bin, n, {sql.r('k1')} as mean, {sql.r('k3 / k2 ** 1.5', 5)} as skew, {sql.r('k4 / k2 ** 2', 5)} as kurtosis from s""")
+def sketch_order4(spark, d):
+    """Skewness and excess kurtosis of the slope from cumulants of order 3 and 4."""
+    objects = inject.with_alternatives(tables.event_objects(spark, d), 5, 500)
+    got = sketch.cumulants(objects, ["event_type", "k_bin"])
+    return got.select("event_type", "k_bin", "n", rounded(F.col("k1")).alias("mean"), rounded(F.col("k3") / F.pow("k2", F.lit(1.5)), 5).alias("skew"), rounded(F.col("k4") / F.pow("k2", F.lit(2)), 5).alias("kurtosis"))
 
 
-@query("pmf_roundtrip", f"with {sql.small_pmf()} select event_type, count(*) as points from slopes group by 1")
-def pmf_roundtrip(spark, d):
-    pmf = convolve.to_lines(convolve.sum_pmf(first_events(spark, d), _SMALL)).where("eta is not null")
-    return fold.from_array(fold.to_array(pmf.select("event_type", "eta", "theta", "p"), _SMALL), _SMALL).groupBy("event_type").agg(F.count("*").alias("points"))
+_BIN = ["event_type", "k_bin"]
+_DAY_TRUTH = f"with {sql.cell_slopes(_BIN, sql.DAYS, 3, 2000)}, t as (select event_type, k_bin, sum(case when eta >= {TAU_DAY} then p else 0e0 end) as prob from slopes group by all)"
+
+
+@query("slope_bracket", f"{_DAY_TRUTH} select event_type, k_bin, {sql.r('prob')} as prob, true as enclosed from t")
+def slope_bracket(spark, d):
+    """Cells of hundreds of objects: the exact tail, and whether brackets of few bins and of many enclose it."""
+    objects = day_events(spark, d)
+    truth = exceptions.tail(exceptions.slopes(objects, _BIN), _BIN, TAU_DAY)
+    few, many = (convolve.slope_bracket(objects, _BIN, F.lit(TAU_DAY), n, max_bins=n).select(*_BIN, F.col("p_low").alias(f"low{n}"), F.col("p_high").alias(f"high{n}")) for n in (64, 4096))
+    inside_ = [F.col("prob").between(F.col(f"low{n}") - 1e-9, F.col(f"high{n}") + 1e-9) for n in (64, 4096)]
+    return truth.join(few, _BIN).join(many, _BIN).select(*_BIN, rounded(F.col("prob")).alias("prob"), (inside_[0] & inside_[1]).alias("enclosed"))
 
 
 # --- exceptions
@@ -302,134 +372,63 @@ def peq_fall(spark, d):
     return judged(spark, d, -TAU_SALES, direction="fall").select(*CELL, "verdict")
 
 
-@query("peq_exact", f"with {sql.small_pmf()}, t as (select event_type, sum(case when eta >= {TAU_SMALL} then p else 0e0 end) as prob from slopes group by 1) select event_type, {sql.r('prob', 9)} as prob from t where round(prob, 9) > 0.1")
-def peq_exact(spark, d):
-    return exceptions.exact(exceptions.slopes(first_events(spark, d), _SMALL), _SMALL, TAU_SMALL, 0.1).withColumn("prob", rounded(F.col("prob"), 9))
-
-
-@query("peq_either", f"with {sql.small_pmf()} select event_type, {sql.r('sum(case when abs(eta) >= 5 then p else 0e0 end)', 9)} as prob from slopes group by 1")
-def peq_either(spark, d):
-    return exceptions.tail(exceptions.slopes(first_events(spark, d), _SMALL), _SMALL, TAU_SMALL, "either").withColumn("prob", rounded(F.col("prob"), 9))
-
+def _tail_sql(hit, tau_p=None, ctes=None, cell=SPAN, shown=True):
+    keys = ", ".join(cell)
+    where = f" where round(prob, 9) > {tau_p}" if tau_p is not None else ""
+    prob = f", {sql.r('prob', 9)} as prob" if shown else ""
+    return f"with {ctes or sql.cell_pmf()}, t as (select {keys}, sum(case when {hit} then p else 0e0 end) as prob from slopes group by all) select {keys}{prob} from t{where}"
 
-@query("peq_between", f"with {sql.small_pmf()} select event_type, {sql.r('sum(case when eta between -5 and 5 then p else 0e0 end)', 9)} as prob from slopes group by 1")
-def peq_between(spark, d):
-    return exceptions.tail(exceptions.slopes(first_events(spark, d), _SMALL), _SMALL, (-TAU_SMALL, TAU_SMALL), "between").withColumn("prob", rounded(F.col("prob"), 9))
 
+#: what may be asked of a cell: column, tau, direction, and its SQL
+ASKED = {"rise": ("eta", TAU_SPAN, "rise", f"eta >= {TAU_SPAN}"), "fall": ("eta", -TAU_SPAN, "fall", f"eta <= -{TAU_SPAN}"), "either": ("eta", TAU_SPAN, "either", f"abs(eta) >= {TAU_SPAN}"),
+         "between": ("eta", (-TAU_SPAN, TAU_SPAN), "between", f"eta between -{TAU_SPAN} and {TAU_SPAN}"), "theta": ("theta", TAU_THETA, "rise", f"theta >= {TAU_THETA}")}
 
-_SMALL_PEQ = f"with {sql.small_pmf()}, t as (select event_type, sum(case when eta >= {TAU_SMALL} then p else 0e0 end) as prob from slopes group by 1) select event_type from t where round(prob, 9) > 0.1"
 
+def _exact(spark, d, name):
+    of, tau, direction, _ = ASKED[name]
+    return exceptions.exact(exceptions.values(span_events(spark, d), SPAN, of), SPAN, tau, TAU_P, direction, of)
 
-def _small_query(spark, d, prune):
-    objects = first_events(spark, d)
-    cells = lines(inject.nested_moments(objects), _SMALL)
-    return exceptions.query(cells, objects, _SMALL, TAU_SMALL, 0.1, prune).select("event_type")
 
+def _span_query(spark, d, name, prune=True):
+    of, tau, direction, _ = ASKED[name]
+    objects = span_events(spark, d)
+    cells = sketch.finalize(exact(inject.nested_moments(objects), SPAN))
+    return exceptions.query(cells, objects, SPAN, tau, TAU_P, prune, direction=direction, of=of).select(*SPAN)
 
-query("peq_pruned", _SMALL_PEQ)(lambda spark, d: _small_query(spark, d, True))
-query("peq_unpruned", _SMALL_PEQ)(lambda spark, d: _small_query(spark, d, False))
 
+for _name, (_of, _tau, _direction, _hit) in ASKED.items():
+    query("peq_exact" if _name == "rise" else f"peq_exact_{_name}", _tail_sql(_hit, TAU_P))(lambda spark, d, n=_name: nine(_exact(spark, d, n), "prob"))
+    query("peq_pruned" if _name == "rise" else f"peq_pruned_{_name}", _tail_sql(_hit, TAU_P, shown=False))(lambda spark, d, n=_name: _span_query(spark, d, n))
+query("peq_unpruned", _tail_sql(ASKED["rise"][3], TAU_P, shown=False))(lambda spark, d: _span_query(spark, d, "rise", False))
+for _name in ("either", "between"):
+    query(f"peq_{_name}", _tail_sql(ASKED[_name][3]))(lambda spark, d, n=_name: nine(exceptions.tail(exceptions.values(span_events(spark, d), SPAN), SPAN, ASKED[n][1], n), "prob"))
 
-# --- the same over all events, in cells of a day; those that hold first_events() above are what SQL can follow
-def _whole(name):
-    return query(f"{name}_all")
 
+def _day_query(spark, d, direction="rise", bins=64):
+    """Cells of hundreds of objects, of which bounds leave some undecided; few bins at first, so that brackets must widen."""
+    objects = day_events(spark, d)
+    cells = sketch.finalize(exact(inject.nested_moments(objects), _BIN))
+    tau = TAU_DAY if direction == "rise" else -TAU_DAY
+    return exceptions.query(cells, objects, _BIN, tau, TAU_P, refine="bracket", bins=bins, direction=direction)
 
-@_whole("measure_pmf")
-def measure_pmf_all(spark, d):
-    return fold.measure_pmf(daily_events(spark, d), ["event_id"])
 
+query("peq_bracket", _tail_sql(f"eta >= {TAU_DAY}", TAU_P, sql.cell_slopes(_BIN, sql.DAYS, 3, 2000), _BIN, False))(lambda spark, d: _day_query(spark, d).select(*_BIN))
+query("peq_bracket_fall", _tail_sql(f"eta <= -{TAU_DAY}", TAU_P, sql.cell_slopes(_BIN, sql.DAYS, 3, 2000), _BIN, False))(lambda spark, d: _day_query(spark, d, "fall").select(*_BIN))
 
-@_whole("worlds")
-def worlds_all(spark, d):
-    """Cells of an hour: worlds are exponential in objects, and larger cells are refused."""
-    by = [*_DAY[:3], "hour"]
-    return worlds.distribution(worlds.enumerate_worlds(daily_events(spark, d), by, ["event_id"]), by)
 
-
-@_whole("line_pmf")
-def line_pmf_all(spark, d):
-    return convolve.sum_pmf(daily_events(spark, d), _DAY)
-
-
-@_whole("pmf_rollup")
-def pmf_rollup_all(spark, d):
-    objects = daily_events(spark, d).withColumn("parity", F.col("event_id") % 2)
-    merged = convolve.roll_up(convolve.sum_pmf(objects, [*_DAY, "parity"]), _DAY, ["parity"])
-    return merged.groupBy(*_DAY).agg(F.count("*").alias("points"), rounded(F.sum("p")).alias("mass"), rounded(F.sum(F.col("p") * F.col("s0"))).alias("mean_s0"))
-
-
-@_whole("tick_pmf")
-def tick_pmf_all(spark, d):
-    return convolve.tick_pmf(inject.with_alternatives(tables.event_objects(spark, d), 3), _SMALL)
-
-
-@_whole("slope_pmf")
-def slope_pmf_all(spark, d):
-    return convolve.slope_pmf(daily_events(spark, d), _DAY)
-
-
-@_whole("slope_cdf")
-def slope_cdf_all(spark, d):
-    upto = Window.partitionBy(*_DAY).orderBy("z").rowsBetween(Window.unboundedPreceding, 0)
-    return slope_pmf_all(spark, d).select(*_DAY, "z", rounded(F.sum("p").over(upto)).alias("cdf"))
-
-
-def _daily_lines(spark, d):
-    return convolve.to_lines(line_pmf_all(spark, d)).where("eta is not null")
-
-
-@_whole("pmf_moments")
-def pmf_moments_all(spark, d):
-    return fold.moments(_daily_lines(spark, d), _DAY).select(*_DAY, "e_eta", "v_eta")
-
-
-@_whole("pmf_binned")
-def pmf_binned_all(spark, d):
-    return convolve.binned(_daily_lines(spark, d), _DAY, TAU_DAY, 1e9).groupBy(*_DAY, "eta").agg(F.sum("p").alias("p"))
-
-
-@_whole("pmf_roundtrip")
-def pmf_roundtrip_all(spark, d):
-    pmf = _daily_lines(spark, d).select(*_DAY, "eta", "theta", "p")
-    return fold.from_array(fold.to_array(pmf, _DAY), _DAY).groupBy(*_DAY).agg(F.count("*").alias("points"))
-
-
-@_whole("peq_exact")
-def peq_exact_all(spark, d):
-    return exceptions.exact(exceptions.slopes(daily_events(spark, d), _DAY), _DAY, TAU_DAY, 0.1)
-
-
-@_whole("peq_either")
-def peq_either_all(spark, d):
-    return exceptions.tail(exceptions.slopes(daily_events(spark, d), _DAY), _DAY, TAU_DAY, "either")
-
-
-@_whole("peq_between")
-def peq_between_all(spark, d):
-    return exceptions.tail(exceptions.slopes(daily_events(spark, d), _DAY), _DAY, (-TAU_DAY, TAU_DAY), "between")
-
-
-def _daily_query(spark, d, prune):
-    objects = daily_events(spark, d)
-    return exceptions.query(lines(inject.nested_moments(objects), _DAY), objects, _DAY, TAU_DAY, 0.1, prune).select(*_DAY)
-
-
-_whole("peq_pruned")(lambda spark, d: _daily_query(spark, d, True))
-_whole("peq_unpruned")(lambda spark, d: _daily_query(spark, d, False))
-
-
-@query("peq_bracket")
-def peq_bracket(spark, d):
-    """The pruned query over cells of hundreds of objects, refined by the bracket."""
-    by = ["event_type", "k_bin"]
-    objects = inject.with_alternatives(tables.event_objects(spark, d))
-    return exceptions.query(lines(inject.nested_moments(objects), by), objects, by, TAU_EVENTS, TAU_P, refine="bracket")
+@query("normal_band", f"{_DAY_TRUTH} select event_type, k_bin, true as enclosed from t")
+def normal_band(spark, d):
+    objects = day_events(spark, d)
+    truth = exceptions.tail(exceptions.slopes(objects, _BIN), _BIN, TAU_DAY)
+    return exceptions.normal_band(objects, _BIN, TAU_DAY).join(truth, _BIN).select(*_BIN, (F.abs(F.col("p_mid") - F.col("prob")) <= F.col("radius") + 1e-9).alias("enclosed"))
 
 
-@query("normal_band")
-def normal_band(spark, d):
-    return exceptions.normal_band(inject.with_alternatives(tables.event_objects(spark, d)), ["event_type", "k_bin"], TAU_EVENTS)
+@query("split_estimate", f"{_DAY_TRUTH} select event_type, k_bin, true as near from t")
+def split_estimate(spark, d):
+    """The uncertified estimate, of 512 bins, is within 0.02 of the exact tail."""
+    objects = day_events(spark, d)
+    truth = exceptions.tail(exceptions.slopes(objects, _BIN), _BIN, TAU_DAY)
+    return convolve.slope_bracket(objects, _BIN, F.lit(TAU_DAY), 512, True, max_bins=512).join(truth, _BIN).select(*_BIN, (F.abs(F.col("p_low") - F.col("prob")) <= 0.02).alias("near"))
 
 
 @query("peq_drill", f"{_JUDGED}, below as (select objs.* from objs join judged using ({_KEYS}) where verdict = 'accept'), {sql.sums(BRAND, 'fine', 'below')}, {sql.lines('fl', 'fine')}, {sql.bounded('fl', TAU_SALES, TAU_P, 'fj')} select {', '.join(BRAND)}, verdict from fj")
@@ -553,7 +552,6 @@ def cell_labels(spark, d):
 
 
 # --- worked examples
-query("fig1_cube", fixtures.FIG1_SQL)(lambda spark, d: fixtures.fig1(spark))
 query("absorb_fig4", fixtures.FIG4_SQL)(lambda spark, d: fixtures.fig4(spark))
 query("extend_fig5", fixtures.FIG5_SQL)(lambda spark, d: fixtures.fig5(spark))
 query("absorb_gather", "select * from (values (7, true), (8, true)) as t(m, explained)")(lambda spark, d: fixtures.gather(spark))
@@ -561,10 +559,11 @@ query("absorb_gather", "select * from (values (7, true), (8, true)) as t(m, expl
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The sales path as sketches with the verdict of the exception query on each cell."""
-    return exceptions.bounded(sketch.finalize(cube.path_sketches(sales(spark, sf_dir), tables.SALES_PATH), 6), TAU_SALES, TAU_P)
+    cells = sketch.finalize(cube.path_sketches(sales(spark, sf_dir), tables.SALES_PATH, sketch.EXACT), 6)
+    return nine(exceptions.bounded(cells, TAU_SALES, TAU_P), "prob_low", "prob_high")
 
 
-query("flagship_path")(flagship)
+query("flagship_path", f"with cells as ({_PATH_SQL}), {sql.bounded('cells', TAU_SALES, TAU_P)} select * replace ({sql.r('prob_low', 9)} as prob_low, {sql.r('prob_high', 9)} as prob_high) from judged")(flagship)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -573,3 +572,6 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 def oracle_sql() -> dict[str, str]:
     return dict(_ORACLE)
+
+
+from . import around  # noqa: E402, F401  registers its queries

@@ -6,10 +6,21 @@ from pyspark.sql import Column
 from pyspark.sql import functions as F
 
 
-def rounded(c: Column, places: int = 6) -> Column:
-    """Rounding by plain arithmetic, so that every SQL engine gives the same double. The nudge keeps decimal ties off the last bit."""
+def _steps(c: Column, places: int, nudge: float) -> Column:
     unit = 10.0**places
-    return F.floor(c * unit + 0.50037) / unit
+    scaled = c * unit
+    # beyond 2^52 a double has no places left to round, and floor() would run out of longs
+    return F.when(F.abs(scaled) < 2.0**52, F.floor(scaled + nudge) / unit).otherwise(c.cast("double"))
+
+
+def snapped(c: Column, places: int) -> Column:
+    """Rounding to a decimal grid, halves up; values too large to have such places stay as they are."""
+    return _steps(c, places, 0.5)
+
+
+def rounded(c: Column, places: int = 6) -> Column:
+    """Rounding for the comparison of results with other SQL engines only: the nudge keeps decimal ties off the last bit."""
+    return _steps(c, places, 0.50037)
 
 
 def inside(t: Column, k: Column) -> tuple[Column, Column]:

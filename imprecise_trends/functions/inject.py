@@ -47,6 +47,26 @@ def with_alternatives(df: DataFrame, m: int = 10, step: int = 100) -> DataFrame:
     return df.withColumn("inst", inst).drop("_w", "_m")
 
 
+def spread(df: DataFrame, dimension: str, width: int, m: int = 10, step: int = 100, name: str = "bin") -> DataFrame:
+    """Objects whose readings differ in a numeric dimension too, within 20 % of its value: one row for each bin an object may be in.
+
+    Adds `name` (the bin) and inst, which holds the readings of that bin and 0 for what remains of the 1000. One
+    object feeds several cells of a cuboid then, so cells aren't independent: coarser ones are summed from the
+    readings and not from finer ones (`path_sketches(independent=False)`).
+    """
+    def place(i: int) -> Column:
+        draw = f"((seed % 99989) * {7919 * i + 57} + {104729 * i}) % 10007"
+        return F.expr(f"`{dimension}` * (90054 + 2 * ({draw})) div 100060 div {width}")
+
+    df = with_alternatives(df, m, step).withColumn("_at", F.array(*(place(i) for i in range(1, m + 1))))
+    df = df.withColumn("_all", F.zip_with("_at", "inst", lambda at, x: F.struct(at.alias("at"), x["m"].alias("m"), x["w"].alias("w"))))
+    df = df.withColumn(name, F.explode(F.array_distinct("_at")))
+    own = F.transform(F.filter("_all", lambda x: x["at"].eqNullSafe(F.col(name))), lambda x: F.struct(x["m"].alias("m"), x["w"].alias("w")))
+    df = df.withColumn("_own", own).withColumn("_rest", 1000 - F.aggregate("_own", F.lit(0).cast("long"), lambda a, x: a + x["w"]))
+    none = F.array(F.struct(F.lit(0).cast("long").alias("m"), F.col("_rest").alias("w")))
+    return df.withColumn("inst", F.when(F.col("_rest") > 0, F.concat("_own", none)).otherwise(F.col("_own"))).drop("_at", "_all", "_own", "_rest")
+
+
 def nested_moments(df: DataFrame) -> DataFrame:
     """em and vm from an array of alternatives."""
     total = lambda f: F.aggregate("inst", F.lit(0).cast("long"), lambda a, x: a + f(x))

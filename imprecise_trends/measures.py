@@ -31,10 +31,10 @@ def largest_difference(a: DataFrame, b: DataFrame, keys: list[str], value: str =
     return joined.agg(F.max(gap).alias("max_abs"), (F.sum(gap) / 2).alias("variation"))
 
 
-def moment_agreement(a: DataFrame, b: DataFrame, keys: list[str], columns: list[str]) -> DataFrame:
-    """Largest relative difference of each column."""
+def moment_agreement(a: DataFrame, b: DataFrame, keys: list[str], columns: list[str], floor: float = 1e-9) -> DataFrame:
+    """Largest relative difference of each column; values below `floor` count as that large."""
     joined = a.select(*keys, *(F.col(c).alias(f"a_{c}") for c in columns)).join(b.select(*keys, *(F.col(c).alias(f"b_{c}") for c in columns)), keys)
-    return joined.agg(*(F.max(F.abs(F.col(f"a_{c}") - F.col(f"b_{c}")) / F.greatest(F.abs(F.col(f"b_{c}")), F.lit(1e-9))).alias(c) for c in columns))
+    return joined.agg(*(F.max(F.abs(F.col(f"a_{c}") - F.col(f"b_{c}")) / F.greatest(F.abs(F.col(f"b_{c}")), F.lit(floor))).alias(c) for c in columns))
 
 
 def bound_violations(judged: DataFrame, truth: DataFrame, keys: list[str]) -> DataFrame:
@@ -51,3 +51,28 @@ def answer_quality(found: DataFrame, truth: DataFrame, keys: list[str]) -> DataF
     both = found.select(*keys).withColumn("f", F.lit(1)).join(truth.select(*keys).withColumn("t", F.lit(1)), keys, "full_outer")
     hit = F.sum(F.coalesce(F.col("f") * F.col("t"), F.lit(0)))
     return both.agg(F.try_divide(hit, F.sum("f")).alias("precision"), F.try_divide(hit, F.sum("t")).alias("recall"))
+
+
+class CumulativePmf:
+    """A table function over arrays of values and masses: (value, mass up to it)."""
+
+    def eval(self, values: list, masses: list):
+        total = 0.0
+        for at, p in sorted(zip(values, masses, strict=True)):
+            total += p
+            yield at, total
+
+
+def tail_of():
+    """(values, masses, least) -> mass at or above least, for arrays: an Arrow function of whole batches."""
+    import pyarrow as pa
+
+    def tail(values, masses, least):
+        import numpy as np
+
+        own = np.repeat(np.arange(len(values)), values.value_lengths().to_numpy(zero_copy_only=False))
+        hit = values.flatten().to_numpy() >= least.to_numpy(zero_copy_only=False)[own]
+        return pa.array(np.bincount(own, weights=masses.flatten().to_numpy() * hit, minlength=len(values)))
+
+    tail.__annotations__ = dict.fromkeys(("values", "masses", "least", "return"), pa.Array)
+    return F.arrow_udf(tail, "double")

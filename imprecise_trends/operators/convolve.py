@@ -2,10 +2,10 @@
 
 (S0, S1) = (sum of M, sum of tick x M) of a cell is a sum over independent objects, so its distribution is a
 product in a commutative monoid: objects of a tick first (one dimension), then (cell, salt) partials, then
-cells, each a grouped Arrow/pandas kernel; a coarser cell is the product of finer ones. Lines come from the
-sums at the end, exactly. Kernels: `direct` multiplies sparse maps, `fft` multiplies dense arrays in the
-frequency domain. `per_step` keeps the sequential variant that rounds slope and intercept to integers after
-each object, whose error is measured and not hidden.
+cells; a coarser cell is the product of finer ones. Lines come from the sums at the end, exactly. Kernels:
+`direct` multiplies sparse maps, `fft` multiplies dense arrays in the frequency domain, with the support from
+a second transform of counts, so that neither noise enters nor small masses leave. `per_step` is the sequential
+variant that rounds slope and intercept to integers after each object; its error is measured and not hidden.
 
 Support grows with objects, ticks and measures: kernels refuse more than `max_support` points instead of
 dropping any; `slope_bracket` is what such cells take: slopes on a fixed grid, once rounded down and once up,
@@ -18,110 +18,160 @@ from __future__ import annotations
 import math
 
 import numpy as np
-import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from .runs import by_runs, pieces, with_cells
+
 MAX_SUPPORT = 4_000_000
+LATTICE = "t_lo long, t_hi long, s0 array<long>, s1 array<long>, p array<double>"
+
+
+def _refused(max_support: int) -> ValueError:
+    return ValueError(f"support above {max_support}: use a coarser step, the slope alone or slope_bracket")
 
 
-def _kinds(df: DataFrame, by: list[str]) -> str:
-    return "".join(f"`{c}` {df.schema[c].dataType.simpleString()}, " for c in by)
+def merged(keys: np.ndarray, mass: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Equal keys once, in order, with the sum of their masses."""
+    low = int(keys.min())
+    span = int(keys.max()) - low + 1
+    if span <= 16 * len(keys) + 1024:  # as an array over the whole range
+        at = keys - low
+        held = np.flatnonzero(np.bincount(at, minlength=span))
+        return held + low, np.bincount(at, weights=mass, minlength=span)[held]
+    found, inverse = np.unique(keys, return_inverse=True)
+    return found, np.bincount(inverse.ravel(), weights=mass, minlength=len(found))
 
 
-def _product(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray], max_support: int) -> tuple[np.ndarray, np.ndarray]:
-    """Points (n, 2) and probabilities of the sum of two independent lattice vectors."""
+def added(a: tuple, b: tuple, max_support: int = MAX_SUPPORT) -> tuple[np.ndarray, np.ndarray]:
+    """Values and masses of the sum of two independent integers."""
     (x, p), (y, q) = a, b
     if len(p) * len(q) > 4 * max_support:
-        raise ValueError(f"more than {4 * max_support} products: use a coarser step, the slope alone or slope_bracket")
-    points = (x[:, None, :] + y[None, :, :]).reshape(-1, 2)
-    low = points.min(axis=0)
-    width = int(points[:, 1].max() - low[1]) + 1
-    key = (points[:, 0] - low[0]) * width + (points[:, 1] - low[1])
-    key, inverse = np.unique(key, return_inverse=True)
-    mass = np.bincount(inverse.ravel(), weights=np.outer(p, q).ravel(), minlength=len(key))
-    if len(key) > max_support:
-        raise ValueError(f"support above {max_support}: use a coarser step, the slope alone or slope_bracket")
-    return np.stack([key // width + low[0], key % width + low[1]], axis=1), mass
-
-
-def _tree(parts: list, product) -> tuple:
-    while len(parts) > 1:
-        parts = [product(parts[k], parts[k + 1]) if k + 1 < len(parts) else parts[k] for k in range(0, len(parts), 2)]
-    return parts[0]
+        raise _refused(max_support)
+    got = merged((x[:, None] + y[None, :]).ravel(), np.outer(p, q).ravel())
+    if len(got[0]) > max_support:
+        raise _refused(max_support)
+    return got
 
 
-def _fft_product(a, b, max_support: int):
-    """The same by two-dimensional FFT on the bounding boxes; masses below 1e-15 are noise of the transform."""
+def product(a: tuple, b: tuple, max_support: int = MAX_SUPPORT) -> tuple[np.ndarray, np.ndarray]:
+    """Points (n, 2) and masses of the sum of two independent lattice vectors: one dimension, where the second coordinate is packed below the first."""
     (x, p), (y, q) = a, b
     lo_x, lo_y = x.min(axis=0), y.min(axis=0)
-    shape_x, shape_y = x.max(axis=0) - lo_x + 1, y.max(axis=0) - lo_y + 1
-    shape = tuple((shape_x + shape_y - 1).tolist())
+    width = int(x[:, 1].max() - lo_x[1] + y[:, 1].max() - lo_y[1]) + 1
+    pack = lambda z, lo: (z[:, 0] - lo[0]) * width + z[:, 1] - lo[1]
+    key, mass = added((pack(x, lo_x), p), (pack(y, lo_y), q), max_support)
+    return np.stack([key // width, key % width], axis=1) + lo_x + lo_y, mass
+
+
+def fft_product(a: tuple, b: tuple, max_support: int = MAX_SUPPORT) -> tuple[np.ndarray, np.ndarray]:
+    """The same by two-dimensional transforms on the bounding boxes; the support comes from transformed counts, which round to integers."""
+    (x, p), (y, q) = a, b
+    lo_x, lo_y = x.min(axis=0), y.min(axis=0)
+    shape = tuple((x.max(axis=0) - lo_x + y.max(axis=0) - lo_y + 1).tolist())
     if shape[0] * shape[1] > max_support:
-        return _product(a, b, max_support)
-    grids = [np.zeros(shape) for _ in range(2)]
-    np.add.at(grids[0], tuple((x - lo_x).T), p)
-    np.add.at(grids[1], tuple((y - lo_y).T), q)
-    mass = np.fft.irfft2(np.fft.rfft2(grids[0]) * np.fft.rfft2(grids[1]), s=shape)
-    at = np.argwhere(mass > 1e-15)
-    return at + lo_x + lo_y, mass[tuple(at.T)]
+        return product(a, b, max_support)
+
+    def grid(z, lo, weight):
+        out = np.zeros(shape)
+        out[tuple((z - lo).T)] = weight
+        return np.fft.rfft2(out)
+
+    mass = np.fft.irfft2(grid(x, lo_x, p) * grid(y, lo_y, q), s=shape)
+    count = np.fft.irfft2(grid(x, lo_x, 1.0) * grid(y, lo_y, 1.0), s=shape)
+    at = np.argwhere(count > 0.5)
+    return at + lo_x + lo_y, np.maximum(mass[tuple(at.T)], 0.0)
+
+
+def tree(parts: list, join) -> tuple:
+    """The product of all parts, small with small."""
+    while len(parts) > 1:
+        parts = [join(parts[k], parts[k + 1]) if k + 1 < len(parts) else parts[k] for k in range(0, len(parts), 2)]
+    return parts[0]
+
+
+def measures_of(piece) -> list[tuple[np.ndarray, np.ndarray]]:
+    """(measures, probabilities) of each object of a slice."""
+    inst = piece.column("inst")
+    ends = inst.value_lengths().fill_null(0).to_numpy(zero_copy_only=False).cumsum().tolist()
+    m, w = (x.to_numpy(zero_copy_only=False) for x in inst.flatten().flatten())
+    w = w / 1000.0
+    return [(m[begin:end], w[begin:end]) for begin, end in zip([0, *ends], ends, strict=False) if end > begin]
+
+
+def tick_masses(slices, max_support: int) -> dict[int, tuple[np.ndarray, np.ndarray]]:
+    """Tick to the distribution of the total measure of its objects; slices are in order of tick."""
+    out: dict[int, tuple] = {}
+    for (tick,), piece in pieces(slices, ["tick"]):
+        parts = [merged(*x) for x in measures_of(piece)]
+        if parts:
+            out[tick] = tree([*([out[tick]] if tick in out else []), *parts], lambda a, b: added(a, b, max_support))
+    return out
+
+
+def salted(objects: DataFrame, by: list[str], salts: int, *more: str) -> DataFrame:
+    """Objects of a tick share a salt."""
+    return objects.select(*by, F.pmod(F.col("tick"), F.lit(salts)).cast("int").alias("salt"), "tick", "inst", *more)
 
 
 def tick_pmf(objects: DataFrame, by: list[str], max_support: int = MAX_SUPPORT) -> DataFrame:
     """(cell, tick, s, p): the total measure of a cell's objects of one tick."""
-    def run(key, group: pd.DataFrame) -> pd.DataFrame:
-        parts = [(np.array([[x["m"], 0] for x in inst], dtype=np.int64), np.array([x["w"] / 1000 for x in inst])) for inst in group["inst"]]
-        points, mass = _tree([_product(x, (np.zeros((1, 2), dtype=np.int64), np.ones(1)), max_support) for x in parts], lambda a, b: _product(a, b, max_support))
-        out = pd.DataFrame({"s": points[:, 0], "p": mass})
-        for c, v in zip([*by, "tick"], key, strict=True):
-            out.insert(len(out.columns) - 2, c, v)
-        return out
+    def run(key, slices):
+        for s, p in tick_masses(slices, max_support).values():
+            yield s, p
 
-    return objects.groupBy(*by, "tick").applyInPandas(run, _kinds(objects, [*by, "tick"]) + "s long, p double")
+    got = by_runs(objects.select(*by, "tick", "inst"), [*by, "tick"], [], "s array<long>, p array<double>", run)
+    return got.select(*by, "tick", F.inline(F.arrays_zip("s", "p")))
 
 
-def sum_pmf(objects: DataFrame, by: list[str], salts: int = 8, kernel: str = "direct", max_support: int = MAX_SUPPORT) -> DataFrame:
-    """(cell, t_lo, t_hi, s0, s1, p), ticks global: by tick, then by (cell, salt), then by cell."""
-    multiply = _fft_product if kernel == "fft" else _product
-    kinds = _kinds(objects, by)
+def _flat(cells: DataFrame, by: list[str], *names: str) -> DataFrame:
+    return cells.select(*by, "t_lo", "t_hi", F.inline(F.arrays_zip(*names)))
 
-    def gathered(key, lo, hi, points, mass) -> pd.DataFrame:
-        out = pd.DataFrame({"t_lo": lo, "t_hi": hi, "s0": points[:, 0], "s1": points[:, 1], "p": mass})
-        for k, (c, v) in enumerate(zip(by, key, strict=False)):
-            out.insert(k, c, v)
-        return out
 
-    def partial(key, group: pd.DataFrame) -> pd.DataFrame:
-        parts = []
-        for tick, g in group.groupby("tick"):
-            s = g["s"].to_numpy(np.int64)
-            parts.append((np.stack([s, tick * s], axis=1), g["p"].to_numpy()))
-        points, mass = _tree(parts, lambda a, b: multiply(a, b, max_support))
-        out = gathered(key[:-1], group["tick"].min(), group["tick"].max(), points, mass)
-        out.insert(len(by), "salt", key[-1])
-        return out
+def sum_arrays(objects: DataFrame, by: list[str], salts: int = 8, kernel: str = "direct", max_support: int = MAX_SUPPORT) -> DataFrame:
+    """The distribution of each cell as one row of arrays."""
+    join = {"direct": product, "fft": fft_product}[kernel]
+    times = lambda a, b: join(a, b, max_support)
+
+    def partial(key, slices):
+        ticks = tick_masses(slices, max_support)
+        if ticks:
+            points, mass = tree([(np.stack([s, t * s], axis=1), p) for t, (s, p) in ticks.items()], times)
+            yield min(ticks), max(ticks), points[:, 0], points[:, 1], mass
 
-    def merge(key, group: pd.DataFrame) -> pd.DataFrame:
-        parts = [(g[["s0", "s1"]].to_numpy(np.int64), g["p"].to_numpy()) for _, g in group.groupby("salt")]
-        points, mass = _tree(parts, lambda a, b: multiply(a, b, max_support))
-        return gathered(key, group["t_lo"].min(), group["t_hi"].max(), points, mass)
+    partials = by_runs(salted(objects, by, salts), [*by, "salt"], ["tick"], LATTICE, partial)
+    return multiplied(partials, by, ["salt"], join, max_support)
 
-    tail = "t_lo long, t_hi long, s0 long, s1 long, p double"
-    ticks = tick_pmf(objects, by, max_support).withColumn("salt", F.pmod(F.col("tick"), F.lit(salts)).cast("int"))
-    return ticks.groupBy(*by, "salt").applyInPandas(partial, kinds + "salt int, " + tail).groupBy(*by).applyInPandas(merge, kinds + tail)
+
+def multiplied(cells: DataFrame, by: list[str], order: list[str], join=product, max_support: int = MAX_SUPPORT) -> DataFrame:
+    """The product of the array rows of each coarser cell, `by`."""
+    def merge(key, slices):
+        lo, hi, whole = [], [], None
+        for piece in slices:
+            for t_lo, t_hi, s0, s1, p in zip(*(piece.column(c) for c in ("t_lo", "t_hi", "s0", "s1", "p")), strict=True):
+                lo.append(t_lo.as_py())
+                hi.append(t_hi.as_py())
+                part = (np.stack([s0.values.to_numpy(), s1.values.to_numpy()], axis=1), p.values.to_numpy())
+                whole = part if whole is None else join(whole, part, max_support)
+        yield min(lo), max(hi), whole[0][:, 0], whole[0][:, 1], whole[1]
+
+    return by_runs(cells, by, order, LATTICE, merge)
+
+
+def sum_pmf(objects: DataFrame, by: list[str], salts: int = 8, kernel: str = "direct", max_support: int = MAX_SUPPORT) -> DataFrame:
+    """(cell, t_lo, t_hi, s0, s1, p), ticks global: by tick and (cell, salt), then by cell."""
+    return _flat(sum_arrays(objects, by, salts, kernel, max_support), by, "s0", "s1", "p")
+
+
+def to_arrays(sums: DataFrame, by: list[str]) -> DataFrame:
+    """One row of arrays a cell from flat rows, points in order."""
+    points = F.array_sort(F.collect_list(F.struct("s0", "s1", "p"))).alias("x")
+    return sums.groupBy(*by, "t_lo", "t_hi").agg(points).select(*by, "t_lo", "t_hi", F.col("x.s0"), F.col("x.s1"), F.col("x.p"))
 
 
 def roll_up(sums: DataFrame, by: list[str], child: list[str], max_support: int = MAX_SUPPORT) -> DataFrame:
     """The distribution of a coarser cell from those of its independent children."""
-    def merge(key, group: pd.DataFrame) -> pd.DataFrame:
-        parts = [(g[["s0", "s1"]].to_numpy(np.int64), g["p"].to_numpy()) for _, g in group.groupby(child, dropna=False)]
-        points, mass = _tree(parts, lambda a, b: _product(a, b, max_support))
-        out = pd.DataFrame({"t_lo": group["t_lo"].min(), "t_hi": group["t_hi"].max(), "s0": points[:, 0], "s1": points[:, 1], "p": mass})
-        for k, (c, v) in enumerate(zip(by, key, strict=True)):
-            out.insert(k, c, v)
-        return out
-
-    return sums.groupBy(*by).applyInPandas(merge, _kinds(sums, by) + "t_lo long, t_hi long, s0 long, s1 long, p double")
+    return _flat(multiplied(to_arrays(sums, [*by, *child]), by, child, product, max_support), by, "s0", "s1", "p")
 
 
 def to_lines(sums: DataFrame, step: float = 1.0) -> DataFrame:
@@ -133,25 +183,38 @@ def to_lines(sums: DataFrame, step: float = 1.0) -> DataFrame:
     return sums.withColumn("eta", eta).withColumn("theta", theta)
 
 
-def slope_pmf(objects: DataFrame, by: list[str], max_support: int = MAX_SUPPORT) -> DataFrame:
-    """(cell, t_lo, t_hi, z, p): eta = 6 z / (T^3 - T), z = sum of (2K - T - 1) M. One dimension only."""
-    window = objects.groupBy(*by).agg(F.min("tick").alias("t_lo"), F.max("tick").alias("t_hi"))
-    ticks = tick_pmf(objects, by, max_support)
-    joined = ticks.join(window, by) if by else ticks.join(F.broadcast(window))
-    scaled = joined.withColumn("z", (2 * F.col("tick") - F.col("t_lo") - F.col("t_hi")) * F.col("s"))
+def windows(objects: DataFrame, by: list[str]) -> DataFrame:
+    return objects.groupBy(*by).agg(F.min("tick").alias("t_lo"), F.max("tick").alias("t_hi"))
 
-    def run(key, group: pd.DataFrame) -> pd.DataFrame:
-        parts = [(np.stack([g["z"].to_numpy(np.int64), np.zeros(len(g), dtype=np.int64)], axis=1), g["p"].to_numpy()) for _, g in group.groupby("tick")]
-        points, mass = _tree([_product(x, (np.zeros((1, 2), dtype=np.int64), np.ones(1)), max_support) for x in parts], lambda a, b: _product(a, b, max_support))
-        out = pd.DataFrame({"t_lo": group["t_lo"].iloc[0], "t_hi": group["t_hi"].iloc[0], "z": points[:, 0], "p": mass})
-        for k, (c, v) in enumerate(zip(by, key, strict=True)):
-            out.insert(k, c, v)
-        return out
 
-    return scaled.groupBy(*by).applyInPandas(run, _kinds(objects, by) + "t_lo long, t_hi long, z long, p double")
+def slope_pmf(objects: DataFrame, by: list[str], salts: int = 8, max_support: int = MAX_SUPPORT) -> DataFrame:
+    """(cell, t_lo, t_hi, z, p): eta = 6 z / (T^3 - T), z = sum of (2K - T - 1) M. One dimension only, by (cell, salt), then by cell."""
+    placed = with_cells(objects.select(*by, "tick", "inst"), windows(objects, by), by)
+    fields = "t_lo long, t_hi long, z array<long>, p array<double>"
+    plus = lambda a, b: added(a, b, max_support)
 
+    def partial(key, slices):
+        own, lo, hi = [], None, None
+        for piece in slices:
+            lo, hi = piece.column("t_lo")[0].as_py(), piece.column("t_hi")[0].as_py()
+            own.append(piece)
+        terms = [merged((2 * t - lo - hi) * s, p) for t, (s, p) in tick_masses(own, max_support).items()]
+        if terms:
+            yield lo, hi, *tree(terms, plus)
 
-def _added(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    def merge(key, slices):
+        whole = None
+        for piece in slices:
+            for z, p in zip(piece.column("z"), piece.column("p"), strict=True):
+                part = (z.values.to_numpy(), p.values.to_numpy())
+                whole = part if whole is None else plus(whole, part)
+        yield piece.column("t_lo")[0].as_py(), piece.column("t_hi")[0].as_py(), *whole
+
+    partials = by_runs(salted(placed, by, salts, "t_lo", "t_hi"), [*by, "salt"], ["tick"], fields, partial)
+    return _flat(by_runs(partials, by, ["salt"], fields, merge), by, "z", "p")
+
+
+def _masses(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     """Masses of the sum of two independent values on one grid; small noise of the transform is cut at zero."""
     n = len(a) + len(b) - 1
     if min(len(a), len(b)) <= 32:
@@ -160,123 +223,161 @@ def _added(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return np.maximum(np.fft.irfft(np.fft.rfft(a, size) * np.fft.rfft(b, size), size)[:n], 0.0)
 
 
-def slope_bracket(objects: DataFrame, by: list[str], tau: Column, bins: int = 1 << 14, split: bool = False, tau_p: float | None = None, salts: int = 8, max_bins: int = 1 << 22) -> DataFrame:
+def _enclosed(ticks: list[tuple[int, int, np.ndarray]], tau: float, bins: int, split: bool, tau_p: float | None, max_bins: int, sign: int) -> tuple:
+    """(p_low, p_high, p_mid, decided_by) of P(sign x slope >= tau) from (tick, least total, masses) of each tick."""
+    lo, hi = min(x[0] for x in ticks), max(x[0] for x in ticks)
+    t = hi - lo + 1
+    if t < 2:
+        return None, None, None, None
+    terms, low = [], 0  # (step, masses): steps of a term above its least value
+    for tick, m_lo, mass in ticks:
+        c = sign * (2 * tick - lo - hi)
+        low += c * m_lo + min(0, c * (len(mass) - 1))
+        if c:
+            terms.append((abs(c), mass if c > 0 else mass[::-1]))
+    span = sum(step * (len(mass) - 1) for step, mass in terms)
+    need = tau * (t**3 - t) / 6 - low
+    if need <= 0 or need > span + 1e-6 or not terms:
+        sure = float(need <= 0)
+        return sure, sure, sure, "bracket"
+
+    def tail(mode: str, width: int) -> float:
+        parts = []
+        for step, mass in terms:
+            x = step * np.arange(len(mass), dtype=np.int64)
+            if mode == "split":
+                share = (x % width) / width
+                parts.append(np.bincount(x // width, weights=mass * (1 - share), minlength=int(x[-1] // width) + 2) + np.bincount(x // width + 1, weights=mass * share))
+            else:
+                parts.append(np.bincount(x // width if mode == "down" else -(-x // width), weights=mass))
+        return float(np.clip(tree(parts, _masses)[int(np.ceil(need / width - 1e-9)) :].sum(), 0, 1))
+
+    size = min(max_bins, max(bins, 1 << int(np.ceil(np.log2(8 * len(terms) ** 1.5)))))
+    while True:
+        width = max(1, -(-span // size))
+        if split:
+            p = tail("split", width)
+            return p, p, p, "estimate"
+        if width == 1:  # no rounding: one tail, compared at nine places like the exact one
+            p = round(tail("down", 1), 9)
+            return p, p, p, "bracket"
+        p_low, p_high = max(0.0, tail("down", width) - 1e-9), min(1.0, tail("up", width) + 1e-9)
+        if tau_p is None or not p_low <= tau_p < p_high:
+            return p_low, p_high, None, "bracket"
+        if 2 * size > max_bins:
+            break
+        size *= 2
+    mean = var = third = 0.0
+    for step, mass in terms:
+        x = step * np.arange(len(mass))
+        mu = float((x * mass).sum())
+        mean, var, third = mean + mu, var + float(((x - mu) ** 2 * mass).sum()), third + float((np.abs(x - mu) ** 3 * mass).sum())
+    p, radius = math.erfc((need - mean) / math.sqrt(2 * var)) / 2, 0.56 * third / var**1.5
+    p_low, p_high = max(p_low, p - radius), min(p_high, p + radius)
+    if not p_low <= tau_p < p_high:
+        return p_low, p_high, p, "band"
+    return p_low, p_high, tail("split", width), "estimate"
+
+
+def slope_bracket(objects: DataFrame, by: list[str], tau: Column, bins: int = 1 << 14, split: bool = False, tau_p: float | None = None, salts: int = 8, max_bins: int = 1 << 22, direction: str = "rise") -> DataFrame:
     """(cell, p_low, p_high) around P(eta >= tau), for cells of any support; tau: an expression of the cell columns.
 
     Objects of a tick are added exactly, by (cell, salt); a cell then adds one term a tick, so what is
     rounded does not grow with its objects. Bins grow with the terms. With tau_p, they double until tau_p is
     outside the bracket, or a bin is one lattice point and the bracket exact. Cells that `max_bins` leave
     open take the normal band. Adds p_mid and decided_by then: bracket, band, or estimate where
-    nothing certified decides and p_mid is the split estimate.
+    nothing certified decides and p_mid is the split estimate. direction `fall` asks for P(eta <= tau).
     """
-    kinds = _kinds(objects, by)
-
-    def partial(key, group: pd.DataFrame) -> pd.DataFrame:
-        out = []
-        for tick, g in group.groupby("tick"):
+    def partial(key, slices):
+        held: dict[int, tuple[int, np.ndarray]] = {}
+        for (tick,), piece in pieces(slices, ["tick"]):
             parts, low = [], 0
-            for inst in g["inst"]:
-                m, w = np.array([x["m"] for x in inst], dtype=np.int64), np.array([x["w"] for x in inst]) / 1000.0
+            for m, w in measures_of(piece):
                 low += int(m.min())
                 parts.append(np.bincount(m - m.min(), weights=w))
-            out.append((*key[:-1], tick, low, _tree(parts, _added).tolist()))
-        return pd.DataFrame(out, columns=[*by, "tick", "m_lo", "mass"])
-
-    def run(key, group: pd.DataFrame) -> pd.DataFrame:
-        def row(low, high, mid=None, how=None):
-            got = (low, high) if tau_p is None else (low, high, mid, how)
-            return pd.DataFrame([(*key, *got)], columns=[*by, "p_low", "p_high", *(["p_mid", "decided_by"] if tau_p is not None else [])])
-
-        lo, hi = int(group["tick"].min()), int(group["tick"].max())
-        t = hi - lo + 1
-        if t < 2:
-            return row(None, None)
-        terms, low = [], 0  # (step, masses): steps of a term above its least value
-        for tick, m_lo, mass in zip(group["tick"], group["m_lo"], group["mass"], strict=True):
-            c, mass = 2 * int(tick) - lo - hi, np.asarray(mass)
-            low += c * int(m_lo) + min(0, c * (len(mass) - 1))
-            if c:
-                terms.append((abs(c), mass if c > 0 else mass[::-1]))
-        span = sum(step * (len(mass) - 1) for step, mass in terms)
-        need = float(group["tau"].iloc[0]) * (t**3 - t) / 6 - low
-        if need <= 0 or need > span + 1e-6 or not terms:
-            return row(*(2 * (float(need <= 0),)), float(need <= 0), "bracket")
-
-        def tail(mode: str, width: int) -> float:
-            parts = []
-            for step, mass in terms:
-                x = step * np.arange(len(mass), dtype=np.int64)
-                if mode == "split":
-                    share = (x % width) / width
-                    parts.append(np.bincount(x // width, weights=mass * (1 - share), minlength=int(x[-1] // width) + 2) + np.bincount(x // width + 1, weights=mass * share))
-                else:
-                    parts.append(np.bincount(x // width if mode == "down" else -(-x // width), weights=mass))
-            return float(np.clip(_tree(parts, _added)[int(np.ceil(need / width - 1e-9)) :].sum(), 0, 1))
-
-        size = min(max_bins, max(bins, 1 << int(np.ceil(np.log2(8 * len(terms) ** 1.5)))))
-        while True:
-            width = max(1, -(-span // size))
-            if split:
-                return row(*(2 * (tail("split", width),)), None, "estimate")
-            if width == 1:  # no rounding: one tail, compared at nine places like the exact one
-                p = round(tail("down", 1), 9)
-                return row(p, p, p, "bracket")
-            p_low, p_high = max(0.0, tail("down", width) - 1e-9), min(1.0, tail("up", width) + 1e-9)
-            if tau_p is None or not p_low <= tau_p < p_high:
-                return row(p_low, p_high, None, "bracket")
-            if 2 * size > max_bins:
-                break
-            size *= 2
-        mean = var = third = 0.0
-        for step, mass in terms:
-            x = step * np.arange(len(mass))
-            mu = float((x * mass).sum())
-            mean, var, third = mean + mu, var + float(((x - mu) ** 2 * mass).sum()), third + float((np.abs(x - mu) ** 3 * mass).sum())
-        p, radius = math.erfc((need - mean) / math.sqrt(2 * var)) / 2, 0.56 * third / var**1.5
-        p_low, p_high = max(p_low, p - radius), min(p_high, p + radius)
-        if not p_low <= tau_p < p_high:
-            return row(p_low, p_high, p, "band")
-        return row(p_low, p_high, tail("split", width), "estimate")
-
-    ticks = objects.withColumn("salt", F.pmod(F.col("tick"), F.lit(salts)).cast("int")).select(*by, "salt", "tick", "inst")
-    ticks = ticks.groupBy(*by, "salt").applyInPandas(partial, kinds + "tick long, m_lo long, mass array<double>")
+            if tick in held:
+                low, parts = low + held[tick][0], [held[tick][1], *parts]
+            if parts:
+                held[tick] = low, tree(parts, _masses)
+        for tick, (low, mass) in held.items():
+            yield tick, low, mass
+
+    def run(key, slices):
+        ticks, tau_of = [], None
+        for piece in slices:
+            tau_of = piece.column("tau")[0].as_py()
+            ticks += [(t, low, mass.values.to_numpy()) for t, low, mass in zip(piece.column("tick").to_pylist(), piece.column("m_lo").to_pylist(), piece.column("mass"), strict=True)]
+        sign = {"rise": 1, "fall": -1}[direction]
+        got = _enclosed(ticks, sign * tau_of, bins, split, tau_p, max_bins, sign)
+        yield got if tau_p is not None else got[:2]
+
+    ticks = by_runs(salted(objects, by, salts), [*by, "salt"], ["tick"], "tick long, m_lo long, mass array<double>", partial)
     more = ", p_mid double, decided_by string" if tau_p is not None else ""
-    return ticks.withColumn("tau", tau.cast("double")).groupBy(*by).applyInPandas(run, kinds + "p_low double, p_high double" + more)
+    return by_runs(ticks.withColumn("tau", tau.cast("double")).drop("salt"), by, ["tick"], "p_low double, p_high double" + more, run)
+
+
+class RoundedLines:
+    """A distribution of lines on integer points, as an array over their bounding box."""
+
+    def __init__(self):
+        self.low, self.mass = np.zeros(2, dtype=np.int64), np.ones((1, 1))
+        self.lo = self.hi = None
+
+    def _moved(self, a: tuple, b: tuple, measures) -> None:
+        """Each line goes to (a0 eta + a1 theta + a2 m, likewise b), rounded, for each alternative m."""
+        at = np.nonzero(self.mass)
+        p = self.mass[at]
+        eta, theta = (x + lo for x, lo in zip(at, self.low.tolist(), strict=True))
+        x, y = a[0] * eta + a[1] * theta, b[0] * eta + b[1] * theta
+        ends = [(np.floor(x + a[2] * m + 0.5).astype(np.int64), np.floor(y + b[2] * m + 0.5).astype(np.int64), w) for m, w in measures]
+        low = np.array([min(e.min() for e, _, _ in ends), min(t.min() for _, t, _ in ends)])
+        shape = np.array([max(e.max() for e, _, _ in ends), max(t.max() for _, t, _ in ends)]) - low + 1
+        if shape[0] * shape[1] > 16 * MAX_SUPPORT:
+            raise _refused(16 * MAX_SUPPORT)
+        out = np.zeros(int(shape[0] * shape[1]))
+        for e, t, w in ends:
+            key = (e - low[0]) * shape[1] + t - low[1]
+            out += np.bincount(key, weights=p * w, minlength=len(out))
+        self.low, self.mass = low, out.reshape(tuple(shape))
+
+    def arrive(self, k: int, measures: list[tuple[float, float]]) -> None:
+        nothing = [(0, 1.0)]
+        if self.lo is None:
+            self._moved((1, 0, 0), (0, 1, 1), measures)
+            self.lo = self.hi = k
+            return
+        while self.lo > k:  # an empty tick on the left: the line read backwards, lengthened, and turned again
+            t = self.hi - self.lo + 1
+            c1, c2, d1, d2 = (t - 4) / (t + 2), -6 / ((t + 1) * (t + 2)), 2, (t + 3) / (t + 1)
+            e, th = (-c1 + c2 * (t + 1), c2), (-d1 + d2 * (t + 1), d2)
+            self._moved((-e[0], -e[1], 0), (th[0] + (t + 2) * e[0], th[1] + (t + 2) * e[1], 0), nothing)
+            self.lo -= 1
+        while self.hi < k:
+            t = self.hi - self.lo + 1
+            arriving = measures if self.hi == k - 1 else nothing
+            self._moved(((t - 4) / (t + 2), -6 / ((t + 1) * (t + 2)), 6 / ((t + 1) * (t + 2))), (2, (t + 3) / (t + 1), -2 / (t + 1)), arriving)
+            self.hi += 1
+            if self.hi == k:
+                return
+        t, at = self.hi - self.lo + 1, k - self.lo + 1
+        x, y = (0, 1) if t == 1 else (6 * (2 * at - t - 1) / (t**3 - t), 2 * (2 * t - 3 * at + 1) / (t * (t - 1)))
+        self._moved((1, 0, x), (0, 1, y), measures)
 
 
 def per_step(objects: DataFrame, by: list[str], order: list[str]) -> DataFrame:
-    """(cell, n, eta, theta, p) with slope and intercept rounded to integers after each object."""
-    def rounded_lines(lines: dict, measures, a, b, c) -> dict:
-        out: dict = {}
-        for (e, t), p in lines.items():
-            for m, w in measures:
-                key = (float(np.floor(a[0] * e + a[1] * t + a[2] * m + 0.5)), float(np.floor(b[0] * e + b[1] * t + b[2] * m + 0.5)))
-                out[key] = out.get(key, 0.0) + p * w * c
-        return out
-
-    def run(key, group: pd.DataFrame) -> pd.DataFrame:
-        group = group.sort_values(order)
-        lines, lo, hi = {}, 0, 0
-        for k, inst in zip(group["tick"], group["inst"], strict=True):
-            measures = [(x["m"], x["w"] / 1000) for x in inst]
-            if not lines:
-                lines, lo, hi = rounded_lines({(0.0, 0.0): 1.0}, measures, (1, 0, 0), (0, 1, 1), 1), k, k
-                continue
-            while hi < k:
-                t = hi - lo + 1
-                arriving = measures if hi == k - 1 else [(0, 1.0)]
-                lines = rounded_lines(lines, arriving, ((t - 4) / (t + 2), -6 / ((t + 1) * (t + 2)), 6 / ((t + 1) * (t + 2))), (2, (t + 3) / (t + 1), -2 / (t + 1)), 1)
-                hi += 1
-                if hi == k:
-                    break
-            else:
-                t, at = hi - lo + 1, k - lo + 1
-                x, y = (0, 1) if t == 1 else (6 * (2 * at - t - 1) / (t**3 - t), 2 * (2 * t - 3 * at + 1) / (t * (t - 1)))
-                lines = rounded_lines(lines, measures, (1, 0, x), (0, 1, y), 1)
-        out = pd.DataFrame([(*key, len(group), e, t, p) for (e, t), p in sorted(lines.items())], columns=[*by, "n", "eta", "theta", "p"])
-        return out
+    """(cell, n, eta, theta, p) with slope and intercept rounded to integers after each object; objects in order of arrival."""
+    def run(key, slices):
+        lines, n = RoundedLines(), 0
+        for piece in slices:
+            for k, (m, w) in zip(piece.column("tick").to_pylist(), measures_of(piece), strict=True):
+                m, w = merged(m, w)
+                lines.arrive(k, list(zip(m.tolist(), w.tolist(), strict=True)))
+                n += 1
+        at = np.nonzero(lines.mass)
+        yield n, (at[0] + lines.low[0]).astype(float), (at[1] + lines.low[1]).astype(float), lines.mass[at]
 
-    return objects.groupBy(*by).applyInPandas(run, _kinds(objects, by) + "n long, eta double, theta double, p double")
+    got = by_runs(objects.where("size(inst) > 0"), by, order, "n long, eta array<double>, theta array<double>, p array<double>", run)
+    return got.select(*by, "n", F.inline(F.arrays_zip("eta", "theta", "p")))
 
 
 def binned(lines: DataFrame, by: list[str], d_eta: float, d_theta: float) -> DataFrame:
@@ -287,7 +388,5 @@ def binned(lines: DataFrame, by: list[str], d_eta: float, d_theta: float) -> Dat
 
 def trimmed(pmf: DataFrame, by: list[str], value: str, epsilon: float) -> DataFrame:
     """Drops the least likely points of a cell, of at most `epsilon` mass together."""
-    from pyspark.sql import Window
-
     lost = F.sum("p").over(Window.partitionBy(*by).orderBy("p", value).rowsBetween(Window.unboundedPreceding, 0))
     return pmf.withColumn("lost", lost).where(F.col("lost") > epsilon).drop("lost")

@@ -1,7 +1,9 @@
 """Probabilistic exception queries: cells with P(slope >= tau) above a probability threshold.
 
 Sketch bounds (one-sided Chebyshev) decide most cells. Only objects of undecided cells are read again and
-refined: by the exact slope distribution, or by the bracket where that would be too large.
+refined: by the exact slope distribution, or by the bracket where that would be too large. What may be asked for
+is a rising line (slope at least tau), a falling one (at most tau), either (size at least tau) or a slope between
+two values, and the same of the intercept. Null dimension values are cells like others.
 """
 
 from __future__ import annotations
@@ -10,8 +12,9 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import convolve
+from .runs import with_cells
 
-UNDECIDED_BYTES = 8 << 20
+DIRECTIONS = ("rise", "fall", "either", "between")
 
 
 def upper_bound(e: Column, v: Column, tau) -> Column:
@@ -26,16 +29,27 @@ def lower_bound(e: Column, v: Column, tau) -> Column:
     return F.when(a2 < 0, 0.0).when(v == 0, 1.0).otherwise(a2 * a2 / F.nullif(v + a2 * a2, F.lit(0.0)))
 
 
-def bounded(cells: DataFrame, tau, tau_p: float, direction: str = "rise") -> DataFrame:
-    """Adds prob_low, prob_high and verdict (accept, reject, undecided) from e_eta and v_eta; windows of one tick are rejected."""
-    e, v = F.col("e_eta"), F.col("v_eta")
+def enclosed(e: Column, v: Column, tau, direction: str = "rise") -> tuple[Column, Column]:
+    """(least, greatest) probability that the value qualifies; between takes tau as (least, greatest)."""
+    if direction == "rise":
+        return lower_bound(e, v, tau), upper_bound(e, v, tau)
     if direction == "fall":
-        e, tau = -e, -tau
-    low, high = lower_bound(e, v, tau), upper_bound(e, v, tau)
-    if direction == "either":  # |slope| >= tau
-        fall_low, fall_high = lower_bound(-e, v, tau), upper_bound(-e, v, tau)
-        low, high = F.greatest(low, fall_low), F.least(high + fall_high, F.lit(1.0))
-    cells = cells.withColumn("prob_low", F.when(e.isNull(), 0.0).otherwise(low)).withColumn("prob_high", F.when(e.isNull(), 0.0).otherwise(high))
+        turned = -tau
+        return lower_bound(-e, v, turned), upper_bound(-e, v, turned)
+    if direction == "either":  # disjoint ends for tau > 0
+        rise, fall = enclosed(e, v, tau, "rise"), enclosed(e, v, -tau, "fall")
+        return F.greatest(rise[0], fall[0]), F.least(rise[1] + fall[1], F.lit(1.0))
+    below, above = enclosed(e, v, tau[0], "fall"), enclosed(e, v, tau[1], "rise")
+    outside = F.when(e < tau[0], below[0]).when(e > tau[1], above[0]).otherwise(0.0)  # the ends themselves are inside
+    return F.greatest(1 - below[1] - above[1], F.lit(0.0)), 1 - outside
+
+
+def bounded(cells: DataFrame, tau, tau_p: float, direction: str = "rise", of: str = "eta") -> DataFrame:
+    """Adds prob_low, prob_high and verdict (accept, reject, undecided) from the moments of `of`, eta or theta; windows of one tick are rejected."""
+    e, v = F.col(f"e_{of}"), F.col(f"v_{of}")
+    low, high = enclosed(e, v, tau, direction)
+    known = F.col("e_eta").isNotNull()
+    cells = cells.withColumn("prob_low", F.when(known, low).otherwise(0.0)).withColumn("prob_high", F.when(known, high).otherwise(0.0))
     verdict = F.when(F.col("prob_low") > tau_p, "accept").when(F.col("prob_high") <= tau_p, "reject").otherwise("undecided")
     return cells.withColumn("verdict", verdict)
 
@@ -59,26 +73,34 @@ def slopes(objects: DataFrame, by: list[str]) -> DataFrame:
     return pmf.where(t > 1).withColumn("eta", 6.0 * F.col("z") / (t * t * t - t))
 
 
-def query(cells: DataFrame, objects: DataFrame, by: list[str], tau: float, tau_p: float, prune: bool = True, refine: str = "exact", bins: int = 1 << 14, max_bins: int = 1 << 22) -> DataFrame:
+def values(objects: DataFrame, by: list[str], of: str = "eta") -> DataFrame:
+    """(cell, eta or theta, p): slopes need one dimension, intercepts the whole lattice."""
+    return slopes(objects, by) if of == "eta" else convolve.to_lines(convolve.sum_pmf(objects, by)).where("t_hi > t_lo")
+
+
+def query(cells: DataFrame, objects: DataFrame, by: list[str], tau, tau_p: float, prune: bool = True, refine: str = "exact", bins: int = 1 << 14, max_bins: int = 1 << 22, direction: str = "rise", of: str = "eta") -> DataFrame:
     """(cell, prob_low, prob_high, decided_by) of the exceptional cells.
 
     cells: finalized sketches; objects: their objects with alternatives. The undecided keys meet the objects
     in a semi join; Spark broadcasts them only while their size allows it. Cells that neither bracket nor
     normal band decides are returned too: decided_by is estimate where the estimate is above tau_p, else open.
+    refine `exact` takes every direction, of slopes and intercepts; bracket and estimate take rise and fall of slopes.
     """
-    judged = bounded(cells, tau, tau_p)
+    if direction not in DIRECTIONS or refine != "exact" and (direction not in ("rise", "fall") or of != "eta"):
+        raise ValueError(f"{refine} can't answer {direction} of {of}")
+    judged = bounded(cells, tau, tau_p, direction, of)
     if not prune:
         judged = judged.withColumn("verdict", F.when(F.col("e_eta").isNull(), "reject").otherwise("undecided"))
     accepted = judged.where("verdict = 'accept'").select(*by, "prob_low", "prob_high", F.lit("bound").alias("decided_by"))
     undecided = judged.where("verdict = 'undecided'").select(*by)
-    kept = objects.join(undecided, by, "left_semi")
+    kept = with_cells(objects, undecided, by, "left_semi")
     if refine == "exact":
-        found = exact(slopes(kept, by), by, tau, tau_p).select(*by, F.col("prob").alias("prob_low"), F.col("prob").alias("prob_high"), F.lit("pmf").alias("decided_by"))
+        found = exact(values(kept, by, of), by, tau, tau_p, direction, of).select(*by, F.col("prob").alias("prob_low"), F.col("prob").alias("prob_high"), F.lit("pmf").alias("decided_by"))
     elif refine == "estimate":
-        bracket = convolve.slope_bracket(kept, by, F.lit(tau), bins, True)
+        bracket = convolve.slope_bracket(kept, by, F.lit(tau), bins, True, direction=direction)
         found = bracket.where(F.col("p_low") > tau_p).select(*by, F.col("p_low").alias("prob_low"), F.col("p_high").alias("prob_high"), F.lit(refine).alias("decided_by"))
     else:
-        bracket = convolve.slope_bracket(kept, by, F.lit(tau), bins, tau_p=tau_p, max_bins=max_bins)
+        bracket = convolve.slope_bracket(kept, by, F.lit(tau), bins, tau_p=tau_p, max_bins=max_bins, direction=direction)
         open_ = F.col("decided_by") == "estimate"
         how = F.when(open_ & (F.col("p_mid") <= tau_p), "open").otherwise(F.col("decided_by"))
         found = bracket.where((F.col("p_low") > tau_p) | open_).select(*by, F.col("p_low").alias("prob_low"), F.col("p_high").alias("prob_high"), how.alias("decided_by"))
@@ -90,14 +112,13 @@ def drill(exceptional: DataFrame, objects: DataFrame, parents: list[str], to: li
 
     Slopes of children may cancel in a calm parent: what lies below calm cells isn't searched.
     """
-    below = objects.join(exceptional.select(*parents), parents, "left_semi") if parents else objects
+    below = with_cells(objects, exceptional.select(*parents).distinct(), parents, "left_semi") if parents else objects
     return bounded(finalize(additive(below, to)), tau, tau_p)
 
 
 def normal_band(objects: DataFrame, by: list[str], tau: float) -> DataFrame:
     """(cell, p_mid, radius): normal tail and its certified distance, 0.56 x sum of third absolute central moments / variance^1.5."""
-    window = objects.groupBy(*by).agg(F.min("tick").alias("t_lo"), F.max("tick").alias("t_hi"))
-    x = objects.join(window, by).withColumn("c", (2 * F.col("tick") - F.col("t_lo") - F.col("t_hi")).cast("double"))
+    x = with_cells(objects, convolve.windows(objects, by), by).withColumn("c", (2 * F.col("tick") - F.col("t_lo") - F.col("t_hi")).cast("double"))
     mean = F.aggregate("inst", F.lit(0.0), lambda a, i: a + i["m"] * i["w"] / 1000.0)
     x = x.withColumn("mu", mean)
     part = lambda power: F.aggregate("inst", F.lit(0.0), lambda a, i: a + F.pow(F.abs(i["m"] - F.col("mu")), F.lit(power)) * i["w"] / 1000.0)

@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.arith import beyond, inside, rounded
+from ..functions.arith import beyond, inside, snapped
 
 GRID = 9
 
@@ -21,8 +21,8 @@ def measure_pmf(objects: DataFrame, keys: list[str]) -> DataFrame:
 
 
 def _merged(lines: DataFrame, keys: list[str]) -> DataFrame:
-    snapped = lines.withColumn("eta", rounded(F.col("eta"), GRID)).withColumn("theta", rounded(F.col("theta"), GRID))
-    return snapped.groupBy(*keys, "eta", "theta").agg(F.sum("p").alias("p"))
+    on_grid = lines.withColumn("eta", snapped(F.col("eta"), GRID)).withColumn("theta", snapped(F.col("theta"), GRID))
+    return on_grid.groupBy(*keys, "eta", "theta").agg(F.sum("p").alias("p"))
 
 
 def seed(pmf: DataFrame, keys: list[str]) -> DataFrame:
@@ -54,6 +54,23 @@ def skip(lines: DataFrame, keys: list[str], t: int, ticks: int) -> DataFrame:
     return _merged(lines, keys)
 
 
+def prepend(lines: DataFrame, keys: list[str], t: int, ticks: int) -> DataFrame:
+    """Lengthens the window to the left by empty ticks: the line is read backwards, lengthened, and turned again."""
+    turned = lambda df, n: df.select(*keys, (-F.col("eta")).alias("eta"), (F.col("theta") + (n + 1) * F.col("eta")).alias("theta"), "p")
+    return _merged(turned(skip(turned(lines, t), keys, t, ticks), t + ticks), keys)
+
+
+def shift_pmf(objects: DataFrame, keys: list[str], t: Column, k: Column | None = None) -> DataFrame:
+    """(keys, d_eta, d_theta, p): an object's alternatives as shifts of the line; k: local tick, None one past the window of t ticks."""
+    if k is not None:
+        per = inside(t, k)
+    else:
+        c = beyond(t)
+        per = c["c3"], c["d3"]
+    flat = objects.select(*keys, per[0].alias("a"), per[1].alias("b"), F.inline("inst"))
+    return flat.groupBy(*keys, (F.col("a") * F.col("m")).alias("d_eta"), (F.col("b") * F.col("m")).alias("d_theta")).agg((F.sum("w") / 1000.0).alias("p"))
+
+
 def explaining_measure(old: tuple[Column, Column], new: tuple[Column, Column], t: Column, k: Column | None = None, tolerance: float = 1e-6) -> Column:
     """The measure that takes the old line to the new one, null if none does. k: local tick, None one past the window."""
     if k is not None:

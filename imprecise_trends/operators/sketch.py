@@ -10,6 +10,8 @@ local to the cell's window only in `finalize`.
 
 from __future__ import annotations
 
+from math import comb
+
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -21,19 +23,23 @@ SUMS = ["e0", "e1", "v0", "v1", "v2"]
 MOMENTS = ["e_eta", "e_theta", "v_eta", "v_theta", "cov"]
 
 
-def _terms(kind: str) -> dict[str, Column]:
-    """What is summed. In exact arithmetic only the products that can pass 2^63 are made as decimals."""
-    k, e, v = F.col("tick"), F.col("em"), F.col("vm")
+def _terms(kind: str, anchor: int = 0) -> dict[str, Column]:
+    """What is summed. In exact arithmetic only the products that can pass 2^63 are made as decimals; ticks may be up to 3e8 from the anchor there."""
+    k, e, v = F.col("tick") - F.lit(anchor), F.col("em"), F.col("vm")
     if kind == FAST:
         k, e, v = (c.cast(FAST) for c in (k, e, v))
         return {"e0": e, "e1": k * e, "v0": v, "v1": k * v, "v2": k * k * v}
     wide = v.cast("decimal(20,0)")
-    return {"e0": e, "e1": k * e, "v0": v, "v1": wide * k.cast("decimal(8,0)"), "v2": wide * (k * k).cast("decimal(14,0)")}
+    return {"e0": e, "e1": k * e, "v0": v, "v1": wide * k.cast("decimal(10,0)"), "v2": wide * (k * k).cast("decimal(17,0)")}
+
 
+def additive(objects: DataFrame, by: list[str], arithmetic: str = FAST, anchor: int = 0) -> DataFrame:
+    """Sums of objects (tick, em, vm) per cell: one partial and one final hash aggregate.
 
-def additive(objects: DataFrame, by: list[str], arithmetic: str = FAST) -> DataFrame:
-    """Sums of objects (tick, em, vm) per cell: one partial and one final hash aggregate."""
-    sums = [F.sum(c.cast(arithmetic)).alias(k) for k, c in _terms(arithmetic).items()]
+    anchor: a tick near the data, from which FAST sums count. Ticks that are large against the window, as seconds
+    since 1970 are, cancel in doubles without it; `finalize` must be given the same one.
+    """
+    sums = [F.sum(c.cast(arithmetic)).alias(k) for k, c in _terms(arithmetic, anchor).items()]
     return objects.groupBy(*by).agg(F.count("*").alias("n"), F.min("tick").alias("t_lo"), F.max("tick").alias("t_hi"), *sums)
 
 
@@ -57,11 +63,11 @@ def line_moments(t_lo: Column, t_hi: Column, e0: Column, e1: Column, v0: Column,
     return {"e_eta": e_eta, "e_theta": e0 / t - h * e_eta, "v_eta": v_eta, "v_theta": F.when(local, F.greatest(v0 / (t * t) - 2.0 * h * q / t + h * h * v_eta, F.lit(0.0))), "cov": q / t - h * v_eta}
 
 
-def finalize(cells: DataFrame, places: int | None = None) -> DataFrame:
+def finalize(cells: DataFrame, places: int | None = None, anchor: int = 0) -> DataFrame:
     """Replaces the sums by the moments of slope and intercept, in units of the measure."""
     unit = {"e0": 1e3, "e1": 1e3, "v0": 1e6, "v1": 1e6, "v2": 1e6}
     # sums are shifted to the window while still exact: no cancellation in doubles
-    d = (F.col("t_lo") - 1).cast("decimal(10,0)") if cells.schema["e0"].dataType.simpleString() != FAST else (F.col("t_lo") - 1).cast("double")
+    d = (F.col("t_lo") - 1 - F.lit(anchor)).cast("decimal(10,0)" if cells.schema["e0"].dataType.simpleString() != FAST else FAST)
     e1 = F.col("e1") - d * F.col("e0")
     v1 = F.col("v1") - d * F.col("v0")
     v2 = F.col("v2") - 2 * d * F.col("v1") + d * d * F.col("v0")
@@ -79,6 +85,27 @@ def from_line(slope: Column, intercept: Column, t: Column) -> tuple[Column, Colu
     return s0, slope * (t * t * t - t) / 12.0 + h * s0
 
 
+def cumulants(objects: DataFrame, by: list[str], order: int = 4) -> DataFrame:
+    """(cell, n, t_lo, t_hi, k1.. of the slope): joint cumulants of higher order, r + 1 plain sums for order r.
+
+    Cumulants of independent objects add up, so that of order r of the slope is (12 / (T^3 - T))^r times the sum of
+    (K - h)^r kappa_r(M), which the sums of tick^j kappa_r(M) give. Null where the window has one tick.
+    objects: (tick, inst) with alternatives in units of the measure; ticks from the least of all are what is summed.
+    """
+    if not 1 <= order <= 4:
+        raise ValueError("orders 1 to 4")
+    total = lambda f: F.aggregate("inst", F.lit(0.0), lambda a, x: a + f(x) * x["w"] / 1000.0)
+    about = lambda r: total(lambda x: F.pow(x["m"] - F.col("_mu"), F.lit(r)))
+    kappa = {1: F.col("_mu"), 2: about(2), 3: about(3), 4: about(4) - 3 * about(2) * about(2)}
+    rows = objects.withColumn("_mu", total(lambda x: x["m"])).withColumns({f"_k{r}": kappa[r] for r in range(1, order + 1)})
+    sums = [F.sum(F.pow(F.col("tick").cast("double"), F.lit(j)) * F.col(f"_k{r}")).alias(f"_s{r}_{j}") for r in range(1, order + 1) for j in range(r + 1)]
+    cells = rows.groupBy(*by).agg(F.count("*").alias("n"), F.min("tick").alias("t_lo"), F.max("tick").alias("t_hi"), *sums)
+    t = (F.col("t_hi") - F.col("t_lo") + 1).cast("double")
+    middle, scale = (F.col("t_lo") + F.col("t_hi")) / 2.0, F.when(t > 1, 12.0 / (t * t * t - t))
+    slope = lambda r: F.pow(scale, F.lit(r)) * sum((comb(r, j) * F.pow(-middle, F.lit(r - j)) * F.col(f"_s{r}_{j}") for j in range(r + 1)), F.lit(0.0))
+    return cells.select(*by, "n", "t_lo", "t_hi", *(slope(r).alias(f"k{r}") for r in range(1, order + 1)))
+
+
 def _fold(ticks, ems, vms) -> tuple | None:
     """Sequential updates in order of arrival; gaps count as measure 0, ticks before the window extend it to the left."""
     state = None

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.arith import rounded
-from ..operators import convolve, fold
+from ..operators import convolve, cube, fold
 
 # Four objects of the example cube, one row per alternative.
 OBJECTS = """VALUES ('o1', 1L, 'US', 'Level I', array(named_struct('m', 2L, 'w', 600), named_struct('m', 1L, 'w', 400))),
@@ -17,7 +17,9 @@ OBJECTS = """VALUES ('o1', 1L, 'US', 'Level I', array(named_struct('m', 2L, 'w',
 US = "(1, 1, 0.3), (5, -3, 0.3), (2, -1, 0.2), (6, -5, 0.2)"
 UK = "(2, 0, 0.5), (1, 2, 0.5)"
 ALL = "(2, 3, 0.15), (3, 1, 0.25), (4, -1, 0.10), (6, -1, 0.15), (7, -3, 0.25), (8, -5, 0.10)"
-FIG1_SQL = " union all ".join(f"select {place} as location, eta::double as eta, theta::double as theta, p::double as p from (values {rows}) as t(eta, theta, p)" for place, rows in (("'US'", US), ("'UK'", UK), ("null", ALL)))
+CELLS = {("location/type", "US", "Level I"): US, ("location/type", "UK", "Level I"): UK, ("location", "US", None): US, ("location", "UK", None): UK, ("type", None, "Level I"): ALL, ("all", None, None): ALL}
+_TEXT = lambda x: "null" if x is None else f"'{x}'"
+FIG1_SQL = " union all ".join(f"select '{cuboid}' as cuboid, {_TEXT(place)} as location, {_TEXT(kind)} as type, eta::double as eta, theta::double as theta, p::double as p from (values {rows}) as t(eta, theta, p)" for (cuboid, place, kind), rows in CELLS.items()) + " union all select 'type', null, 'Level II', null, null, null"
 FIG4_SQL = "select eta::double as eta, floor(theta * 1e6 + 0.50037) / 1e6 as theta, p::double as p from (values (5, -8e0 / 3, 0.5), (5, -7e0 / 3, 0.5)) as t(eta, theta, p)"
 FIG5_SQL = "select eta::double as eta, floor(theta * 1e6 + 0.50037) / 1e6 as theta, p::double as p from (values (2, 4e0 / 3, 0.5), (5.5, -10e0 / 3, 0.5)) as t(eta, theta, p)"
 
@@ -31,11 +33,53 @@ def _shown(lines: DataFrame, *keys: str) -> DataFrame:
 
 
 def fig1(spark: SparkSession) -> DataFrame:
-    """Lines of the cells by location, and of all objects."""
+    """Lines of every cell of the cube; the type that no object has is an empty cell with a null line."""
     given = objects(spark)
-    fine = convolve.sum_pmf(given, ["location"])
-    whole = convolve.roll_up(fine.withColumn("every", F.lit(1)), ["every"], ["location"]).select(F.lit(None).cast("string").alias("location"), "t_lo", "t_hi", "s0", "s1", "p")
-    return _shown(convolve.to_lines(fine.unionByName(whole)), "location")
+    fine = convolve.sum_arrays(given, ["location", "type"])
+    out = None
+    for cuboid in (["location", "type"], ["location"], ["type"], []):
+        cells = convolve.multiplied(fine, cuboid, [c for c in ("location", "type") if c not in cuboid])
+        cells = convolve.to_lines(cells.select(*cuboid, "t_lo", "t_hi", F.inline(F.arrays_zip("s0", "s1", "p"))))
+        if cuboid == ["type"]:
+            cells = cube.dense(cells, cuboid, domains={"type": ["Level I", "Level II"]})
+        keys = [(F.col(c) if c in cuboid else F.lit(None).cast("string")).alias(c) for c in ("location", "type")]
+        cells = _shown(cells.select(F.lit("/".join(cuboid) or "all").alias("cuboid"), *keys, "eta", "theta", "p"), "cuboid", "location", "type")
+        out = cells if out is None else out.unionByName(cells)
+    return out
+
+
+# Cases of two objects: (tick, measures and weights) of the first and of the second, if any.
+SEEDS = {"one object": ((1, [(3, 400), (5, 600)]), None), "one tick": ((1, [(3, 400), (5, 600)]), (1, [(1, 500), (2, 500)])), "gap of three": ((1, [(3, 400), (5, 600)]), (5, [(7, 300), (9, 700)])),
+         "before the window": ((3, [(3, 400), (5, 600)]), (1, [(7, 300), (9, 700)])), "next tick": ((1, [(2, 600), (1, 400)]), (2, [(3, 500), (7, 500)])), "certain": ((1, [(4, 1000)]), (2, [(6, 1000)])),
+         "equal measures": ((1, [(4, 300), (4, 700)]), (2, [(6, 500), (6, 500)]))}
+_ROWS = ", ".join(f"('{case}', {k}, {tick}, {m}, {w})" for case, pair in SEEDS.items() for k, given in enumerate(pair) if given for tick, alternatives in [given] for m, w in alternatives)
+SEED_SQL = f"""with a(c, o, tick, m, w) as (values {_ROWS}), span as (select c, min(tick) as lo, max(tick) as hi, max(o) as last from a group by c),
+ worlds as (select x.c, x.tick as t1, x.m as m1, y.tick as t2, coalesce(y.m, 0) as m2, x.w / 1e3 * coalesce(y.w, 1000) / 1e3 as p from a x left join a y on x.c = y.c and y.o = 1 where x.o = 0),
+ totals as (select row_number() over () as w, * from worlds), ticks as (select w, c, p, k - lo + 1 as k, case when t1 = k then m1 else 0 end + case when t2 = k then m2 else 0 end as y from totals join span using (c), unnest(range(1, 10)) as u(k) where k between lo and hi),
+ fits as (select w, c, any_value(p) as p, count(*) as t, coalesce(regr_slope(y, k), 0e0) as eta, coalesce(regr_intercept(y, k), max(y)) as theta from ticks group by w, c)
+ select c as case, floor(case when t = 1 then 0e0 else eta end * 1e6 + 0.50037) / 1e6 as eta, floor(case when t = 1 then theta else theta end * 1e6 + 0.50037) / 1e6 as theta, floor(sum(p) * 1e6 + 0.50037) / 1e6 as p from fits group by 1, 2, 3"""
+
+
+def seed_cases(spark: SparkSession) -> DataFrame:
+    """First objects, empty ticks on either side, one tick only, certain objects and equal measures, by the update operations."""
+    key, out = ["case"], None
+
+    def pmf(case, alternatives):
+        inst = F.array(*(F.struct(F.lit(m).cast("long").alias("m"), F.lit(w).alias("w")) for m, w in alternatives)).alias("inst")
+        return fold.measure_pmf(spark.range(1).select(F.lit(case).alias("case"), inst), key)
+
+    for case, (first, second) in SEEDS.items():
+        found, t = fold.seed(pmf(case, first[1]), key), 1
+        if second:
+            arriving, gap = pmf(case, second[1]), second[0] - first[0]
+            if gap > 0:
+                found = fold.extend(fold.skip(found, key, 1, gap - 1), arriving, key, F.lit(gap))
+            else:
+                found = fold.prepend(found, key, 1, -gap) if gap else found
+                found = fold.absorb(found, arriving, key, F.lit(1 - gap), F.lit(1))
+        found = _shown(found, "case")
+        out = found if out is None else out.unionByName(found)
+    return out
 
 
 def _line(spark: SparkSession, eta: float, theta: float) -> DataFrame:

@@ -11,8 +11,7 @@ ITEMS = """select row_number() over () as oid, l_orderkey * 8 + l_linenumber + 1
   round(l_extendedprice * 100)::bigint as cents, (date_diff('day', date '1995-01-01', l_shipdate::date) + 1)::bigint as tick, p_type, p_brand,
   l_orderkey, l_linenumber, l_partkey, l_suppkey, l_shipdate from lineitem join part on l_partkey = p_partkey"""
 EVENTS = """select row_number() over () as oid, event_id as seed, round(value * 100)::bigint as cents,
-  floor(epoch(ts - timestamp '2024-01-01') / 3600)::bigint + 1 as tick, event_type, regexp_extract(props, '[0-9]+')::bigint // 10 as k_bin, user_id % 12 as user_bin, ts, event_id from events"""
-FIRST_EVENTS = f"select * from ({EVENTS}) qualify row_number() over (partition by event_type order by event_id) <= 6"
+  floor(epoch(ts - timestamp '2024-01-01') / 3600)::bigint + 1 as tick, event_type, regexp_extract(props, '[0-9]+')::bigint as k, k // 10 as k_bin, user_id % 12 as user_bin, ts, event_id from events"""
 
 
 def alternatives(source: str, m: int = 10, step: int = 100) -> str:
@@ -66,15 +65,66 @@ def bounded(source: str, tau: float, tau_p: float, name: str = "judged") -> str:
 {name} as (select *, case when prob_low > {tau_p} then 'accept' when prob_high <= {tau_p} then 'reject' else 'undecided' end as verdict from {name}_a)"""
 
 
-def small_pmf(m: int = 3) -> str:
-    """walk: the distribution of (s0, s1) of the first events of each type, by recursion over objects."""
-    return f"""recursive {alternatives(FIRST_EVENTS, m)},
-ranked as (select *, dense_rank() over (partition by event_type order by event_id) as r from alts),
-span as (select event_type, min(tick) as t_lo, max(tick) as t_hi, max(r) as last from ranked group by event_type),
-walk(event_type, r, s0, s1, p) as (
-  select event_type, 0::bigint, 0::bigint, 0::bigint, 1e0::double from span
+# cells of few objects: three days of one type, k_bin and user_bin
+SPAN = ["event_type", "k_bin", "user_bin", "span"]
+SPANS = f"select *, (tick - 1) // 72 as span from ({EVENTS})"
+# day ticks and coarse measures: cells of hundreds of objects whose slopes have few values
+DAYS = f"select * replace ((tick - 1) // 24 + 1 as tick) from ({EVENTS})"
+
+
+def ranked(source: str, cell: list[str], m: int = 3, step: int = 500) -> str:
+    """CTEs ranked(.., cid, r): objects of a cell in order of arrival, and cells(cid, .., t_lo, t_hi, n)."""
+    keys = ", ".join(cell)
+    return f"""{alternatives(source, m, step)},
+ranked as (select *, dense_rank() over (partition by {keys} order by event_id) as r, dense_rank() over (order by {keys}) as cid from alts),
+cells as (select cid, {', '.join(f'any_value({c}) as {c}' for c in cell)}, min(tick) as t_lo, max(tick) as t_hi, max(r) as n from ranked group by cid)"""
+
+
+def cell_pmf(cell: list[str] = SPAN, source: str = SPANS, m: int = 3, step: int = 500) -> str:
+    """pmf: the distribution of (s0, s1) of each cell, by recursion over its objects; slopes: eta and theta of each."""
+    keys = ", ".join(cell)
+    return f"""recursive {ranked(source, cell, m, step)},
+given as (select cid, r, tick, m, sum(pw) / 1e3 as w from ranked group by all),
+walk(cid, r, s0, s1, p) as (
+  select cid, 0::bigint, 0::bigint, 0::bigint, 1e0::double from cells
+  union all
+  select w.cid, w.r + 1, (w.s0 + a.m)::bigint, (w.s1 + a.tick * a.m)::bigint, sum(w.p * a.w)::double
+  from walk w join given a on a.cid = w.cid and a.r = w.r + 1 group by 1, 2, 3, 4),
+pmf as (select {keys}, t_lo, t_hi, s0, s1, p from walk join cells using (cid) where r = n),
+sloped as (select *, t_hi - t_lo + 1 as t, 6e0 * (2 * (s1 - (t_lo - 1) * s0) - (t_hi - t_lo + 2) * s0) / ((t_hi - t_lo + 1) ** 3 - (t_hi - t_lo + 1)) as eta from pmf where t_hi > t_lo),
+slopes as (select *, s0::double / t - eta * (t + 1) / 2e0 as theta from sloped)"""
+
+
+def cell_slopes(cell: list[str], source: str, m: int, step: int) -> str:
+    """slopes(.., z, p, eta): of the slope alone, one dimension."""
+    keys = ", ".join(cell)
+    return f"""recursive {ranked(source, cell, m, step)},
+given as (select cid, r, ((2 * tick - t_lo - t_hi) * m)::bigint as z, sum(pw) / 1e3 as w from ranked join cells using (cid) group by all),
+walk(cid, r, z, p) as (
+  select cid, 0::bigint, 0::bigint, 1e0::double from cells
+  union all
+  select w.cid, w.r + 1, (w.z + a.z)::bigint, sum(w.p * a.w)::double from walk w join given a on a.cid = w.cid and a.r = w.r + 1 group by 1, 2, 3),
+slopes as (select {keys}, z, p, 6e0 * z / ((t_hi - t_lo + 1) ** 3 - (t_hi - t_lo + 1)) as eta from walk join cells using (cid) where r = n and t_hi > t_lo)"""
+
+
+def stepped(cell: list[str] = SPAN, source: str = SPANS, m: int = 3, step: int = 500) -> str:
+    """lines(cid, eta, theta, p): slope and intercept rounded to integers after each object and each empty tick, by recursion over steps."""
+    return f"""recursive {ranked(source, cell, m, step)},
+given as (select cid, r, tick, m, sum(pw) / 1e3 as w from ranked group by all),
+arrivals as (select *, lag(tick) over (partition by cid order by r) as before from (select distinct cid, r, tick, t_lo from given join cells using (cid))),
+moves as (
+  select cid, r, 0 as j, 'seed' as kind, 1 as t, 1 as k from arrivals where before is null
+  union all select cid, r, 0, 'in', before - t_lo + 1, tick - t_lo + 1 from arrivals where before = tick
+  union all select cid, r, j, case when j = tick - before then 'on' else 'gap' end, before - t_lo + j, null from arrivals, unnest(range(1, tick - before + 1)) as x(j) where before < tick),
+numbered as (select *, row_number() over (partition by cid order by r, j) as pos from moves),
+shifts as (
+  select cid, pos, kind, case when kind = 'gap' then 0 else m end as m, case when kind = 'gap' then 1e0 else w end as w, t,
+    case when kind = 'in' and t > 1 then 6e0 * (2 * k - t - 1) / (t * t * t - t) else 0e0 end as a, case when kind = 'in' and t > 1 then 2e0 * (2 * t - 3 * k + 1) / (t * (t - 1)) else 1e0 end as b
+  from numbered join given using (cid, r) where kind <> 'gap' or m = (select min(g.m) from given g where g.cid = numbered.cid and g.r = numbered.r)),
+walk(cid, pos, eta, theta, p) as (
+  select cid, 0::bigint, 0e0, 0e0, 1e0 from cells
   union all
-  select w.event_type, w.r + 1, (w.s0 + a.m)::bigint, (w.s1 + a.tick * a.m)::bigint, sum(w.p * (a.pw / 1e3))::double
-  from walk w join ranked a on a.event_type = w.event_type and a.r = w.r + 1 group by 1, 2, 3, 4),
-pmf as (select event_type, t_lo, t_hi, s0, s1, p from walk join span using (event_type) where r = last),
-slopes as (select event_type, t_lo, t_hi, 6e0 * (2 * (s1 - (t_lo - 1) * s0) - (t_hi - t_lo + 2) * s0) / ((t_hi - t_lo + 1) ** 3 - (t_hi - t_lo + 1)) as eta, s0, s1, p from pmf where t_hi > t_lo)"""
+  select w.cid, w.pos + 1, floor(case when kind in ('seed', 'in') then w.eta + s.a * s.m + 0.5e0 else (s.t - 4)::double / (s.t + 2) * w.eta + -6e0 / ((s.t + 1) * (s.t + 2)) * w.theta + 6e0 / ((s.t + 1) * (s.t + 2)) * s.m + 0.5e0 end),
+    floor(case when kind in ('seed', 'in') then w.theta + s.b * s.m + 0.5e0 else 2e0 * w.eta + (s.t + 3)::double / (s.t + 1) * w.theta + -2e0 / (s.t + 1) * s.m + 0.5e0 end), sum(w.p * s.w)::double
+  from walk w join shifts s on s.cid = w.cid and s.pos = w.pos + 1 group by 1, 2, 3, 4),
+lines as (select walk.cid, eta, theta, p from walk join (select cid, max(pos) as pos from numbered group by cid) using (cid, pos))"""

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import tempfile
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -44,7 +47,7 @@ def as_event_objects(events: DataFrame) -> DataFrame:
     k = F.get_json_object("props", "$.k").cast("long")
     return events.select(F.col("event_id").alias("seed"), F.round(F.col("value") * 100).cast("long").alias("cents"),
                          (F.timestamp_diff("HOUR", F.lit("2024-01-01 00:00:00").cast("timestamp_ntz"), F.col("ts").cast("timestamp_ntz")) + 1).cast("long").alias("tick"),
-                         "event_type", F.floor(k / 10).cast("long").alias("k_bin"), (F.col("user_id") % 12).alias("user_bin"), F.col("ts").cast("timestamp").alias("ts"), "event_id")
+                         "event_type", k.alias("k"), F.floor(k / 10).cast("long").alias("k_bin"), (F.col("user_id") % 12).alias("user_bin"), F.col("ts").cast("timestamp").alias("ts"), "event_id")
 
 
 def event_objects(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -55,3 +58,11 @@ def read_as(spark: SparkSession, path: str, kind: str, schema) -> DataFrame:
     """User feeds as parquet, orc, json or csv, with a declared schema: nothing is inferred."""
     reader = spark.read.schema(schema)
     return reader.option("header", True).csv(path) if kind == "csv" else reader.format(kind).load(path)
+
+
+def scratch(spark: SparkSession) -> str:
+    """A new folder that all executors share: below `spark.checkpoint.dir`, or a temporary one where driver and executors are one process."""
+    found = spark.conf.get("spark.checkpoint.dir", None)
+    if not found and not spark.sparkContext.master.startswith("local["):
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+    return f"{found or 'file://' + tempfile.mkdtemp(prefix='shared-')}/trends-{uuid.uuid4().hex}"

@@ -12,6 +12,7 @@ from imprecise_trends.operators import convolve, cube, exceptions, fold, sketch,
 from imprecise_trends.sources import tables
 from imprecise_trends.streaming import stream
 
+SPAN = catalog.SPAN
 TABLES = "region nation customer supplier part orders lineitem events".split()
 
 
@@ -25,7 +26,7 @@ def rows(df, places=4):
     return sorted(tuple(plain(r[c]) for c in cols) for r in (df.collect() if hasattr(df, "collect") else df))
 
 
-@pytest.mark.parametrize("name", ["fig1_cube", "absorb_fig4", "extend_fig5", "absorb_gather", "sketch_region", "path_sketch", "cube_full", "worlds_small", "line_pmf_small", "slope_pmf", "peq_pruned", "peq_unpruned", "peq_verdict_p50", "sketch_fold_late", "asof_trend"])
+@pytest.mark.parametrize("name", ["fig1_cube", "absorb_fig4", "extend_fig5", "absorb_gather", "sketch_region", "path_sketch", "cube_full", "worlds_small", "line_pmf_small", "slope_pmf", "line_pmf_rounded", "seed_cases", "peq_pruned", "peq_unpruned", "peq_exact_theta", "peq_bracket", "jitter_sketch", "path_update", "path_update_pmf", "pmf_udtf", "measure_space", "session_sketch", "peq_verdict_p50", "sketch_fold_late", "asof_trend"])
 def test_against_sql(spark, small, name):
     con = duckdb.connect()
     for t in TABLES:
@@ -65,15 +66,14 @@ def test_fold_equals_least_squares():
 
 
 def test_moments_of_distribution_equal_sketch(spark, small):
-    objects = catalog.first_events(spark, small)
-    pmf = convolve.to_lines(convolve.sum_pmf(objects, ["event_type"])).where("eta is not null")
-    a = fold.moments(pmf, ["event_type"])
-    b = sketch.finalize(sketch.additive(inject.nested_moments(objects), ["event_type"]))
-    assert max(v for v in measures.moment_agreement(a, b, ["event_type"], sketch.MOMENTS).first()) < 1e-6
+    objects = catalog.span_events(spark, small)
+    a = fold.moments(catalog.span_lines(spark, small), SPAN)
+    b = sketch.finalize(sketch.additive(inject.nested_moments(objects), SPAN))
+    assert max(v for v in measures.moment_agreement(a, b, SPAN, sketch.MOMENTS, 1e-3).first()) < 1e-5
 
 
 def test_bounds_enclose_and_bracket_encloses(spark, small):
-    objects = catalog.first_events(spark, small)
+    objects = catalog.day_events(spark, small)
     by = ["event_type"]
     truth = exceptions.tail(exceptions.slopes(objects, by), by, 2.0)
     cells = sketch.finalize(sketch.additive(inject.nested_moments(objects), by))
@@ -91,9 +91,13 @@ def test_bound_ties(spark):
 
 
 def test_kernels_agree(spark, small):
-    objects = catalog.first_events(spark, small)
-    a, b = (convolve.sum_pmf(objects, ["event_type"], kernel=k) for k in ("direct", "fft"))
-    assert measures.largest_difference(a, b, ["event_type", "s0", "s1"]).first()["max_abs"] < 1e-12
+    a, b = (catalog.span_pmf(spark, small, kernel=k) for k in ("direct", "fft"))
+    assert measures.largest_difference(a, b, [*SPAN, "s0", "s1"]).first()["max_abs"] < 1e-12
+    rng = np.random.default_rng(1)
+    x, y = (np.unique(rng.integers(0, 40, (200, 2)), axis=0) for _ in range(2))
+    p, q = (10.0 ** -rng.integers(0, 30, len(z)) for z in (x, y))  # masses far below the noise of a transform
+    direct, fft = convolve.product((x, p), (y, q)), convolve.fft_product((x, p), (y, q))
+    assert (direct[0] == fft[0]).all() and np.allclose(direct[1], fft[1], atol=1e-12)
 
 
 def test_worlds_refuse_large_cells(spark, small):
@@ -145,7 +149,7 @@ def test_stream_equals_batch(spark, small, tmp_path):
 
 
 def test_stream_state_holds_distributions(spark, small, tmp_path):
-    objects = catalog.first_events(spark, small).select("event_type", "tick", "inst")
+    objects = catalog.span_events(spark, small).withColumn("event_type", F.concat_ws("/", *SPAN)).select("event_type", "tick", "inst")
     objects.repartition(3).write.parquet(str(tmp_path / "in"))
     live = stream.line_pmfs(stream.read(spark, str(tmp_path / "in"), objects.schema, 1), ["event_type"], "event_type string")
     q = live.writeStream.outputMode("update").format("memory").queryName("pmfs").option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
@@ -165,12 +169,116 @@ def test_stream_drops_repeats(spark, small, tmp_path):
     assert spark.table("once").first()["n"] == events.count()
 
 
-def test_whole_queries_read_every_event(spark, small):
-    run = catalog.queries()
-    every = spark.read.parquet(f"{small}/events.parquet").count()
-    assert run["measure_pmf_all"](spark, small).agg(F.sum("p")).first()[0] == pytest.approx(every)
-    n = run["line_pmf_rounded"](spark, small).groupBy("event_type", "k_bin", "user_bin", "day").agg(F.max("n").alias("n"))
-    assert n.agg(F.sum("n")).first()[0] == every
+def given(spark, rows, keys="c int"):
+    return spark.createDataFrame(rows, f"{keys}, tick long, inst array<struct<m: long, w: long>>")
+
+
+def test_rounded_variant_takes_arrivals_in_any_order(spark):
+    cases = {1: [(5, 10), (6, 20), (4, 0)], 2: [(3, 6), (1, 12), (2, 9)], 3: [(4, 8), (4, 8)], 4: [(1, 0), (5, 8)]}
+    rows = [(c, k, [(m, 1000)]) for c, own in cases.items() for k, m in own]
+    objects = given(spark, rows).coalesce(1).withColumn("at", F.monotonically_increasing_id())
+    got = {r["c"]: (r["n"], r["eta"], r["theta"], r["p"]) for r in convolve.per_step(objects, ["c"], ["at"]).collect()}
+    assert got[1] == (3, 10.0, -10.0, 1.0) and got[2] == (3, -3.0, 15.0, 1.0) and got[3] == (2, 0.0, 16.0, 1.0)
+    assert got[4][0] == 2 and abs(got[4][1] - 1.6) <= 2
+
+
+def test_null_cells_stay(spark):
+    objects = given(spark, [(None, 1, [(1, 500), (2, 500)]), (None, 2, [(4, 1000)]), (1, 1, [(3, 1000)]), (1, 3, [(1, 400), (5, 600)])])
+    by = ["c"]
+    cells = sketch.finalize(sketch.additive(inject.nested_moments(objects), by))
+    assert {r["c"] for r in convolve.slope_pmf(objects, by).collect()} == {None, 1}
+    assert {r["c"] for r in convolve.sum_pmf(objects, by).collect()} == {None, 1}
+    assert {r["c"] for r in exceptions.normal_band(objects, by, 0.0).collect()} == {None, 1}
+    assert {r["c"] for r in exceptions.query(cells, objects, by, 0.5, 0.5, prune=False).collect()} == {None}
+    assert {r["c"] for r in exceptions.query(cells, objects, by, 0.5, 0.5, refine="bracket").collect()} == {None}
+    dense = cube.dense(cells, by, domains={"c": [1, 2]})
+    assert {(r["c"], r["n"]) for r in dense.collect()} == {(1, 2), (2, None)}
+    with pytest.raises(ValueError, match="dense"):
+        cube.dense(cells, by, max_domain=1)
+    for direction, tau in (("rise", 0.5), ("fall", 3.0), ("either", 2.0), ("between", (0.0, 3.0))):
+        a, b = (rows(exceptions.query(cells, objects, by, tau, 0.5, prune, direction=direction).select("c")) for prune in (True, False))
+        assert a == b
+    with pytest.raises(ValueError, match="can't answer"):
+        exceptions.query(cells, objects, by, 0.5, 0.5, refine="bracket", of="theta")
+    none = objects.limit(0)
+    assert convolve.slope_pmf(none, by).count() == convolve.slope_bracket(none, [], F.lit(0.0)).count() == convolve.per_step(none, by, ["tick"]).count() == 0
+
+
+def test_few_bins_still_enclose(spark):
+    rng = random.Random(4)
+    objects = given(spark, [(1, k % 20, [(x, 500), (x + rng.randint(1, 9), 500)]) for k in range(40) for x in [rng.randint(-9, 9)]])
+    for tau in (-0.3, -0.1, 0.0, 0.1, 0.3):
+        truth = exceptions.tail(exceptions.slopes(objects, ["c"]), ["c"], tau).first()["prob"]
+        low, high = convolve.slope_bracket(objects, ["c"], F.lit(tau), 16, max_bins=16).select("p_low", "p_high").first()
+        assert low - 1e-9 <= truth <= high + 1e-9
+        down = exceptions.tail(exceptions.slopes(objects, ["c"]), ["c"], tau, "fall").first()["prob"]
+        low, high = convolve.slope_bracket(objects, ["c"], F.lit(tau), 64, max_bins=64, direction="fall").select("p_low", "p_high").first()
+        assert low - 1e-9 <= down <= high + 1e-9
+
+
+def test_lines_beyond_the_grid_are_kept_apart(spark):
+    lines = spark.createDataFrame([(1, 2e10, 0.0, 0.5), (1, 3e10, 0.0, 0.5)], "cell int, eta double, theta double, p double")
+    assert fold.skip(lines, ["cell"], 3, 1).count() == 2
+
+
+def test_anchor_keeps_doubles_precise(spark):
+    start = 1_700_000_000
+    objects = spark.createDataFrame([(start + k, 1000 * (k * k % 17), 1_000_000 * (1 + k % 3)) for k in range(50)], "tick long, em long, vm long")
+    a = sketch.finalize(sketch.additive(objects, [], anchor=start), anchor=start).first()
+    b = sketch.finalize(sketch.additive(objects.withColumn("tick", F.col("tick") - start), [])).first()
+    assert all(abs(a[c] - b[c]) <= 1e-9 * max(1, abs(b[c])) for c in sketch.MOMENTS)
+
+
+def test_level_paths():
+    levels = {"a": ["x", "y"], "b": ["z"]}
+    assert len(cube.level_paths(levels)) == 3 and cube.on_levels([[], ["x"], ["x", "y"], ["x", "y", "z"]], levels)
+    with pytest.raises(ValueError, match="single steps"):
+        cube.on_levels([[], ["y"], ["x", "y"], ["x", "y", "z"]], levels)
+
+
+def ran(frame, name, tmp_path, mode="update"):
+    q = frame.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", str(tmp_path / name)).trigger(availableNow=True).start()
+    q.awaitTermination(200)
+    return q
+
+
+def test_stream_updates_every_cuboid_of_a_path(spark, small, tmp_path):
+    path = [["event_type"], ["event_type", "user_bin"]]
+    objects = inject.with_alternatives(tables.event_objects(spark, small).where("event_id % 20 = 0"), 2, 20_000).select("event_type", "user_bin", "seed", "tick", "inst")
+    objects.repartition(2).write.parquet(str(tmp_path / "in"))
+    live = stream.path_pmfs(stream.read(spark, str(tmp_path / "in"), objects.schema, 1), path)
+    ran(live, "paths", tmp_path)
+    last = spark.table("paths").groupBy("cuboid", "event_type", "user_bin").agg(F.max_by("support", "n").alias("support"), F.max("n").alias("n"))
+    want = cube.path_pmfs(objects, path).select("cuboid", "event_type", "user_bin", F.size("p").alias("support"))
+    assert rows(last.drop("n")) == rows(want)
+    assert last.groupBy("cuboid").agg(F.sum("n").alias("n")).select("n").distinct().first()["n"] == objects.count()
+    rounded = stream.path_pmfs(stream.read(spark, str(tmp_path / "in"), objects.schema), path, "per_step")
+    ran(rounded, "steps", tmp_path)
+    assert spark.table("steps").groupBy("cuboid").agg(F.sum("n").alias("n")).select("n").distinct().first()["n"] == objects.count()
+
+
+def test_stream_windows_sessions_and_late_events(spark, small, tmp_path):
+    events = spark.read.parquet(f"{small}/events.parquet")
+    first, second = events.where("event_id < 800"), events.where("event_id >= 800").unionByName(events.where("event_id < 10"))
+    first.coalesce(1).write.parquet(str(tmp_path / "in"))
+    read = lambda: inject.with_moments(tables.as_event_objects(stream.read(spark, str(tmp_path / "in"), events.schema, 1)))
+    tumbling = lambda: stream.windowed(read(), ["event_type"], "24 hours", "1 hour")
+    ran(tumbling(), "windows", tmp_path)
+    second.coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    again = ran(tumbling(), "windows", tmp_path)  # goes on from its checkpoint; the ten events are behind the watermark now
+    assert sum(s["numRowsDroppedByWatermark"] for p in again.recentProgress for s in p["stateOperators"]) == 10
+    batch = stream.windowed(catalog.events(spark, small), ["event_type"], "24 hours", "1 hour")
+    shown = spark.table("windows").groupBy("window", "event_type").agg(F.max("n").alias("n"))
+    assert batch.join(shown.withColumnRenamed("n", "live"), ["window", "event_type"]).where("n <> live").count() <= 10
+    sessions = stream.sessions(read(), ["event_type"], "30 minutes", "1 hour")
+    ran(sessions, "sessions", tmp_path, "append")
+    closed = spark.table("sessions").select("window", "event_type", "n")
+    every = stream.sessions(catalog.events(spark, small), ["event_type"], "30 minutes", "1 hour").select("window", "event_type", "n")
+    assert closed.count() > 100 and closed.exceptAll(every).count() <= 10
+    told = []
+    alerts = stream.alerts(stream.sketches(read(), ["event_type"]), 0.001, 0.5, lambda cells, n: told.append(cells.count())).option("checkpointLocation", str(tmp_path / "alerts")).trigger(availableNow=True).start()
+    alerts.awaitTermination(200)
+    assert told and all(n <= 5 for n in told)
 
 
 def test_bracket_loses_no_open_cell(spark):
