@@ -118,13 +118,13 @@ def drill(exceptional: DataFrame, objects: DataFrame, parents: list[str], to: li
 
 def normal_band(objects: DataFrame, by: list[str], tau: float) -> DataFrame:
     """(cell, p_mid, radius): normal tail and its certified distance, 0.56 x sum of third absolute central moments / variance^1.5."""
-    x = with_cells(objects, convolve.windows(objects, by), by).withColumn("c", (2 * F.col("tick") - F.col("t_lo") - F.col("t_hi")).cast("double"))
+    x = with_cells(objects, convolve.windows(objects, by), by).withColumn("_c", (2 * F.col("tick") - F.col("t_lo") - F.col("t_hi")).cast("double"))
     mean = F.aggregate("inst", F.lit(0.0), lambda a, i: a + i["m"] * i["w"] / 1000.0)
-    x = x.withColumn("mu", mean)
-    part = lambda power: F.aggregate("inst", F.lit(0.0), lambda a, i: a + F.pow(F.abs(i["m"] - F.col("mu")), F.lit(power)) * i["w"] / 1000.0)
-    s = x.groupBy(*by).agg(F.max(F.col("t_hi") - F.col("t_lo") + 1).cast("double").alias("t"), F.sum(F.col("c") * F.col("mu")).alias("mean"), F.sum(F.col("c") ** 2 * part(2.0)).alias("var"), F.sum(F.abs(F.col("c")) ** 3 * part(3.0)).alias("third"))
-    z = (tau * (F.pow("t", F.lit(3.0)) - F.col("t")) / 6.0 - F.col("mean")) / F.sqrt("var")
+    x = x.withColumn("_mu", mean)
+    part = lambda power: F.aggregate("inst", F.lit(0.0), lambda a, i: a + F.pow(F.abs(i["m"] - F.col("_mu")), F.lit(power)) * i["w"] / 1000.0)
+    s = x.groupBy(*by).agg(F.max(F.col("t_hi") - F.col("t_lo") + 1).cast("double").alias("_t"), F.sum(F.col("_c") * F.col("_mu")).alias("_mean"), F.sum(F.col("_c") ** 2 * part(2.0)).alias("_var"), F.sum(F.abs(F.col("_c")) ** 3 * part(3.0)).alias("_third"))
+    z = (tau * (F.pow("_t", F.lit(3.0)) - F.col("_t")) / 6.0 - F.col("_mean")) / F.sqrt("_var")
     y = F.abs(z) / 2.0**0.5
     k = 1 / (1 + 0.3275911 * y)
     erfc = k * (0.254829592 + k * (-0.284496736 + k * (1.421413741 + k * (-1.453152027 + k * 1.061405429)))) * F.exp(-y * y)
-    return s.where("var > 0 and t > 1").select(*by, F.when(z >= 0, erfc / 2).otherwise(1 - erfc / 2).alias("p_mid"), (0.56 * F.col("third") / F.pow("var", F.lit(1.5)) + 2e-7).alias("radius"))
+    return s.where("_var > 0 and _t > 1").select(*by, F.when(z >= 0, erfc / 2).otherwise(1 - erfc / 2).alias("p_mid"), (0.56 * F.col("_third") / F.pow("_var", F.lit(1.5)) + 2e-7).alias("radius"))
