@@ -1,4 +1,4 @@
-"""Helpers shared by the corpus operators: reading, lineage cuts, connected components."""
+"""Helpers shared by the corpus operators: reading, lineage cuts, joins on skewed keys, connected components."""
 
 from __future__ import annotations
 
@@ -9,6 +9,8 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
+#: A key with more than this part of the rows is met by a broadcast row instead of a shuffle; there are fewer such keys than this.
+HEAVY = 1_024
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -16,9 +18,11 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder every executor shares: `spark.checkpoint.dir`; a temporary one only where that is unset."""
+    """The folder every executor shares: `spark.checkpoint.dir`; a temporary one only where driver and executors are one process."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
+        if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         found = "file://" + tempfile.mkdtemp(prefix="shared-")
         spark.conf.set("spark.checkpoint.dir", found)
     return found
@@ -39,34 +43,69 @@ def stored(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+class Scratch:
+    """Tables and folders that go once a result no longer needs them."""
+
+    def __init__(self, spark: SparkSession):
+        self.spark, self.root = spark, f"{shared_dir(spark)}/scratch-{uuid.uuid4().hex}"
+
+    def folder(self, name: str) -> str:
+        return f"{self.root}/{name}"
+
+    def stored(self, df: DataFrame) -> DataFrame:
+        path = self.folder(f"table-{uuid.uuid4().hex}")
+        df.write.parquet(path)
+        return self.spark.read.schema(df.schema).parquet(path)
+
+    def remove(self) -> None:
+        path = self.spark._jvm.org.apache.hadoop.fs.Path(self.root)
+        path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def ascii_lower(text) -> F.Column:
     """Lower-cases A-Z only; null counts as empty."""
     return F.translate(F.coalesce(text, F.lit("")), UPPER, LOWER)
 
 
+def heavy_keys(rows: DataFrame, key: str, total: int) -> DataFrame:
+    """(key) of fewer than HEAVY rows: the keys that hold more than total / HEAVY of the rows."""
+    return rows.groupBy(key).agg(F.count("*").alias("_n")).where(F.col("_n") * HEAVY > total).select(key)
+
+
+def join_skewed(rows: DataFrame, side: DataFrame, key: str, heavy: DataFrame, how: str = "inner") -> DataFrame:
+    """rows joined with `side`, one row a key, without a shuffle for the keys in `heavy` (of `heavy_keys`, cut).
+
+    rows are read twice, so they should be cut too. how: inner or left.
+    """
+    few = heavy.join(side, key, how)
+    some = rows.join(F.broadcast(few), key)
+    rest = rows.join(F.broadcast(heavy), key, "left_anti").join(side, key, how)
+    return some.unionByName(rest)
+
+
 def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 60) -> DataFrame:
     """Connected components of an undirected edge list: (node, component), component = smallest node.
 
     Alternates the large-star and small-star steps of the published MapReduce algorithm; every step
-    is a grouped minimum and a join, so no component is ever gathered in one place. Hubs are met by
-    partial aggregation of the minimum and by Spark's splitting of skewed joins. Nodes without an
+    is a grouped minimum and a join, so no component is ever gathered in one place. Minima are partly
+    aggregated before the shuffle; edges of hubs meet their minimum by broadcast, of fewer than HEAVY hubs. Nodes without an
     edge are not returned. Self loops and nulls are ignored. Unsettled after max_rounds, it raises rather
     than return split components.
     """
     e = edges.select(F.col(a).alias("u"), F.col(b).alias("v")).where("u is not null and v is not null and u <> v")
     e = cut(e.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct())
-    before = None
+    state = F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")), F.count_distinct("u")
+    before = e.agg(*state).first()
     for _ in range(max_rounds):
-        # large star: neighbours above u go to the least of u and its neighbours
-        both = e.unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v")
+        # large star: the upper end of each edge goes to the least neighbour of the lower end, or to that itself
+        lows = e.groupBy(F.col("u").alias("v")).agg(F.min("v").alias("m"))
+        large = join_skewed(e, lows, "v", cut(heavy_keys(e, "v", before[0])), "left").select("u", F.coalesce("m", "v").alias("v")).distinct()
         # small star: neighbours below u, and u, go to the least of them
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(least, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
         e = cut(small.unionByName(least.select("u", F.col("m").alias("v"))).distinct())
-        now = e.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")), F.count_distinct("u")).first()
-        if now == before or now[0] == now[2] and before is not None and now[0] == 0:
+        now = e.agg(*state).first()
+        if now == before:
             break
         before = now
     else:

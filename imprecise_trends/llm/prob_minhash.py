@@ -10,7 +10,8 @@ Banding (21 bands of 6 registers) finds candidates: a pair at 0.8 is missed with
 Exact copies are first reduced to one representative. Candidates are verified by the exact probability
 Jaccard similarity on their whole shingle sets, in two passes that never list the pairs of a bucket:
 
-  1. every member of a bucket against the bucket's least member; what is linked forms components;
+  1. every member of a bucket against the bucket's least member; what is linked forms components. Tasks stream
+     through members sorted by that least one, and hold its set and a batch of theirs;
   2. buckets that still hold several components: members outside the bucket's largest component against
      all its members of other components, in blocks of bounded size, inside the tasks that hold the
      sets. Only links that join two components leave a task.
@@ -24,51 +25,27 @@ are read whole. An empty table gives an empty result; other columns pass through
 
 from __future__ import annotations
 
-import re
-
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import components, cut, one_row_each, stored
+from .common import HEAVY, Scratch, components, cut, heavy_keys, join_skewed, one_row_each
+from .texts import GOLDEN, MIX_A, MIX_B, mixed, words_of
 
 WORDS, SIMILARITY = 5, 0.8
 BANDS, ROWS = 21, 6
 BLOCK, BLOCK_SHINGLES = 256, 1_000_000
-MEMO_ROWS = 300_000
 NEARING = 4
-WORD = re.compile(r"[^\W_]+")
-GOLDEN, MIX_A, MIX_B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
-
-
-def mixed(x: np.ndarray) -> np.ndarray:
-    """The finaliser of splitmix64."""
-    x = (x ^ (x >> np.uint64(30))) * MIX_A
-    x = (x ^ (x >> np.uint64(27))) * MIX_B
-    return x ^ (x >> np.uint64(31))
-
-
-class WordHashes(dict):
-    """Hashes of words, remembered up to a bound."""
+TASKS = 20_000
+ROWS_AT_ONCE = 256
 
-    def __missing__(self, word: str) -> int:
-        import xxhash
 
-        if len(self) > MEMO_ROWS:
-            self.clear()
-        got = self[word] = xxhash.xxh3_64_intdigest(word)
-        return got
-
-
-def shingles(text: str | None, memo: WordHashes, words: int = WORDS) -> tuple[np.ndarray, np.ndarray]:
-    """Sorted hashes of the distinct shingles, and their counts."""
-    found = WORD.findall(text.lower()) if text else []
-    if not found:
+def shingles(found: np.ndarray, words: int = WORDS) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted hashes of the distinct shingles of a text, from the hashes of its words, and their counts."""
+    if not len(found):
         return np.empty(0, dtype=np.uint64), np.empty(0, dtype=np.int64)
-    h = np.fromiter(map(memo.__getitem__, found), dtype=np.uint64, count=len(found))
-    if len(h) < words:
-        h = np.concatenate([h, np.zeros(words - len(h), dtype=np.uint64)])
+    h = found if len(found) >= words else np.concatenate([found, np.zeros(words - len(found), dtype=np.uint64)])
     n = len(h) - words + 1
     total = np.zeros(n, dtype=np.uint64)
     for k in range(words):
@@ -136,35 +113,48 @@ def probability_jaccard(ha: np.ndarray, ca: np.ndarray, hb: np.ndarray, cb: np.n
     return float((n[both] / per).sum())
 
 
-def _sketched(batches):
-    memo = WordHashes()
+def _slices(batches):
     for batch in batches:
-        rows = []
-        for md5, text in zip(batch["md5"], batch["text"], strict=True):
-            h, c = shingles(text, memo)
-            rows.append((md5, len(h), bands(sketch(h, weights(c))) if len(h) else None))
-        yield pd.DataFrame(rows, columns=["md5", "n", "bands"])
+        for at in range(0, batch.num_rows, ROWS_AT_ONCE):
+            yield batch.slice(at, ROWS_AT_ONCE)
+
+
+def _sketched(batches):
+    import pyarrow as pa
+
+    for batch in _slices(batches):
+        sets = [shingles(found) for found in words_of(batch.column("text").to_pylist())]
+        made = [bands(sketch(h, weights(c))) if len(h) else None for h, c in sets]
+        yield pa.RecordBatch.from_arrays([batch.column("md5"), pa.array([len(h) for h, _ in sets], type=pa.int64()), pa.array(made, type=pa.list_(pa.int64()))], names=["md5", "n", "bands"])
 
 
 def _sets(batches):
-    memo = WordHashes()
-    for batch in batches:
-        rows = []
-        for nid, text in zip(batch["nid"], batch["text"], strict=True):
-            h, c = shingles(text, memo)
-            rows.append((nid, h.tobytes(), c.astype(np.uint32).tobytes()))
-        yield pd.DataFrame(rows, columns=["nid", "h", "c"])
+    import pyarrow as pa
+
+    for batch in _slices(batches):
+        sets = [shingles(found) for found in words_of(batch.column("text").to_pylist())]
+        yield pa.RecordBatch.from_arrays([batch.column("nid"), pa.array([h.tobytes() for h, _ in sets], type=pa.binary()), pa.array([c.astype(np.uint32).tobytes() for _, c in sets], type=pa.binary())], names=["nid", "h", "c"])
 
 
 def _unpacked(h: bytes, c: bytes) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(h, dtype=np.uint64), np.frombuffer(c, dtype=np.uint32).astype(np.int64)
 
 
-def _with_pivot(group: pd.DataFrame) -> pd.DataFrame:
-    """Links of members with their pivots; a row's pivot is null where it is there as a pivot."""
-    have = {nid: (h, c) for nid, h, c in zip(group["nid"], group["h"], group["c"], strict=True)}
-    out = [(nid, int(p)) for nid, p in zip(group["nid"], group["pivot"], strict=True) if not pd.isna(p) and probability_jaccard(*_unpacked(*have[nid]), *_unpacked(*have[int(p)])) >= SIMILARITY]
-    return pd.DataFrame(out, columns=["a", "b"], dtype="int64")
+def _with_pivot(batches):
+    """Links of members with their pivots; rows come by pivot and part, the pivot itself first."""
+    import pyarrow as pa
+
+    own, of = None, None
+    for batch in batches:
+        out = []
+        for pivot, nid, h, c in zip(batch.column("pivot").to_pylist(), batch.column("nid").to_pylist(), batch.column("h"), batch.column("c"), strict=True):
+            one = _unpacked(h.as_buffer(), c.as_buffer())
+            if nid == pivot:
+                own, of = (one[0].copy(), one[1]), pivot
+            elif of == pivot and probability_jaccard(*one, *own) >= SIMILARITY:
+                out.append((nid, pivot))
+        a, b = zip(*out, strict=True) if out else ((), ())
+        yield pa.RecordBatch.from_arrays([pa.array(a, type=pa.int64()), pa.array(b, type=pa.int64())], names=["a", "b"])
 
 
 def _between(group: pd.DataFrame) -> pd.DataFrame:
@@ -195,32 +185,34 @@ def _between(group: pd.DataFrame) -> pd.DataFrame:
     return pd.DataFrame(out, columns=["a", "b"], dtype="int64")
 
 
-def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, DataFrame]:
-    """(id, md5) of every row of docs, and (md5, nid, comp) of every distinct text: comp is its class."""
+def classes(docs: DataFrame, scratch: Scratch, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, DataFrame]:
+    """(id, md5) of every row of docs, and (md5, nid, comp) of every distinct text: comp is its class. Read them before scratch is removed."""
     text = F.coalesce(F.col(text_col), F.lit(""))
+    stored = scratch.stored
     keyed = docs.select(F.col(id_col).alias("id"), F.md5(text).alias("md5"), text.alias("text"))
-    made = stored(keyed.select("md5", "text").mapInPandas(_sketched, "md5 string, n long, bands array<long>").withColumn("nid", F.monotonically_increasing_id()))
-    firsts = made.groupBy("md5").agg(F.min("nid").alias("nid"))
-    nodes = cut(firsts)
+    made = stored(keyed.select("md5", "text").mapInArrow(_sketched, "md5 string, n long, bands array<long>").withColumn("nid", F.monotonically_increasing_id()))
+    nodes = cut(made.groupBy("md5").agg(F.min("nid").alias("nid")))
     reps = stored(made.join(nodes.select("nid"), "nid", "left_semi"))
 
     member = reps.where("n > 0").select("nid", F.explode("bands").alias("bucket"))
-    pivots = member.groupBy("bucket").agg(F.min("nid").alias("pivot"), F.count("*").alias("size")).where("size > 1").select("bucket", "pivot")
-    in_bucket = stored(member.join(pivots, "bucket"))  # only buckets with more than one member
+    pivots = cut(member.groupBy("bucket").agg(F.min("nid").alias("pivot"), F.count("*").alias("size")).where("size > 1"))
+    total = pivots.agg(F.sum("size")).first()[0] or 0
+    heavy = pivots.where(F.col("size") * HEAVY > total).select("bucket")
+    in_bucket = stored(join_skewed(member, pivots.select("bucket", "pivot"), "bucket", heavy))  # only buckets with more than one member
     pairs = stored(in_bucket.where("nid <> pivot").select("nid", "pivot").distinct())
 
     # whole shingle sets of the candidates
     wanted = in_bucket.select("nid").distinct().join(nodes, "nid")
     texts = one_row_each(keyed.select("md5", "text"), "md5").join(wanted, "md5").select("nid", "text")  # one shuffle of texts
-    sets = stored(texts.mapInPandas(_sets, "nid long, h binary, c binary"))
+    sets = stored(texts.mapInArrow(_sets, "nid long, h binary, c binary"))
 
     # pass 1: with the pivot; many small stars share a task, a large star takes several
+    n_pairs = pairs.count()
     sized = pairs.groupBy("pivot").agg(F.ceil(F.count("*") / BLOCK).alias("parts"))
-    dealt = pairs.join(sized, "pivot").withColumn("part", F.pmod(F.xxhash64("nid"), F.col("parts")))
-    tasks = F.lit(pairs.count() // BLOCK + 1).cast("long")
-    dealt = dealt.withColumn("task", F.pmod(F.xxhash64("pivot", "part"), tasks))
-    load = dealt.select("task", "nid", "pivot").unionByName(dealt.select("task", F.col("pivot").alias("nid"), F.lit(None).cast("long").alias("pivot")).distinct())
-    star = cut(load.join(sets, "nid").groupBy("task").applyInPandas(_with_pivot, "a long, b long"))
+    dealt = cut(join_skewed(pairs, sized, "pivot", cut(heavy_keys(pairs, "pivot", n_pairs))).withColumn("part", F.pmod(F.xxhash64("nid"), F.col("parts"))).select("pivot", "part", "nid"))
+    load = dealt.unionByName(dealt.select("pivot", "part", F.col("pivot").alias("nid")).distinct())
+    placed = load.join(sets, "nid").repartition(min(n_pairs // BLOCK + 1, TASKS), "pivot", "part").sortWithinPartitions("pivot", "part", F.col("nid") != F.col("pivot"))
+    star = cut(placed.mapInArrow(_with_pivot, "a long, b long"))
     joined = cut(components(star))
 
     # pass 2: buckets that hold several components
@@ -255,17 +247,26 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
 
 def annotate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, class_id, class_size, kept), one row per row of docs; class_id is the least doc_id of its class."""
-    rows, named = classes(docs, id_col, text_col)
-    rows = cut(rows.join(named.select("md5", "comp"), "md5").select("id", "comp"))
-    group = rows.groupBy("comp").agg(F.min("id").alias("class_id"), F.count("*").alias("class_size"))
-    return rows.join(group, "comp").select(F.col("id").alias(id_col), "class_id", "class_size", F.col("id").eqNullSafe(F.col("class_id")).alias("kept"))
+    scratch = Scratch(docs.sparkSession)
+    rows, named = classes(docs, scratch, id_col, text_col)
+    named = cut(named.select("md5", "comp"))
+    rows = cut(rows.select("id", "md5"))
+    scratch.remove()
+    n = rows.count()
+    rows = cut(join_skewed(rows, named, "md5", cut(heavy_keys(rows, "md5", n))).select("id", "comp"))
+    group = cut(rows.groupBy("comp").agg(F.min("id").alias("class_id"), F.count("*").alias("class_size")))
+    heavy = group.where(F.col("class_size") * HEAVY > n).select("comp")
+    return join_skewed(rows, group, "comp", heavy).select(F.col("id").alias(id_col), "class_id", "class_size", F.col("id").eqNullSafe(F.col("class_id")).alias("kept"))
 
 
 def deduplicate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of docs that stay, one of each class (that of the least id), with all their columns."""
-    rows, named = classes(docs, id_col, text_col)
-    place = F.struct(F.col("id").isNull().alias("without"), "id", "md5")
-    winners = rows.join(named.select("md5", "comp"), "md5").groupBy("comp").agg(F.min(place).alias("first")).select("first.md5")
+    scratch = Scratch(docs.sparkSession)
+    rows, named = classes(docs, scratch, id_col, text_col)
+    first = rows.groupBy("md5").agg(F.min(F.struct(F.col("id").isNull().alias("without"), "id")).alias("of"))
+    place = F.struct("of.without", "of.id", "md5")
+    winners = cut(first.join(named.select("md5", "comp"), "md5").groupBy("comp").agg(F.min(place).alias("first")).select("first.md5"))
+    scratch.remove()
     row = F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row")
     given = docs.select(row, F.col(id_col).alias("id"), F.md5(F.coalesce(F.col(text_col), F.lit(""))).alias("md5"))
     # whole rows are shuffled once, the first of each text; of these the winners' texts stay

@@ -7,7 +7,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from imprecise_trends.llm import bpe, common, exact_dedup, hnsw, license_scan, mixing, personal_data, prob_minhash, token_counts, toxicity, warc
+from imprecise_trends.llm import bpe, common, exact_dedup, hnsw, license_scan, mixing, personal_data, prob_minhash, texts, token_counts, toxicity, warc
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long, size int, source_size int"
 ROWS = [(1, None), (2, ""), (3, "Hello World"), (4, "hello world"), (4, "hello world"), (None, "hello world"), (5, "x " * 5000), (6, "a\nb <|endoftext|> c"), (7, "é" * 300), (None, None)]
@@ -166,8 +166,7 @@ def test_prob_minhash(spark, docs, empty):
                 copy[rng.randrange(120)] = rng.choice(words)
             rows.append((n, " ".join(copy)))
             n += 1
-    memo = prob_minhash.WordHashes()
-    sets = {i: prob_minhash.shingles(t, memo) for i, t in rows}
+    sets = dict(zip([i for i, _ in rows], map(prob_minhash.shingles, texts.words_of([t for _, t in rows])), strict=True))
     got = {r["doc_id"]: r["class_id"] for r in prob_minhash.annotate(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     linked = [(a, b) for a in sets for b in range(a) if prob_minhash.probability_jaccard(*sets[a], *sets[b]) >= 0.8]
     lost = sum(got[a] != got[b] for a, b in linked)
