@@ -1,10 +1,14 @@
 """Embedding near-dedup with hierarchical navigable small-world graphs.
 
-Vectors are split into shards of bounded size; each shard gets a graph, written to the shared folder.
-Every vector then searches every shard, in blocks of queries. A block's beam widens until an audit
-passes: the links of some of its queries are compared with brute force on the shard, and the beam doubles
-until recall is reached. A query whose whole beam lies above the threshold widens alone, until its beam
-reaches below. Links are verified by cosine in double precision; components are made by distributed union.
+Vectors are split into shards of bounded size; each shard gets a graph, written to the shared folder with its
+vectors. Each pair of shards is a row that names two files, and is searched once: the vectors of one, in
+blocks of queries, in the graph of the other (a shard's own vectors in its own graph, where each pair counts for the
+later vector's search). So every two vectors meet once, and a link counts for both. A block's beam widens until an audit
+passes: of some of its queries, all links and the nearest other vector are found by brute force, and the beam doubles
+until that share of them is reached; a query's own vector never counts. A query whose whole beam lies above the
+threshold widens alone, until its beam reaches below. Links are verified by cosine in double precision, vectors being scaled by
+their largest component first. A task returns one row for each linked vector, with its number of links there and one vector of
+its component there, never the links themselves; components are made by distributed union.
 
 Equal vectors are first reduced to one representative with a count, so a vector with many copies
 needs no wide beam. Graph building and search work on many vectors at once with arrays.
@@ -25,14 +29,16 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, cut, shared_dir, stored
+from .common import HEAVY, Scratch, components, cut, heavy_keys, join_skewed
 
 THRESHOLD = 0.95
-SHARD_ROWS, SHARD_BYTES, LEAST_SHARDS = 65_536, 64 << 20, 2
+# a shard holds at most SHARD_ROWS vectors; a table of fewer is still split into up to LEAST_SHARDS of LEAST_ROWS, for parallel work
+SHARD_ROWS, SHARD_BYTES, LEAST_SHARDS, LEAST_ROWS = 65_536, 64 << 20, 16, 4_096
+TASKS = 20_000
 DEGREE, BUILD_BEAM, BEAM, UPPER = 12, 40, 16, 16
 CHILDREN = 4  # links of the tree that keeps every point within reach
 QUERIES, BATCH = 4_096, 512
-AUDIT_QUERIES, AUDIT_RECALL = 24, 0.99
+AUDIT_QUERIES, AUDIT_RECALL = 32, 0.99
 NONE = np.float32(-2)
 
 
@@ -200,51 +206,121 @@ class Graph:
             entry[away, : got.shape[1]] = got
         return search(self.vectors, self.links[0], queries, entry, min(beam, len(self.vectors)))
 
-    def within(self, queries: np.ndarray, least: float, beam: int, own: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(query, point) of similarity >= least; a query widens until its beam reaches below."""
-        rows, points = [], []
+    def within(self, queries: np.ndarray, least: np.ndarray, beam: int, own: np.ndarray):
+        """Yields (query, point) of similarity >= the query's least, some queries at a time; a query widens until its beam reaches below."""
         left = np.arange(len(queries))
         while len(left):
-            again = []
+            again = [left[:0]]
             step = max(8, min(BATCH, (32 << 20) // max(1, beam * self.vectors.shape[1])))
             for k in range(0, len(left), step):
                 part = left[k : k + step]
                 ids, sims = self.nearest(queries[part], beam, own[part])
-                near = (sims >= least) & (ids >= 0)
+                near = (sims >= least[part, None]) & (ids >= 0)
                 full = near.all(axis=1) & (beam < len(self.vectors))
                 r, c = np.nonzero(near & ~full[:, None])
-                rows.append(part[r])
-                points.append(ids[r, c])
+                if len(r):
+                    yield part[r], ids[r, c]
                 again.append(part[full])
             left, beam = np.concatenate(again), 2 * beam
-        return (np.concatenate(rows), np.concatenate(points)) if rows else (np.empty(0, int), np.empty(0, int))
-
-    def audited(self, queries: np.ndarray, least: float, own: np.ndarray, beam: int = BEAM) -> int:
-        """The beam at which these queries' recall of the points above `least` passes."""
-        exact = queries @ self.vectors.T >= least
-        while beam < len(self.vectors):
-            r, p = self.within(queries, least, beam, own)
-            if exact[r, p].sum() >= AUDIT_RECALL * exact.sum():
-                break
+
+    def audited(self, queries: np.ndarray, least: float, own: np.ndarray, beam: int = BEAM) -> tuple[int, int, int]:
+        """The beam at which these queries' recall passes; how many points were to be found, and how many it finds.
+
+        To be found are the points above `least`, and the nearest where there is none; a query's own point isn't among them.
+        """
+        exact = queries @ self.vectors.T
+        at_home = np.flatnonzero(own >= 0)
+        exact[at_home, own[at_home]] = NONE
+        lowest = np.minimum(exact.max(axis=1), least) - np.float32(1e-6)
+        wanted = exact >= lowest[:, None]
+        total = int(wanted.sum())
+        while True:
+            found = sum(int(wanted[r, p].sum()) for r, p in self.within(queries, lowest, beam, own))
+            if found >= AUDIT_RECALL * total or beam >= len(self.vectors):
+                return beam, total, found
             beam *= 2
-        return beam
 
 
 def _matrix(column) -> np.ndarray:
-    return np.stack([np.asarray(x, dtype=np.float64) for x in column])
+    """Rows scaled by their largest component, which keeps squares within range."""
+    x = np.stack([np.asarray(v, dtype=np.float64) for v in column])
+    return x / np.abs(x).max(axis=1, keepdims=True)
 
 
 def _unit(x: np.ndarray) -> np.ndarray:
     return (x / np.linalg.norm(x, axis=1, keepdims=True)).astype(np.float32)
 
 
-def links(vectors: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
-    """(a, b), a < b: linked pairs of (nid, embedding, dim) rows with distinct embeddings."""
+class Union:
+    """Components of numbered points, kept as a label for each, which is a point of the component."""
+
+    def __init__(self, n: int):
+        self.label = np.arange(n)
+
+    def add(self, x: np.ndarray, y: np.ndarray) -> None:
+        a, b = self.label[x], self.label[y]
+        apart = a != b
+        if not apart.any():
+            return
+        pairs = np.unique(np.stack([a[apart], b[apart]]), axis=1)
+        up: dict[int, int] = {}
+
+        def find(k: int) -> int:
+            while (over := up.get(k, k)) != k:
+                up[k] = up.get(over, over)
+                k = over
+            return k
+
+        for i, j in pairs.T.tolist():
+            i, j = find(i), find(j)
+            if i != j:
+                up[max(i, j)] = min(i, j)
+        to = np.arange(len(self.label))
+        for k in list(up):
+            to[k] = find(k)
+        self.label = to[self.label]
+
+
+def compared(a: dict, b: dict, same: bool, threshold: float) -> tuple[np.ndarray, np.ndarray, np.ndarray, tuple[int, int]]:
+    """(nid, nid of one vector of its component, number of links, copies counted) of the linked vectors of two shards, and the audits' totals."""
+    graph, n = b["graph"], len(a["nid"])
+    size = n if same else n + len(b["nid"])
+    shift = 0 if same else n
+    count, union = np.zeros(size, dtype=np.int64), Union(size)
+    norm_a, norm_b = np.linalg.norm(a["vectors"], axis=1), np.linalg.norm(b["vectors"], axis=1)
+    least, wanted, found = np.float32(threshold - 1e-4), 0, 0
+    for begin in range(0, n, QUERIES):
+        rows = np.arange(begin, min(n, begin + QUERIES))
+        unit = a["graph"].vectors[rows]
+        own = rows.astype(np.int32) if same else np.full(len(rows), -1, dtype=np.int32)
+        some = np.arange(0, len(rows), max(1, len(rows) // AUDIT_QUERIES))
+        beam, w, f = graph.audited(unit[some], least, own[some])
+        wanted, found = wanted + w, found + f
+        for q, p in graph.within(unit, np.full(len(rows), least), beam, own):
+            q = rows[q]
+            if same:
+                q, p = q[q > p], p[q > p]
+            for k in range(0, len(q), 100_000):
+                x, y = q[k : k + 100_000], p[k : k + 100_000]
+                ok = np.einsum("nd,nd->n", a["vectors"][x], b["vectors"][y]) / (norm_a[x] * norm_b[y]) >= threshold
+                x, y = x[ok], y[ok]
+                count += np.bincount(x, weights=b["copies"][y], minlength=size).astype(np.int64)
+                count += np.bincount(y + shift, weights=a["copies"][x], minlength=size).astype(np.int64)
+                union.add(x, y + shift)
+    nid = a["nid"] if same else np.concatenate([a["nid"], b["nid"]])
+    linked = np.flatnonzero(count)
+    return nid[linked], nid[union.label[linked]], count[linked], (wanted, found)
+
+
+def links(vectors: DataFrame, threshold: float = THRESHOLD, scratch: Scratch | None = None) -> DataFrame:
+    """(a, b, n): for each pair of shards and each vector linked in it, the number of its links there, copies counted, and a vector
+    of its component there. vectors: (nid, embedding, dim, copies) with distinct embeddings."""
     spark = vectors.sparkSession
-    folder = f"{shared_dir(spark)}/graphs-{uuid.uuid4().hex}"
-    counts = vectors.groupBy("dim").agg(F.count("*").alias("n"))
+    scratch = scratch or Scratch(spark)
+    folder = scratch.folder("graphs")
+    counts = vectors.groupBy("dim").agg(F.count("*").alias("rows"))
     room = F.least(F.lit(SHARD_ROWS), F.greatest(F.lit(1024), F.floor(F.lit(SHARD_BYTES) / (4 * F.col("dim")))))
-    shards = cut(counts.withColumn("shards", F.greatest(F.ceil(F.col("n") / room), F.least(F.lit(LEAST_SHARDS), F.ceil(F.col("n") / 512))).cast("long")).withColumn("blocks", F.ceil(F.col("n") / QUERIES).cast("long")))
+    shards = cut(counts.withColumn("shards", F.greatest(F.ceil(F.col("rows") / room), F.least(F.lit(LEAST_SHARDS), F.ceil(F.col("rows") / LEAST_ROWS))).cast("long")))
     dealt = vectors.join(shards, "dim").withColumn("hash", F.xxhash64("nid"))
 
     def build(key, group: pd.DataFrame) -> pd.DataFrame:
@@ -257,67 +333,62 @@ def links(vectors: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
         store.create_dir(root, recursive=True)
         name = f"{root}/{uuid.uuid4().hex}.npz"
         data = io.BytesIO()
-        np.savez(data, vectors=x.astype(np.float64) if (x != x.astype(np.float32)).any() else x.astype(np.float32), nid=group["nid"].to_numpy(np.int64), **{f"links{k}": v for k, v in enumerate(graph.links)})
+        np.savez(data, vectors=x, nid=group["nid"].to_numpy(np.int64), copies=group["copies"].to_numpy(np.int64), **{f"links{k}": v for k, v in enumerate(graph.links)})
         with store.open_output_stream(name) as f:
             f.write(data.getbuffer())
         return pd.DataFrame({"dim": [key[0]], "shard": [key[1]], "file": [name]})
 
-    shard = F.pmod("hash", F.col("shards"))
     n_shards = shards.agg(F.sum("shards")).first()[0] or 1
-    files = stored(dealt.withColumn("shard", shard).select("dim", "shard", "nid", "hash", "embedding").repartition(min(4 * n_shards, 20_000), "dim", "shard").groupBy("dim", "shard").applyInPandas(build, "dim int, shard long, file string"))
+    placed = dealt.withColumn("shard", F.pmod("hash", F.col("shards"))).select("dim", "shard", "nid", "hash", "embedding", "copies")
+    files = scratch.stored(placed.repartition(min(4 * n_shards, TASKS), "dim", "shard").groupBy("dim", "shard").applyInPandas(build, "dim int, shard long, file string"))
 
-    def ask(key, group: pd.DataFrame) -> pd.DataFrame:
+    def load(name: str) -> dict:
         from pyarrow import fs
 
         store, _ = fs.FileSystem.from_uri(folder)
-        with store.open_input_stream(group["file"].iloc[0]) as f:
+        with store.open_input_stream(name) as f:
             data = np.load(io.BytesIO(f.read()))
-        points, nid = data["vectors"].astype(np.float64), data["nid"]
-        graph = Graph(_unit(points), [data[f"links{k}"] for k in range(len(data.files) - 2)])
-        own, ids = _matrix(group["embedding"]), group["nid"].to_numpy(np.int64)
-        unit = _unit(own)
-        least = threshold - 1e-4
-        order = np.argsort(nid)
-        place = np.minimum(np.searchsorted(nid[order], ids), len(nid) - 1)
-        at_home = np.where(nid[order][place] == ids, order[place], -1).astype(np.int32)
-        some = slice(None, None, max(1, len(unit) // AUDIT_QUERIES))
-        beam = graph.audited(unit[some], least, at_home[some])
-        q, p = graph.within(unit, least, beam, at_home)
-        norm_q, norm_p = np.linalg.norm(own, axis=1), np.linalg.norm(points, axis=1)
-        out = [np.empty((2, 0), dtype=np.int64)]
-        for k in range(0, len(q), 100_000):
-            a, b = q[k : k + 100_000], p[k : k + 100_000]
-            cosine = np.einsum("nd,nd->n", own[a], points[b]) / (norm_q[a] * norm_p[b])
-            x, y = ids[a], nid[b]
-            ok = (cosine >= threshold) & (x != y)
-            out.append(np.stack([np.minimum(x, y)[ok], np.maximum(x, y)[ok]]))
-        a, b = np.unique(np.concatenate(out, axis=1), axis=1)
-        return pd.DataFrame({"a": a, "b": b})
-
-    blocks = dealt.withColumn("block", F.pmod(F.xxhash64("hash"), F.col("blocks"))).select("dim", "block", "nid", "embedding")
-    groups = shards.agg(F.sum(F.col("shards") * F.col("blocks"))).first()[0] or 1
-    asked = blocks.join(files, "dim").repartition(min(4 * groups, 20_000), "dim", "shard", "block").groupBy("dim", "shard", "block").applyInPandas(ask, "a long, b long")
-    return asked.distinct()
+        out = {k: data[k] for k in ("vectors", "nid", "copies")}
+        return out | {"graph": Graph(_unit(out["vectors"]), [data[f"links{k}"] for k in range(len(data.files) - 3)])}
+
+    def run(batches):
+        held: dict[str, dict] = {}
+        for batch in batches:
+            for x, y in zip(batch["x"], batch["y"], strict=True):
+                held = {name: held.get(name) or load(name) for name in (x, y)}
+                nid, rep, n, (wanted, found) = compared(held[x], held[y], x == y, threshold)
+                yield pd.DataFrame({"a": nid, "b": rep, "n": n, "wanted": 0, "found": 0})
+                yield pd.DataFrame({"a": [None], "b": [None], "n": [0], "wanted": [wanted], "found": [found]}).astype({"a": "Int64", "b": "Int64"})
+
+    one, other = files.select("dim", F.col("shard").alias("i"), F.col("file").alias("x")), files.select("dim", F.col("shard").alias("j"), F.col("file").alias("y"))
+    pairs = one.join(other, "dim").where("i <= j").select("x", "y")
+    tasks = min(n_shards * (n_shards + 1) // 2, TASKS)
+    return pairs.repartition(tasks).mapInPandas(run, "a long, b long, n long, wanted long, found long")
 
 
 def annotate(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding", threshold: float = THRESHOLD) -> DataFrame:
     """(vec_id, n_links, component_id, kept), one row per row of vectors."""
+    scratch = Scratch(vectors.sparkSession)
     v = F.col(vector_col).cast("array<double>")
     usable = v.isNotNull() & F.coalesce(F.forall(v, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))), F.lit(False)) & F.coalesce(F.exists(v, lambda x: x != 0), F.lit(False))
-    rows = stored(vectors.select(F.col(id_col).alias("id"), F.when(usable, F.col(vector_col)).alias("embedding")).withColumn("key", F.sha2(F.col("embedding").cast("string"), 256)).withColumn("nid", F.monotonically_increasing_id()))
-    distinct = rows.where("key is not null").groupBy("key").agg(F.min("nid").alias("nid"), F.count("*").alias("copies"))
-    distinct = cut(distinct)
-    nodes = rows.select("nid", "embedding").join(distinct.select("nid"), "nid", "left_semi").withColumn("dim", F.size("embedding"))
-    pairs = stored(links(nodes, threshold))
-    copies = distinct.select("nid", "copies")
-    both = pairs.unionByName(pairs.select(F.col("b").alias("a"), F.col("a").alias("b")))
-    linked = both.join(copies.withColumnRenamed("nid", "b"), "b").groupBy("a").agg(F.sum("copies").alias("others"))
-    comp = components(pairs)
-    named = (distinct.join(linked.withColumnRenamed("a", "nid"), "nid", "left").join(comp.withColumnRenamed("node", "nid"), "nid", "left")
-             .select("key", (F.coalesce("others", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("component", "nid").alias("comp")))
-    every = cut(rows.select("id", "key", "nid").join(named, "key", "left").select("id", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), F.coalesce("comp", "nid").alias("comp")))
-    least = every.groupBy("comp").agg(F.min("id").alias("component_id"))
-    return every.join(least, "comp").select(F.col("id").alias(id_col), "n_links", "component_id", F.col("id").eqNullSafe(F.col("component_id")).alias("kept"))
+    rows = scratch.stored(vectors.select(F.col(id_col).alias("id"), F.when(usable, F.col(vector_col)).alias("embedding")).withColumn("key", F.sha2(F.col("embedding").cast("string"), 256)).withColumn("nid", F.monotonically_increasing_id()))
+    distinct = cut(rows.where("key is not null").groupBy("key").agg(F.min("nid").alias("nid"), F.count("*").alias("copies")))
+    nodes = rows.select("nid", "embedding").join(distinct.select("nid", "copies"), "nid").withColumn("dim", F.size("embedding"))
+    found = cut(links(nodes, threshold, scratch))
+    narrow = cut(rows.select("id", "key", "nid"))
+    scratch.remove()
+    linked = found.where("a is not null").groupBy(F.col("a").alias("nid")).agg(F.sum("n").alias("others"))
+    comp = components(found.where("a is not null"))
+    named = cut(distinct.join(linked, "nid", "left").join(comp.withColumnRenamed("node", "nid"), "nid", "left")
+                .select("key", (F.coalesce("others", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("component", "nid").alias("comp")))
+    total = narrow.count()
+    with_key = narrow.where("key is not null")
+    met = join_skewed(with_key, named, "key", cut(heavy_keys(with_key, "key", total))).select("id", "n_links", "comp")
+    alone = narrow.where("key is null").select("id", F.lit(0).alias("n_links"), F.col("nid").alias("comp"))
+    every = cut(met.unionByName(alone))
+    least = cut(every.groupBy("comp").agg(F.min("id").alias("component_id"), F.count("*").alias("size")))
+    heavy = least.where(F.col("size") * HEAVY > total).select("comp")
+    return join_skewed(every, least.drop("size"), "comp", heavy).select(F.col("id").alias(id_col), F.col("n_links").cast("long").alias("n_links"), "component_id", F.col("id").eqNullSafe(F.col("component_id")).alias("kept"))
 
 
 QUERY = "op8_sharded_hnsw"

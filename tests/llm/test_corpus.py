@@ -184,17 +184,44 @@ def test_sketch_estimates_similarity():
     assert abs(same - prob_minhash.probability_jaccard(a, ca, b, cb)) < 0.03
 
 
-def test_hnsw(spark):
+def brute_force(ids, v):
+    """n_links and component of each vector by all pairs."""
+    x = np.array(v, dtype=float)
+    x /= np.abs(x).max(axis=1, keepdims=True)
+    near = (x @ x.T) / (np.linalg.norm(x, axis=1)[:, None] * np.linalg.norm(x, axis=1)[None, :]) >= 0.95
+    root = list(range(len(ids)))
+
+    def find(k):
+        while root[k] != k:
+            root[k] = root[root[k]]
+            k = root[k]
+        return k
+
+    for i, j in np.argwhere(near).tolist():
+        root[find(i)] = find(j)
+    least = {}
+    for k, i in enumerate(ids):
+        least[find(k)] = min(least.get(find(k), i), i)
+    return {i: (int(near[k].sum()) - 1, least[find(k)]) for k, i in enumerate(ids)}
+
+
+def test_hnsw(spark, monkeypatch):
+    monkeypatch.setattr(hnsw, "LEAST_ROWS", 200)  # several shards
     rng = np.random.default_rng(3)
     centres = rng.normal(size=(60, 16))
-    v = [(centres[k % 60] + rng.normal(scale=0.08, size=16) * (k % 3)).tolist() for k in range(600)] + [None, [0.0] * 16, [float("nan")] * 16, [1.0] * 4]
-    got = {r["vec_id"]: r for r in hnsw.annotate(spark.createDataFrame([(i, x, 0) for i, x in enumerate(v)], "vec_id long, embedding array<double>, label int")).collect()}
-    x = np.array(v[:600])
-    x /= np.linalg.norm(x, axis=1, keepdims=True)
-    want = (x @ x.T >= 0.95).sum(axis=1) - 1
-    found = np.array([got[i]["n_links"] for i in range(600)])
-    assert (found <= want).all() and found.sum() >= 0.98 * want.sum()
-    assert all(got[i]["n_links"] == 0 and got[i]["kept"] for i in range(600, 604))
+    v = [(centres[k % 60] + rng.normal(scale=0.08, size=16) * (k % 3)).tolist() for k in range(900)]
+    v += [v[5]] * 40 + [[1e200] * 16, [2e200] * 16, [3e-200, *[0.0] * 15], [1e-200, *[0.0] * 15]]  # copies, and squares out of range
+    ids = [int(i) for i in rng.permutation(5 * len(v))[: len(v)]]
+    want = brute_force(ids, v)
+    odd = [None, [0.0] * 16, [float("nan")] * 16, [1.0] * 4]
+    rows = [*zip(ids, v, strict=True), *((10_000 + k, x) for k, x in enumerate(odd)), (None, [5.0, 1.0])]
+    got = hnsw.annotate(spark.createDataFrame([(i, x, 0) for i, x in rows], "vec_id long, embedding array<double>, label int")).collect()
+    assert len(got) == len(rows)
+    by = {r["vec_id"]: r for r in got}
+    assert sum(by[i]["n_links"] for i in ids) >= 0.99 * sum(n for n, _ in want.values()) and all(by[i]["n_links"] <= want[i][0] for i in ids)
+    assert sum(by[i]["component_id"] == want[i][1] for i in ids) >= 0.99 * len(ids)
+    assert all(by[i]["kept"] == (by[i]["component_id"] == i) for i in ids)
+    assert all(by[k]["n_links"] == 0 and by[k]["kept"] for k in (10_000, 10_001, 10_002, 10_003))
     assert hnsw.annotate(spark.createDataFrame([], "vec_id long, embedding array<float>, label int")).count() == 0
 
 
