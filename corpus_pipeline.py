@@ -15,8 +15,9 @@ from imprecise_trends.llm.common import stored
 def reject_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Operator 3: rows that score below the cut-off, with the columns of documents."""
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
-    kept = toxicity.scored(docs, toxicity.fit(docs, labels), score_col="_score")
-    return kept.where(F.col("_score") < toxicity.CUT_OFF).select(*(F.col(f"`{c}`") for c in docs.columns))
+    name = next(n for n in (f"_score{k}" for k in range(len(docs.columns) + 1)) if n not in docs.columns)
+    kept = toxicity.scored(docs, toxicity.fit(docs, labels), score_col=name)
+    return kept.where(F.col(name) < toxicity.CUT_OFF).select(*(F.col(f"`{c}`") for c in docs.columns))
 
 
 def drop_exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -21,7 +21,6 @@ from functools import lru_cache
 from itertools import chain
 
 import numpy as np
-import pandas as pd
 import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -30,7 +29,7 @@ from pyspark.sql import functions as F
 SPACE = r"\t-\r \x85\xa0  -     　"
 WORDS = regex.compile(rf"'s|'t|'re|'ve|'m|'ll|'d| ?\p{{L}}+| ?\p{{N}}+| ?[^{SPACE}\p{{L}}\p{{N}}]+|[{SPACE}]+(?![^{SPACE}])|[{SPACE}]+")
 SEAM = regex.compile(rf"(?<=[^{SPACE}])(?=[{SPACE}])")
-MEMO_ROWS = 300_000
+MEMO_ROWS = 100_000
 FOREVER = np.int64(1 << 40)
 FOREVER_INT = 1 << 62
 PIECE = 1 << 20
@@ -270,20 +269,22 @@ def encode(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", voca
     schema = f"`{id_col}` {docs.schema[id_col].dataType.simpleString()}, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids binary" * keep_ids + ", decoded string" * keep_decoded
 
     def run(batches):
+        import pyarrow as pa
+
         bpe = coder(sent.value)
-        for batch in batches:
-            for at in range(0, len(batch), SLICE):
-                part = batch.iloc[at : at + SLICE]
-                rows = []
-                for ids in bpe.encode_many(part["text"]):
+        types = {"n_tokens": pa.int64(), "ids_sha256": pa.string(), "decoded_sha256": pa.string(), "ids": pa.binary(), "decoded": pa.string()}
+        names = [*list(types)[:3], *["ids"][:keep_ids], *["decoded"][:keep_decoded]]
+        for batch in batches:  # ids stay as Arrow has them
+            for at in range(0, batch.num_rows, SLICE):
+                part, rows = batch.slice(at, SLICE), []
+                for ids in bpe.encode_many(part.column("text").to_pylist()):
                     back = bpe.decode(ids)
                     row = (len(ids) // 4, hashlib.sha256(ids).hexdigest(), hashlib.sha256(back.encode()).hexdigest())
                     rows.append((*row, *[ids][:keep_ids], *[back][:keep_decoded]))
-                out = pd.DataFrame(rows, columns=["n_tokens", "ids_sha256", "decoded_sha256", *["ids"][:keep_ids], *["decoded"][:keep_decoded]])
-                out.insert(0, id_col, part["id"].to_numpy())
-                yield out
+                yield pa.RecordBatch.from_arrays([part.column("id"), *(pa.array(x, type=types[n]) for n, x in zip(names, zip(*rows, strict=True), strict=True))], names=[id_col, *names])
+        bpe.memo.clear()
 
-    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInPandas(run, schema)
+    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, schema)
 
 
 QUERY = "op9_speculative_bpe"

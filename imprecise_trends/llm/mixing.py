@@ -14,8 +14,9 @@ The mix itself is decided on ids, sources, sizes and a digest of each row; whole
 that digest, to meet the decisions. Rows equal in all columns travel as one, with the sum of their copies.
 
 Cases: a null text has size 0 and takes nothing. A null source is a source of its own, last. A source
-without words has target 0. Null or repeated ids are ordered by id after the hash; equal rows may swap
-places, which leaves the result as a bag unchanged. An empty table gives an empty result. Columns of
+without words has target 0. The hash is of the id, and of the text where the id is null, which keeps rows without an id apart;
+ties are ordered by id, size and text, so only rows equal in all of these may swap places, which leaves the result as a bag
+unchanged. An empty table gives an empty result. Columns of
 any name pass through.
 """
 
@@ -62,14 +63,15 @@ def _class(size: Column) -> Column:
     return bits * 8 + F.expr("shiftright(size, greatest(length(bin(size)) - 3, 0))")
 
 
-def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", seed: str = "mix", max_repeat: int = MAX_REPEAT, weight: Column | None = None, size: Column | None = None, tie: str | None = None) -> DataFrame:
+def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", seed: str = "mix", max_repeat: int = MAX_REPEAT, weight: Column | None = None, size: Column | None = None, digest: Column | None = None) -> DataFrame:
     """(row, size, source_size, target, copies): each row of docs as a struct, with its copies in the mix.
 
-    tie: a column that orders rows of equal id.
+    size and digest: of the text, where they are known already.
     """
     size = size if size is not None else words(text_col)
-    rows = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"), F.col(id_col).alias("id"), F.col(source_col).alias("source"), size.alias("size"))
-    rows = rows.withColumn("class", _class(F.col("size"))).withColumn("hash", F.md5(F.concat(F.lit(seed), F.coalesce(F.col("id").cast("string"), F.lit("")))))
+    digest = digest if digest is not None else F.md5(F.coalesce(F.col(text_col), F.lit("")))
+    rows = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"), F.col(id_col).alias("id"), F.col(source_col).alias("source"), size.alias("size"), digest.alias("digest"))
+    rows = rows.withColumn("class", _class(F.col("size"))).withColumn("hash", F.md5(F.concat(F.lit(seed), F.coalesce(F.col("id").cast("string"), F.concat(F.lit("?"), "digest")))))
     classes = cut(rows.groupBy("source", "class").agg(F.count("*").alias("n"), F.sum("size").alias("words")))
     before = Window.partitionBy("source").orderBy("class").rowsBetween(Window.unboundedPreceding, -1)
     to = targets(classes.groupBy("source").agg(F.sum("words").alias("source_size")), max_repeat, weight)
@@ -84,7 +86,7 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     buckets = narrow.groupBy("source", "class", "bucket").agg(F.count("*").alias("in_bucket"))
     ahead = Window.partitionBy("source", "class").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
     buckets = buckets.select(F.col("source").alias("s"), F.col("class").alias("c"), F.col("bucket").alias("b"), F.coalesce(F.sum("in_bucket").over(ahead), F.lit(0)).alias("buckets_before"))
-    local = F.row_number().over(Window.partitionBy("source", "class", "bucket").orderBy("hash", F.asc_nulls_last("id"), *([F.col(f"row.`{tie}`")] if tie else [])))
+    local = F.row_number().over(Window.partitionBy("source", "class", "bucket").orderBy("hash", F.asc_nulls_last("id"), "size", "digest"))
     placed = keyed.withColumn("local", local).join(buckets, F.col("source").eqNullSafe(F.col("s")) & (F.col("class") == F.col("c")) & (F.col("bucket") == F.col("b")))
     rank = F.col("classes_before") + F.col("buckets_before") + F.col("local")
     each = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0))
@@ -98,7 +100,7 @@ def mixed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sourc
     columns = [F.col(f"`{c}`") for c in docs.columns]
     key = F.md5(F.concat_ws("|", *(F.coalesce(F.md5(c.cast("string")), F.lit("-")) for c in columns))).alias("key")
     narrow = cut(docs.select(F.col(id_col).alias("id"), F.col(source_col).alias("source"), (size if size is not None else words(text_col)).alias("size"), key))
-    decided = mix(narrow, "id", source_col="source", size=F.col("size"), tie="key", **options).select("row.key", "copies")
+    decided = mix(narrow, "id", source_col="source", size=F.col("size"), digest=F.col("key"), **options).select("row.key", "copies")
     total = decided.groupBy("key").agg(F.sum("copies").alias("total")).where("total > 0")
     # copies in chunks, so that no row's list of copies is long
     chunk = F.explode(F.sequence(F.lit(0).cast("long"), F.col("total") - 1, F.lit(CHUNK).cast("long")))
@@ -110,11 +112,11 @@ def mixed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sourc
 QUERY = "op2_systematic_source_mixing"
 ORACLE = r"""
 with rows as (
-  select doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+'))::bigint as size from documents),
+  select doc_id, source, md5(coalesce(text, '')) as digest, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+'))::bigint as size from documents),
 placed as (
-  select *, length(bin(size)) * 8 + (size >> greatest(length(bin(size)) - 3, 0)) as class, md5('mix' || coalesce(doc_id::varchar, '')) as hash from rows),
+  select *, length(bin(size)) * 8 + (size >> greatest(length(bin(size)) - 3, 0)) as class, md5('mix' || coalesce(doc_id::varchar, '?' || digest)) as hash from rows),
 ranked as (
-  select *, row_number() over (partition by source order by class, hash, doc_id nulls last) as rank from placed),
+  select *, row_number() over (partition by source order by class, hash, doc_id nulls last, size, digest) as rank from placed),
 sources as (
   select source, sum(size)::bigint as source_size, 3 * sum(size)::bigint as cap, row_number() over (order by source nulls last) as place from rows group by source),
 weighed as (select *, (place - 1) % 3 + 1 as weight from sources),
@@ -136,5 +138,5 @@ from ranked join each on ranked.source is not distinct from each.source
 
 def query(spark, sf_dir):
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    sized = cut(docs.select("doc_id", "source", words("text").alias("size")))
-    return mix(sized, size=F.col("size")).select("row.doc_id", "size", "source_size", "target", (F.col("copies") * F.col("size")).cast("long").alias("taken"))
+    sized = cut(docs.select("doc_id", "source", words("text").alias("size"), F.md5(F.coalesce("text", F.lit(""))).alias("digest")))
+    return mix(sized, size=F.col("size"), digest=F.col("digest")).select("row.doc_id", "size", "source_size", "target", (F.col("copies") * F.col("size")).cast("long").alias("taken"))

@@ -17,11 +17,10 @@ section with no tokens; rows repeat as they are; an empty table gives an empty r
 from __future__ import annotations
 
 import numpy as np
-import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .bpe import coder, read_vocabulary
+from .bpe import SLICE, coder, read_vocabulary
 
 
 def line_starts(data: bytes) -> np.ndarray:
@@ -65,24 +64,25 @@ def count_tokens(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     schema = f"`{id_col}` {docs.schema[id_col].dataType.simpleString()}, n_tokens long, n_sections long, n_crossing long, section_starts array<long>, section_tokens array<{kind}>"
 
     def run(batches):
+        import pyarrow as pa
+
         bpe = coder(sent.value)
-        for batch in batches:
-            rows = []
-            every = [[p if isinstance(p, str) else "" for p in parts] for parts in zip(*(batch[f"f{k}"] for k in range(len(columns))), strict=True)]
-            for parts, ids in zip(every, bpe.encode_many("".join(p) for p in every), strict=True):
-                data = "".join(parts).encode()
-                lengths = bpe.token_len[np.frombuffer(ids, dtype="<u4")]
-                if fields:
-                    starts = np.cumsum([0, *(len(p.encode()) for p in parts[:-1])]).astype(np.int64)
-                else:
-                    starts = line_starts(data)
-                counts, crossing = attribute(lengths, starts, len(data), rule)
-                rows.append((len(lengths), len(starts), crossing, starts, counts))
-            out = pd.DataFrame(rows, columns=["n_tokens", "n_sections", "n_crossing", "section_starts", "section_tokens"])
-            out.insert(0, id_col, batch["id"].to_numpy())
-            yield out
-
-    return docs.select(F.col(id_col).alias("id"), *(F.col(c).cast("string").alias(f"f{k}") for k, c in enumerate(columns))).mapInPandas(run, schema)
+        types = [pa.int64()] * 3 + [pa.list_(pa.int64()), pa.list_(pa.float64() if rule == "share" else pa.int64())]
+        names = ["n_tokens", "n_sections", "n_crossing", "section_starts", "section_tokens"]
+        for batch in batches:  # ids stay as Arrow has them
+            for at in range(0, batch.num_rows, SLICE):
+                part, rows = batch.slice(at, SLICE), []
+                every = [[p or "" for p in parts] for parts in zip(*(part.column(f"f{k}").to_pylist() for k in range(len(columns))), strict=True)]
+                for parts, ids in zip(every, bpe.encode_many("".join(p) for p in every), strict=True):
+                    data = "".join(parts).encode()
+                    lengths = bpe.token_len[np.frombuffer(ids, dtype="<u4")]
+                    starts = np.cumsum([0, *(len(p.encode()) for p in parts[:-1])]).astype(np.int64) if fields else line_starts(data)
+                    counts, crossing = attribute(lengths, starts, len(data), rule)
+                    rows.append((len(lengths), len(starts), crossing, starts, counts))
+                yield pa.RecordBatch.from_arrays([part.column("id"), *(pa.array(x, type=t) for x, t in zip(zip(*rows, strict=True), types, strict=True))], names=[id_col, *names])
+        bpe.memo.clear()
+
+    return docs.select(F.col(id_col).alias("id"), *(F.col(c).cast("string").alias(f"f{k}") for k, c in enumerate(columns))).mapInArrow(run, schema)
 
 
 QUERY = "op1_offset_mapped_token_counts"

@@ -23,7 +23,6 @@ import hashlib
 import uuid
 from urllib.parse import quote
 
-import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -32,6 +31,19 @@ from .common import shared_dir, stored
 FILE_BYTES = 64 << 20
 RANGE_BYTES, GAP_BYTES = 4 << 20, 64 << 10
 INDEX = "page_id long, url string, file string, offset long, length long, payload_digest string, payload_bytes long, record_type string, refers_to long"
+READ = "page_id long, url string, payload_bytes long, payload_digest string, record_type string, refers_to long, payload binary"
+TASKS = 20_000
+ROWS_AT_ONCE = 256
+
+
+def _batch(rows: list[tuple], schema: str):
+    """An Arrow batch of rows: whole numbers stay whole, nulls or not."""
+    import pyarrow as pa
+
+    types = {"long": pa.int64(), "string": pa.string(), "binary": pa.binary()}
+    fields = [x.split() for x in schema.split(", ")]
+    columns = list(zip(*rows, strict=True)) if rows else [()] * len(fields)
+    return pa.RecordBatch.from_arrays([pa.array(c, type=types[k]) for c, (_, k) in zip(columns, fields, strict=True)], names=[n for n, _ in fields])
 
 
 def payload_digest(data: bytes) -> str:
@@ -84,34 +96,33 @@ def write(pages: DataFrame, folder: str, id_col: str = "page_id", url_col: str =
         out, name, at = None, "", 0
         try:
             for batch in batches:
-                index = []
-                for page_id, url, html_, refers in zip(batch["page_id"], batch["url"], batch["html"], batch["refers_to"], strict=True):
-                    page_id, refers = (None if pd.isna(x) else int(x) for x in (page_id, refers))
-                    if out is None or at >= file_bytes:
-                        if out is not None:
-                            out.close()
-                        name, at = f"{root}/{uuid.uuid4().hex}.warc.gz", 0
-                        out = store.open_output_stream(name, compression=None)
-                    payload = html_.encode()
-                    kind, digest = "response" if refers is None else "revisit", payload_digest(payload)
-                    member = gzip.compress(record(page_id, url, payload, digest, kind, refers), 5, mtime=0)
-                    out.write(member)
-                    index.append((page_id, url, name, at, len(member), digest, len(payload), kind, refers))
-                    at += len(member)
-                got = pd.DataFrame(index, columns=[x.split()[0] for x in INDEX.split(", ")], dtype=object)
-                yield got
+                for begin in range(0, batch.num_rows, ROWS_AT_ONCE):
+                    index = []
+                    for page_id, url, html_, refers in zip(*(batch.slice(begin, ROWS_AT_ONCE).column(c).to_pylist() for c in ("page_id", "url", "html", "refers_to")), strict=True):
+                        if out is None or at >= file_bytes:
+                            if out is not None:
+                                out.close()
+                            name, at = f"{root}/{uuid.uuid4().hex}.warc.gz", 0
+                            out = store.open_output_stream(name, compression=None)
+                        payload = html_.encode()
+                        kind, digest = "response" if refers is None else "revisit", payload_digest(payload)
+                        member = gzip.compress(record(page_id, url, payload, digest, kind, refers), 5, mtime=0)
+                        out.write(member)
+                        index.append((page_id, url, name, at, len(member), digest, len(payload), kind, refers))
+                        at += len(member)
+                    yield _batch(index, INDEX)
         finally:
             if out is not None:
                 out.close()
 
-    return stored(joined.mapInPandas(run, INDEX))
+    return stored(joined.mapInArrow(run, INDEX))
 
 
 def read(index: DataFrame, folder: str, range_bytes: int = RANGE_BYTES, gap_bytes: int = GAP_BYTES) -> DataFrame:
     """Reads the records of the selected index rows back: (page_id, url, payload_bytes, payload_digest, record_type, refers_to, payload)."""
-    near = index.select("file", "offset", "length").withColumn("stretch", F.floor(F.col("offset") / (8 * range_bytes)))
-    near = near.repartition("file", "stretch").sortWithinPartitions("file", "offset")
-    schema = "page_id long, url string, payload_bytes long, payload_digest string, record_type string, refers_to long, payload binary"
+    near = index.select("file", "offset", "length").withColumn("stretch", F.floor(F.col("offset") / range_bytes))
+    size = near.agg(F.sum("length")).first()[0] or 0  # as many tasks as there are ranges, of the archives' size and not the index's
+    near = near.repartition(min(size // range_bytes + 1, TASKS), "file", "stretch").sortWithinPartitions("file", "offset")
 
     def run(batches):
         from pyarrow import fs
@@ -121,7 +132,7 @@ def read(index: DataFrame, folder: str, range_bytes: int = RANGE_BYTES, gap_byte
         def ranges():
             held: list[tuple[str, int, int]] = []
             for batch in batches:
-                for x in zip(batch["file"], batch["offset"], batch["length"], strict=True):
+                for x in zip(*(batch.column(c).to_pylist() for c in ("file", "offset", "length")), strict=True):
                     if held and (x[0] != held[0][0] or x[1] - (held[-1][1] + held[-1][2]) > gap_bytes or x[1] + x[2] - held[0][1] > range_bytes):
                         yield held
                         held = []
@@ -141,9 +152,9 @@ def read(index: DataFrame, folder: str, range_bytes: int = RANGE_BYTES, gap_byte
                     raise ValueError(f"record at {offset} doesn't match its digest")
                 ids = [int(x) if (x := fields.get(k)) is not None else None for k in ("X-Page-Id", "X-Refers-To-Page-Id")]
                 rows.append((ids[0], fields.get("WARC-Target-URI"), stated, digest, kind, ids[1], payload if kind == "response" else None))
-            yield pd.DataFrame(rows, columns=[x.split()[0] for x in schema.split(", ")], dtype=object)
+            yield _batch(rows, READ)
 
-    return near.mapInPandas(run, schema)
+    return near.mapInArrow(run, READ)
 
 
 QUERY = "op7_indexed_warc"

@@ -1,3 +1,4 @@
+import base64
 import hashlib
 import random
 import re
@@ -73,6 +74,67 @@ def test_token_counts(docs):
     assert all(sum(r["section_tokens"]) == r["n_tokens"] for r in token_counts.count_tokens(docs).collect())
 
 
+BIG = [2**60 + 1, 2**60 + 3, None, -(2**62) - 1]
+
+
+def test_large_and_null_ids_stay_whole(spark, tmp_path):
+    d = spark.createDataFrame([(i, f"text {k}") for k, i in enumerate(BIG)], "doc_id long, text string")
+    for got in (bpe.encode(d), token_counts.count_tokens(d), token_counts.count_tokens(d, fields=["text", "doc_id"])):
+        assert sorted(r["doc_id"] or 0 for r in got.collect()) == sorted(i or 0 for i in BIG)
+    pages = spark.createDataFrame([(i, None, h) for i in BIG for h in ("same", "own" + str(i))], "page_id long, url string, html string")
+    index = warc.write(pages, f"file://{tmp_path}/big")
+    rows = warc.read(index, f"file://{tmp_path}/big").collect()
+    assert len(rows) == 8 and sorted(r["page_id"] or 0 for r in rows) == sorted([i or 0 for i in BIG] * 2)
+    first = min(i for i in BIG if i)
+    assert sorted((r["page_id"] or 0, r["refers_to"]) for r in rows if r["record_type"] == "revisit") == sorted((i or 0, first) for i in BIG if i != first)
+
+
+def test_warc_query_against_brute_force(spark, tmp_path):
+    rng = random.Random(2)
+    given = [(k, f"http://h/{k}", rng.choice([None, "", "a", "bé", "long " * 900])) for k in rng.sample(range(10**6), 300)]
+    spark.createDataFrame(given, "page_id long, url string, html string").repartition(5).write.parquet(str(tmp_path / "pages.parquet"))
+    least = {}
+    for i, _, h in given:
+        least[h or ""] = min(least.get(h or "", i), i)
+    want = {}
+    for i, _, h in given:
+        data, first = (h or "").encode(), least[h or ""]
+        want[i] = (len(data), base64.b32encode(hashlib.sha1(data).digest()).decode(), "response" if i == first else "revisit", None if i == first else first)
+    assert {r["page_id"]: tuple(r)[1:] for r in warc.query(spark, str(tmp_path)).collect()} == want
+
+
+def test_token_count_query_against_brute_force(spark, tmp_path):
+    from imprecise_trends import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    library = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    rng = random.Random(9)
+    texts = [None, "", "\n", "a\n\n\n b", "日本\n語 é", *("".join(rng.choice("ab cé\n日 .") for _ in range(rng.randint(1, 400))) for _ in range(60))]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    for r in token_counts.query(spark, str(tmp_path)).collect():
+        data = (texts[r["doc_id"]] or "").encode()
+        starts = [0, *(k + 1 for k, c in enumerate(data[:-1]) if c == 10)]
+        lengths = [len(coder_bytes(library, i)) for i in library.encode(texts[r["doc_id"]] or "", add_special_tokens=False).ids]
+        counts, at, crossing = [0] * len(starts), 0, 0
+        for n in lengths:
+            head, tail = (max(k for k, s in enumerate(starts) if s <= x) for x in (at, at + n - 1))
+            counts[head] += 1
+            crossing += head != tail
+            at += n
+        assert (r["n_tokens"], r["n_sections"], r["n_crossing"], r["section_starts"], r["section_tokens"]) == (len(lengths), len(starts), crossing, starts, counts)
+
+
+def coder_bytes(library, token):
+    return bpe.coder(bpe.read_vocabulary()).token_bytes[token]
+
+
+def test_mix_does_not_depend_on_partitions(spark):
+    rows = [(None if k % 3 else 7, "w " * (k % 41), "s" if k % 2 else None) for k in range(900)]
+    d = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    bags = [sorted((str(r["row"]), r["size"], r["copies"]) for r in mixing.mix(d.repartition(n)).collect()) for n in (1, 7)]
+    assert bags[0] == bags[1]
+
+
 def test_warc_round_trip(spark, tmp_path):
     pages = spark.createDataFrame([(1, "http://a b/é", "<p>x</p>"), (2, None, "<p>x</p>"), (3, "u", None), (4, "u", ""), (5, "v", "long " * 9000)], "page_id long, url string, html string")
     index = warc.write(pages, f"file://{tmp_path}/w")
@@ -240,19 +302,37 @@ def test_block_max_is_exact():
         sims = full[:, ids] @ w
         near = index.nearest(ids, w, 10)
         assert np.allclose([s for s, _ in near], np.sort(sims[sims > 0])[::-1][:10])
-    assert index.visited < index.asked * len(index.sizes)
+    assert index.visited < index.asked * index.n
 
 
 def test_toxicity(spark, docs, empty):
     rng = random.Random(6)
-    rows = [(i, " ".join([rng.choice("the of and to a in is".split()) for _ in range(40)] + (["scum", "moron"] if i % 5 == 0 else [])), int(i % 5 == 0)) for i in range(600)]
+    rows = [(i, " ".join([rng.choice("the of and to a in is".split()) for _ in range(40)] + ([f"rare{i}"] if i % 3 else []) + (["scum", "moron"] if i % 5 == 0 else [])), int(i % 5 == 0)) for i in range(600)]
     d = spark.createDataFrame([(i, t) for i, t, _ in rows], "doc_id long, text string")
     labels = spark.createDataFrame([(i, y) for i, _, y in rows] + [(None, 1), (3, None)], "doc_id long, toxic int")
-    got = {r["doc_id"]: r["score"] for r in toxicity.scored(d, toxicity.fit(d, labels)).collect()}
-    assert all((got[i] >= 0.3) == bool(y) for i, _, y in rows)
+    model = toxicity.fit(d, labels)
+    got = {r["doc_id"]: r for r in toxicity.scored(d, model, evidence_col="evidence").collect()}
+    assert all((got[i]["score"] >= 0.3) == bool(y) for i, _, y in rows)
+    # neighbours by brute force over every term of every example, the text itself left out
+    inside = [k for k in range(600) if model.own.get(hashlib.md5(rows[k][1].encode()).digest()) is not None]
+    assert len(inside) == len(model.docs) > 400 and any(f"rare{k}" in rows[k][1] for k in inside)
+    full = np.zeros((600, len(model.known)))
+    text, term, n = toxicity.term_counts([t for _, t, _ in rows], model.known)
+    full[text, term.astype(int)] = (1 + np.log(n)) * model.factor[term.astype(int)]
+    full /= np.linalg.norm(full, axis=1, keepdims=True)
+    for i in range(0, 600, 7):
+        sims = np.sort(full[[k for k in inside if k != i]] @ full[i])[::-1][: toxicity.NEIGHBOURS]
+        assert np.allclose([e["similarity"] for e in got[i]["evidence"]], sims[sims > 0], atol=1e-9)
+        assert str(i) not in {e["example"] for e in got[i]["evidence"]}
     none = toxicity.fit(docs, labels.limit(0))
     assert all(r["score"] == 0 for r in toxicity.scored(docs, none).collect())
     assert toxicity.scored(empty, none).count() == 0
+    named = d.limit(3).selectExpr("concat('doc ', doc_id) as doc_id", "text", "1 as _0", "2 as _got")
+    assert toxicity.scored(named, model, evidence_col="evidence").columns == [*named.columns, "score", "evidence"]
+    with pytest.raises(ValueError, match="already"):
+        toxicity.scored(d.withColumn("score", F.lit(1)), model)
+    odd = spark.createDataFrame([("a", None, 1), ("b", "scum moron", 1), ("b", "scum moron", 1), (None, "the", 0)], "doc_id string, text string, y int")
+    assert toxicity.scored(odd, toxicity.fit(odd, odd.selectExpr("doc_id", "y as toxic"))).count() == 4
 
 
 def test_pipeline_stages(spark, small):

@@ -5,7 +5,7 @@ def test_mixed_rows(spark):
     rows = [(i % 50 if i % 7 else None, "w " * (i % 23), "s%d" % (i % 3 * i % 2)) for i in range(400)]
     d = spark.createDataFrame(rows + rows[:100], "doc_id long, text string, source string")
     want = Counter()
-    for r in mixing.mix(d, tie="text").collect():
+    for r in mixing.mix(d).collect():
         want[tuple(r["row"])] += r["copies"]
     got = Counter(tuple(r) for r in mixing.mixed(d).collect())
     sizes = lambda c: Counter({k: v for k, v in c.items() if v})
