@@ -3,7 +3,9 @@
 A text matches a template if some window of its words, twice as many as the template has, holds at least
 ceil(threshold x n) of the template's n distinct words. Windows run over line ends, so a wrapped notice is found,
 and words that lie further apart on one line are not a notice. Blocks overlap so that each window lies whole in
-one; those that hold enough words of no template at all are left out early. The join is exact: words are put in one global order, rarest first, by the
+one; those that hold enough words of no template at all are left out early. Before that, a text is looked at as a whole: a match
+leaves out n - need words at most, so of any n - need + 1 words of a template it holds one, and a text without any of the longest
+such words of some template is done. The join is exact: words are put in one global order, rarest first, by the
 number of blocks left of the whole corpus that hold them; a matching block must share one of the template's
 first n - need + 1 words, and must do so within its own prefix (prefix filter); it must have `need` words
 at all (length filter); and the words from the shared one on must suffice on both sides (positional
@@ -86,6 +88,8 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", templa
     known = sorted({w for r in rows for w in r[1]})
     fewest = min(r[3] for r in rows)
     low = ascii_lower(F.col(text_col))
+    anchors = sorted({w for r in rows for w in sorted(r[1], key=lambda w: (-len(w), w))[: r[2] - r[3] + 1]})
+    may_hold = low.rlike("(?:^|[\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F])(?:" + "|".join(anchors) + ")(?:$|[\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F])")
     stride = max(r[4] for r in rows)
     given = spark.range(1).select(F.explode(F.array(*(F.struct(F.lit(k).alias("tid"), F.lit(r[0]).alias("label"), F.array(*map(F.lit, r[1])).alias("words"), F.lit(r[2]).alias("n"), F.lit(r[3]).alias("need"), F.lit(r[4]).alias("wide")) for k, r in enumerate(rows)))).alias("t")).select("t.*")
 
@@ -109,7 +113,7 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", templa
         return bound(F.array_distinct(block["word"]), lambda held: some(held) & of_any(held))
 
     text_words = F.split(F.trim(F.regexp_replace(low, SEPARATORS, " ")), " ")
-    blocks = F.filter(bound(bound(text_words, chunks), paired), enough)
+    blocks = F.when(may_hold, F.filter(bound(bound(text_words, chunks), paired), enough))
     per_doc = cut(docs.select(F.col(id_col).alias("id"), *(c.alias(k) for k, c in base_columns(low).items()), blocks.alias("blocks")).withColumn("rid", F.monotonically_increasing_id()))
     held = per_doc.where(F.size("blocks") > 0).select("rid", F.posexplode("blocks").alias("block", "words"))
 
@@ -146,7 +150,7 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", templa
 
 
 QUERY = "op4_license_set_similarity"
-_VALUES = ", ".join(f"({k}, '{r[0]}', {r[1]}, {r[2]}, {r[3]})" for k, r in enumerate(template_rows(TEMPLATES, THRESHOLD)))
+_VALUES = ", ".join(f"({k}, '{r[0]}', {r[1]}, {r[2]}, {r[3]}, {r[4]})" for k, r in enumerate(template_rows(TEMPLATES, THRESHOLD)))
 _PLACES = " union all ".join(
     f"select rid, '{label}' as label, i - 1 as place from words, unnest(range(1, n_words + 1)) as s(i) where " + " and ".join(f"w[i + {k}] = '{x}'" for k, x in enumerate(phrase.split())) for phrase, label in PHRASES.items())
 ORACLE = rf"""
@@ -155,11 +159,13 @@ with docs as (
 words as (select rid, doc_id, low, regexp_extract_all(low, '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') as w, len(w) as n_words from docs),
 places as ({_PLACES}),
 base as (select rid, count(*) as n_base, min(place) as first_word, max(place) as last_word, list(distinct label) as b from places group by rid),
-templates(tid, label, t, n, need) as (values {_VALUES}),
-lines as (select rid, list_distinct(regexp_extract_all(line, '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')) as w from docs, unnest(string_split(low, chr(10))) as x(line)),
-matched as (
-  select rid, list(distinct label) as m, max(len(list_intersect(w, t)) / n) as contained
-  from lines join templates on len(w) >= need and len(list_intersect(w, t)) >= need group by rid)
+templates(tid, label, t, n, need, wide) as (values {_VALUES}),
+stands as (select rid, i as pos, w[i] as word from words, unnest(range(1, n_words + 1)) as x(i)),
+held as (select rid, tid, label, n, need, wide, pos, word from stands join (select *, unnest(t) as word from templates) using (word)),
+many as (select rid, tid from held group by rid, tid, need having count(distinct word) >= need),
+near as (select held.* from held join many using (rid, tid)),
+windows as (select a.rid, a.label, a.n, a.need, a.tid, a.pos, count(distinct b.word) as overlap from near a join near b on a.rid = b.rid and a.tid = b.tid and b.pos >= a.pos and b.pos < a.pos + a.wide group by all),
+matched as (select rid, list(distinct label) as m, max(overlap / n) as contained from windows where overlap >= need group by rid)
 select doc_id, n_words, coalesce(n_base, 0) as n_base, first_word, last_word,
        coalesce(array_to_string(list_sort(b), ','), '') as base_labels,
        coalesce(array_to_string(list_sort(list_distinct(list_concat(coalesce(b, []), coalesce(m, [])))), ','), '') as labels,

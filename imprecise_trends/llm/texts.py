@@ -90,7 +90,7 @@ def words(texts: list, digits: bool = True, beginnings: tuple[int, ...] = ()) ->
         sums = np.zeros(len(code) + 1, dtype=np.uint64)
         np.cumsum(letters[code] * up[: len(code)], out=sums[1:])
         first = down[begin]
-        part = lambda stop, kind: mixed((sums[stop] - sums[begin]) * first + np.uint64(kind) * GOLDEN)
+        part = lambda stop, kind: mixed((sums[stop] - sums[begin]) * first + np.uint64(kind * int(GOLDEN) % 2**64))
         text = numbers[np.searchsorted(starts, begin, side="right") - 1]
         yield text, part(end, 1), [np.where(end - begin > n, part(np.minimum(begin + n, end), 1 + n), np.uint64(0)) for n in beginnings]
 
