@@ -42,10 +42,10 @@ ROWS_AT_ONCE = 256
 
 
 def term_counts(texts: list, known: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(text number, term, count) of the texts' terms, by text; with `known` (sorted hashes), terms are places in it and others are left out."""
+    """(text number, term, count) of the texts' terms, by text; words are odd, beginnings even; with `known` (sorted hashes), terms are places in it and others are left out."""
     held: list[tuple[np.ndarray, np.ndarray]] = []
     for text, whole, begun in words(texts, digits=False, beginnings=BEGINNINGS):
-        for h in (whole, *begun):
+        for h in (whole | np.uint64(1), *(h & ~np.uint64(1) for h in begun)):
             on = h != 0
             if known is not None:
                 at = np.minimum(np.searchsorted(known, h), max(len(known) - 1, 0))
@@ -214,11 +214,12 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
                 cuts = [slice(a, b) for a, b in zip(ends, ends[1:], strict=False)]
                 if any(x.stop - x.start > 3 * MAX_TERMS for x in cuts):
                     raise ValueError(f"a labelled text of more than {MAX_TERMS} distinct words")
-                yield pd.DataFrame({"md5": some["md5"].to_numpy(), "y": some["y"].to_numpy(), "f": [term[x].view(np.int64) for x in cuts], "n": [n[x].astype(np.int32) for x in cuts]})
+                yield pd.DataFrame({"md5": some["md5"].to_numpy(), "y": some["y"].to_numpy(), "f": [term[x].tobytes() for x in cuts], "n": [n[x].astype(np.uint32).tobytes() for x in cuts]})
 
-    rows = sample.select("md5", "y", "text").mapInPandas(terms, "md5 string, y int, f array<long>, n array<int>").join(sample.select("md5", "id"), "md5").collect()
+    rows = sample.select("md5", "y", "text").mapInPandas(terms, "md5 string, y int, f binary, n binary").join(sample.select("md5", "id"), "md5").collect()  # packed: 12 bytes a term
     rows = sorted(rows, key=lambda r: r["md5"])
-    examples = [(r["id"], bytes.fromhex(r["md5"]), np.array(r["f"], dtype=np.int64).view(np.uint64), np.array(r["n"], dtype=np.int64), r["y"]) for r in rows]
+    examples = [(r["id"], bytes.fromhex(r["md5"]), np.frombuffer(r["f"], dtype=np.uint64), np.frombuffer(r["n"], dtype=np.uint32), r["y"]) for r in rows]
+    del rows
     nt, nc = sum(y for *_, y in examples), sum(1 - y for *_, y in examples)
     every = np.unique(np.concatenate([x[2] for x in examples])) if examples else np.empty(0, dtype=np.uint64)
     held = [np.zeros(len(every), dtype=np.int64) for _ in (0, 1)]
@@ -227,10 +228,7 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
     z = relevance(held[1], held[0], nt, nc) if nt and nc else np.zeros(len(every))
 
     # beginnings stay where they tell the labels apart; words all stay
-    whole = np.zeros(len(every), dtype=bool)
-    for r in stored(sample.select("text").mapInPandas(_whole_words, "f long").distinct()).collect() if examples else ():
-        whole[np.searchsorted(every, np.int64(r["f"]).astype(np.uint64))] = True
-    stay = whole | (z >= LEAST_Z)
+    stay = (every & np.uint64(1) == 1) | (z >= LEAST_Z)
     known_terms, z = every[stay], z[stay]
     sent = docs.sparkSession.sparkContext.broadcast(known_terms)
 
@@ -258,12 +256,6 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
     return Model(known_terms, factor, placed, balance)
 
 
-def _whole_words(batches):
-    for batch in batches:
-        found = [h for _, h, _ in words(batch["text"].tolist(), digits=False)]
-        yield pd.DataFrame({"f": np.unique(np.concatenate(found)).view(np.int64) if found else np.empty(0, dtype=np.int64)})
-
-
 def scored(docs: DataFrame, model: Model, text_col: str = "text", score_col: str = "score", evidence_col: str | None = None) -> DataFrame:
     """docs with the score of each row's whole text and, on request, its neighbours (example id as text, similarity)."""
     clash = [c for c in (score_col, evidence_col) if c in docs.columns]
