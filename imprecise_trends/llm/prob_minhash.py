@@ -197,7 +197,7 @@ def classes(docs: DataFrame, scratch: Scratch, id_col: str = "doc_id", text_col:
     member = reps.where("n > 0").select("nid", F.explode("bands").alias("bucket"))
     pivots = cut(member.groupBy("bucket").agg(F.min("nid").alias("pivot"), F.count("*").alias("size")).where("size > 1"))
     total = pivots.agg(F.sum("size")).first()[0] or 0
-    heavy = pivots.where(F.col("size") * HEAVY > total).select("bucket")
+    heavy = cut(pivots.where(F.col("size") * HEAVY > total).select("bucket"))
     in_bucket = stored(join_skewed(member, pivots.select("bucket", "pivot"), "bucket", heavy))  # only buckets with more than one member
     pairs = stored(in_bucket.where("nid <> pivot").select("nid", "pivot").distinct())
 
@@ -216,15 +216,15 @@ def classes(docs: DataFrame, scratch: Scratch, id_col: str = "doc_id", text_col:
     joined = cut(components(star))
 
     # pass 2: buckets that hold several components
-    in_comp = in_bucket.select("bucket", "nid").join(joined.withColumnRenamed("node", "nid"), "nid", "left").withColumn("comp", F.coalesce("component", "nid")).drop("component")
+    in_comp = cut(in_bucket.select("bucket", "nid").join(joined.withColumnRenamed("node", "nid"), "nid", "left").withColumn("comp", F.coalesce("component", "nid")).drop("component"))
     per = in_comp.groupBy("bucket", "comp").agg(F.count("*").alias("n"))
     open_buckets = per.groupBy("bucket").agg(F.max(F.struct("n", "comp")).alias("top"), F.count("*").alias("comps")).where("comps > 1").select("bucket", F.col("top.comp").alias("top"))
-    unsettled = cut(in_comp.join(open_buckets, "bucket").withColumn("minor", F.col("comp") != F.col("top")))
+    unsettled = cut(join_skewed(in_comp, open_buckets, "bucket", heavy).withColumn("minor", F.col("comp") != F.col("top")))
     # documents near each other share blocks: the least id passes over buckets a few times
-    near = unsettled.select("bucket", "nid", F.col("nid").alias("near"))
+    near = cut(unsettled.select("bucket", "nid", F.col("nid").alias("near")))
     for _ in range(NEARING):
         least = near.groupBy("bucket").agg(F.min("near").alias("least"))
-        of = near.select("bucket", "nid").join(least, "bucket").groupBy("nid").agg(F.min("least").alias("near"))
+        of = join_skewed(near.select("bucket", "nid"), least, "bucket", heavy).groupBy("nid").agg(F.min("least").alias("near"))
         near = cut(near.select("bucket", "nid").join(of, "nid"))
     placed = unsettled.groupBy("nid", "comp").agg(F.max("minor").alias("minor")).join(near.select("nid", "near").distinct(), "nid")
     placed = placed.join(reps.select("nid", "n"), "nid")
