@@ -346,3 +346,84 @@ def test_pipeline_stages(spark, small):
         if k in (0, 1, 2):
             assert 0.5 * docs.count() < kept.count() <= docs.count() and kept.join(docs, "doc_id", "left_anti").count() == 0
         docs = kept
+
+
+def test_pipeline_against_brute_force(spark, tmp_path):
+    import duckdb
+    from imprecise_trends import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    import corpus_pipeline
+
+    rng = random.Random(12)
+    usual = [f"word{k}" for k in range(300)]
+    texts = []
+    for k in range(140):
+        own = [rng.choice(usual) for _ in range(60)]
+        texts.append(" ".join(own + (["scum", "moron"] * 2 if k % 6 == 0 else [])))
+        if k % 5 == 1:  # near copies, and a copy in capitals
+            texts += [" ".join([*own[:59], f"last{j}"]) for j in range(3)] + [" ".join(own).upper()]
+    rows = [(i, t, "en", f"s{i % 3}" if i % 7 else None, None) for i, t in enumerate([*texts, None, "", "short one"])] + [(None, "no id here", None, "s1", 3), (7, texts[7], "en", "s1", None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").withColumn("_score0", F.lit(1))
+    spark.createDataFrame([(i, int("scum" in (t or ""))) for i, t, *_ in rows], "doc_id long, toxic int").write.parquet(str(tmp_path / "labels.parquet"))
+    stages, sf = dict(corpus_pipeline.STAGES), str(tmp_path)
+
+    def bag(df):
+        return sorted((str(r["doc_id"]), str(r["text"]), str(r["source"])) for r in df.collect())
+
+    kept = common.stored(stages["toxicity"](spark, docs, sf))
+    assert kept.columns == docs.columns
+    assert bag(kept) == sorted((str(i), str(t), str(s)) for i, t, _, s, _ in rows if "scum" not in (t or ""))
+
+    groups = {}
+    for r in kept.collect():
+        groups.setdefault((r["text"] or "").translate(str.maketrans(common.UPPER, common.LOWER)), []).append(r)
+    want = [max((r["doc_id"] is not None, r["doc_id"] or 0) for r in g) for g in groups.values()]
+    once = common.stored(stages["exact dedup"](spark, kept, sf))
+    assert sorted((r["doc_id"] is not None, r["doc_id"] or 0) for r in once.collect()) == sorted(want)
+
+    given = once.collect()
+    sets = list(map(prob_minhash.shingles, texts_of(given)))
+    root = list(range(len(given)))
+
+    def find(k):
+        while root[k] != k:
+            k = root[k]
+        return k
+
+    for a in range(len(given)):
+        for b in range(a):
+            if prob_minhash.probability_jaccard(*sets[a], *sets[b]) >= 0.8:
+                root[find(a)] = find(b)
+    least = {}
+    for k, r in enumerate(given):
+        key = (r["doc_id"] is None, r["doc_id"] or 0)
+        least[find(k)] = min(least.get(find(k), key), key)
+    far = common.stored(stages["near dedup"](spark, once, sf))
+    assert sorted((r["doc_id"] is None, r["doc_id"] or 0) for r in far.collect()) == sorted(least.values())
+    assert len(least) < len(given) - 20
+
+    con = duckdb.connect()
+    con.execute("create table documents as select * from (values " + ", ".join("(" + ", ".join("null" if v is None else str(v) if isinstance(v, int) else "'" + v + "'" for v in (r["doc_id"], r["text"], r["source"])) + ")" for r in far.collect()) + ") as t(doc_id, text, source)")
+    taken = {i: (n, source, target) for i, n, source, target in con.execute(f"select doc_id, case when size > 0 then taken // size else 0 end, source_size, target from ({mixing.ORACLE})").fetchall()}
+    mixed_docs = common.stored(stages["source mixing"](spark, far, sf))
+    got = {}
+    for r in mixed_docs.collect():
+        got[r["doc_id"]] = got.get(r["doc_id"], 0) + 1
+    per = lambda copies, source: sum(n * len((r["text"] or "").split()) for r in far.collect() if r["source"] == source for n in [copies.get(r["doc_id"], 0)])
+    for source in (None, "s0", "s1", "s2"):  # ties in the order may fall otherwise, the words taken may not differ by more than a document or two
+        assert abs(per(got, source) - per({i: n for i, (n, *_) in taken.items()}, source)) <= 130
+    assert max(got.values()) <= 3 and mixed_docs.columns == docs.columns
+
+    library = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    text_of = {r["doc_id"]: r["text"] or "" for r in far.collect()}
+    for r in stages["encoding"](spark, mixed_docs, sf).collect():
+        ids = library.encode(text_of[r["doc_id"]], add_special_tokens=False).ids
+        assert r["n_tokens"] == len(ids) and r["ids_sha256"] == hashlib.sha256(np.array(ids, dtype="<u4").tobytes()).hexdigest()
+    none = docs.limit(0)
+    for name in ("exact dedup", "near dedup", "source mixing", "encoding"):
+        assert stages[name](spark, none, sf).count() == 0
+
+
+def texts_of(rows):
+    return texts.words_of([r["text"] for r in rows])
