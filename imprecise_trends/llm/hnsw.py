@@ -4,8 +4,8 @@ Vectors are split into shards of bounded size; each shard gets a graph, written
 vectors. Each pair of shards is a row that names two files, and is searched once: the vectors of one, in
 blocks of queries, in the graph of the other (a shard's own vectors in its own graph, where each pair counts for the
 later vector's search). So every two vectors meet once, and a link counts for both. A block's beam widens until an audit
-passes: of some of its queries, all links and the nearest other vector are found by brute force, and the beam doubles
-until that share of them is reached; a query's own vector never counts. A query whose whole beam lies above the
+passes: of some of its queries, all links are found by brute force, or the nearest pairs where links are few, and the beam doubles
+until AUDIT_RECALL of them are reached; a query's own vector never counts. A query whose whole beam lies above the
 threshold widens alone, until its beam reaches below. Links are verified by cosine in double precision, vectors being scaled by
 their largest component first. A task returns one row for each linked vector, with its number of links there and one vector of
 its component there, never the links themselves; components are made by distributed union.
@@ -33,12 +33,12 @@ from .common import HEAVY, Scratch, components, cut, heavy_keys, join_skewed
 
 THRESHOLD = 0.95
 # a shard holds at most SHARD_ROWS vectors; a table of fewer is still split into up to LEAST_SHARDS of LEAST_ROWS, for parallel work
-SHARD_ROWS, SHARD_BYTES, LEAST_SHARDS, LEAST_ROWS = 65_536, 64 << 20, 16, 4_096
+SHARD_ROWS, SHARD_BYTES, LEAST_SHARDS, LEAST_ROWS = 65_536, 64 << 20, 6, 2_048
 TASKS = 20_000
-DEGREE, BUILD_BEAM, BEAM, UPPER = 12, 40, 16, 16
+DEGREE, BUILD_BEAM, BEAM, UPPER = 10, 32, 12, 16
 CHILDREN = 4  # links of the tree that keeps every point within reach
 QUERIES, BATCH = 4_096, 512
-AUDIT_QUERIES, AUDIT_RECALL = 32, 0.99
+AUDIT_QUERIES, AUDIT_PAIRS, AUDIT_RECALL = 256, 16, 0.99
 NONE = np.float32(-2)
 
 
@@ -226,14 +226,16 @@ class Graph:
     def audited(self, queries: np.ndarray, least: float, own: np.ndarray, beam: int = BEAM) -> tuple[int, int, int]:
         """The beam at which these queries' recall passes; how many points were to be found, and how many it finds.
 
-        To be found are the points above `least`, and the nearest where there is none; a query's own point isn't among them.
+        To be found are the points above `least`, or the AUDIT_PAIRS nearest pairs where those are fewer; a query's own point isn't among them.
         """
         exact = queries @ self.vectors.T
         at_home = np.flatnonzero(own >= 0)
         exact[at_home, own[at_home]] = NONE
-        lowest = np.minimum(exact.max(axis=1), least) - np.float32(1e-6)
-        wanted = exact >= lowest[:, None]
-        total = int(wanted.sum())
+        pairs = min(AUDIT_PAIRS, exact.size)
+        lowest = np.float32(min(least, max(np.partition(exact, exact.size - pairs, axis=None)[exact.size - pairs], -1)) - 1e-6)
+        some = np.flatnonzero((exact >= lowest).any(axis=1))
+        queries, own, wanted = queries[some], own[some], exact[some] >= lowest
+        total, lowest = int(wanted.sum()), np.full(len(some), lowest)
         while True:
             found = sum(int(wanted[r, p].sum()) for r, p in self.within(queries, lowest, beam, own))
             if found >= AUDIT_RECALL * total or beam >= len(self.vectors):
