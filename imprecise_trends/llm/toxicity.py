@@ -78,22 +78,22 @@ class BlockMaxIndex:
 
         self.order = np.array(sorted(range(len(vectors)), key=lambda i: (likeness(i), i)), dtype=np.int64)
         self.block, self.n = block, -(-len(vectors) // block)
-        self.most = np.zeros((n_terms, self.n), dtype=np.float32)
+        self.most = np.zeros((n_terms, self.n), dtype=np.uint8)  # weights in 255ths, rounded up: bounds stay bounds
         self.lists = []  # of each block: first posting of each term, and the postings (place, weight)
         for b in range(self.n):
             own = [vectors[i] for i in self.order[b * block : (b + 1) * block]]
             ids = np.concatenate([v[0] for v in own])
             w = np.concatenate([v[1] for v in own])
             place = np.repeat(np.arange(len(own)), [len(v[0]) for v in own])
-            np.maximum.at(self.most[:, b], ids, np.nextafter(w.astype(np.float32), np.float32(2)))
+            np.maximum.at(self.most[:, b], ids, np.minimum(np.ceil(w * 255 + 1e-9), 255).astype(np.uint8))
             by = np.argsort(ids, kind="stable")
             terms, first = np.unique(ids[by], return_index=True)
-            self.lists.append((terms, np.append(first, len(ids)), place[by], w[by]))
+            self.lists.append((terms.astype(np.int32), np.append(first, len(ids)).astype(np.int32), place[by].astype(np.int16), w[by]))
         self.visited = self.asked = 0
 
     def nearest(self, ids: np.ndarray, weights: np.ndarray, k: int, without: int = -1) -> list[tuple[float, int]]:
         """The k examples of greatest cosine, which is above 0: (cosine, example), ties by example."""
-        bound = weights @ self.most[ids]
+        bound = weights @ self.most[ids].astype(float) / 255
         sims, examples = np.empty(0), np.empty(0, dtype=np.int64)
         kth = 0.0
         self.asked += 1
@@ -216,10 +216,9 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
                     raise ValueError(f"a labelled text of more than {MAX_TERMS} distinct words")
                 yield pd.DataFrame({"md5": some["md5"].to_numpy(), "y": some["y"].to_numpy(), "f": [term[x].tobytes() for x in cuts], "n": [n[x].astype(np.uint32).tobytes() for x in cuts]})
 
-    rows = sample.select("md5", "y", "text").mapInPandas(terms, "md5 string, y int, f binary, n binary").join(sample.select("md5", "id"), "md5").collect()  # packed: 12 bytes a term
-    rows = sorted(rows, key=lambda r: r["md5"])
-    examples = [(r["id"], bytes.fromhex(r["md5"]), np.frombuffer(r["f"], dtype=np.uint64), np.frombuffer(r["n"], dtype=np.uint32), r["y"]) for r in rows]
-    del rows
+    rows = sample.select("md5", "y", "text").mapInPandas(terms, "md5 string, y int, f binary, n binary").join(sample.select("md5", "id"), "md5").toArrow().sort_by("md5")  # packed: 12 bytes a term
+    columns = [rows.column(c) for c in ("id", "md5", "f", "n", "y")]
+    examples = [(i.as_py(), bytes.fromhex(md5.as_py()), np.frombuffer(f.as_buffer(), dtype=np.uint64), np.frombuffer(n.as_buffer(), dtype=np.uint32), y.as_py()) for i, md5, f, n, y in zip(*columns, strict=True)]
     nt, nc = sum(y for *_, y in examples), sum(1 - y for *_, y in examples)
     every = np.unique(np.concatenate([x[2] for x in examples])) if examples else np.empty(0, dtype=np.uint64)
     held = [np.zeros(len(every), dtype=np.int64) for _ in (0, 1)]
@@ -243,9 +242,10 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
         seen = np.flatnonzero(total)
         yield pd.DataFrame({"i": np.concatenate([[-1], seen]), "n": np.concatenate([[n], total[seen]])})
 
-    df = {r["i"]: r["n"] for r in text.select("text").mapInPandas(document_counts, "i int, n long").groupBy("i").agg(F.sum("n").alias("n")).collect()}
-    n_docs = df.get(-1, 0)
-    idf = np.array([np.log((1 + n_docs) / (1 + df.get(i, 0))) + 1 for i in range(len(known_terms))])
+    summed = text.select("text").mapInPandas(document_counts, "i int, n long").groupBy("i").agg(F.sum("n").alias("n")).toArrow()
+    df = np.zeros(len(known_terms) + 1, dtype=np.int64)  # the last one: all documents
+    df[summed.column("i").to_numpy()] = summed.column("n").to_numpy()
+    idf = np.log((1 + df[-1]) / (1 + df[:-1])) + 1
     factor = idf * np.clip((z - LEAST_Z) / (FULL_Z - LEAST_Z), FLOOR, 1.0) if len(known_terms) else np.zeros(0)
     placed = []
     for doc, md5, f, n, y in examples:
