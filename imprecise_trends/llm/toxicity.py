@@ -33,9 +33,9 @@ from pyspark.sql import functions as F
 from .common import stored
 from .texts import words
 
-MAX_EXAMPLES, LEAST_Z, FULL_Z, FLOOR = 4_096, 4.0, 7.0, 0.01
+MAX_EXAMPLES, LEAST_Z, FULL_Z, FLOOR = 2_048, 4.0, 7.0, 0.01
 MAX_TERMS = 100_000
-NEIGHBOURS, BLOCK = 15, 128
+NEIGHBOURS, BLOCK = 15, 256
 CUT_OFF = 0.3
 BEGINNINGS = (4, 5)
 ROWS_AT_ONCE = 256
