@@ -165,7 +165,7 @@ def moving_sketch(spark, d):
 
 
 def _windowed(name, start, slide_hours):
-    expand = f"select *, tick - 1 - (tick - 1) % {slide_hours} - k * {slide_hours} as w from objs, unnest(range(0, {24 // slide_hours})) as t(k)"
+    expand = f"select *, tick - 1 - (tick - 1) % {slide_hours} - back * {slide_hours} as w from objs, unnest(range(0, {24 // slide_hours})) as t(back)"
 
     @query(name, f"with {sql.moments(sql.EVENTS)}, placed as ({expand}), {sql.sums(['event_type', 'w'], source='placed')}, {sql.lines()} select event_type, w as {start}, n, e_eta, v_eta from lines")
     def run(spark, d):
