@@ -260,13 +260,16 @@ def test_stream_updates_every_cuboid_of_a_path(spark, small, tmp_path):
 
 def test_stream_windows_sessions_and_late_events(spark, small, tmp_path):
     events = spark.read.parquet(f"{small}/events.parquet")
-    first, second = events.where("event_id < 800"), events.where("event_id >= 800").unionByName(events.where("event_id < 10"))
+    first, second = events.where("event_id < 800"), events.where("event_id between 800 and 899")
+    third = events.where("event_id >= 900").unionByName(events.where("event_id < 10"))  # a batch is held against the mark of the one before
     first.coalesce(1).write.parquet(str(tmp_path / "in"))
     read = lambda: inject.with_moments(tables.as_event_objects(stream.read(spark, str(tmp_path / "in"), events.schema, 1)))
     time.sleep(1.1)  # files come in order of their time
     second.coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    time.sleep(1.1)
+    third.coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
     live = ran(stream.windowed(read(), ["event_type"], "24 hours", "1 hour"), "windows", tmp_path)
-    assert len([p for p in live.recentProgress if p["numInputRows"]]) == 2
+    assert len([p for p in live.recentProgress if p["numInputRows"]]) == 3
     assert sum(s["numRowsDroppedByWatermark"] for p in live.recentProgress for s in p["stateOperators"]) > 0  # the ten events are behind the watermark
     batch = stream.windowed(catalog.events(spark, small), ["event_type"], "24 hours", "1 hour")
     shown = spark.table("windows").groupBy("window", "event_type").agg(F.max("n").alias("n"))
