@@ -113,6 +113,12 @@ def test_weights_are_checked(spark):
         inject.checked(bad).collect()
 
 
+@pytest.mark.parametrize("name", ["inject_lineitem_m10", "inject_lineitem_m15"])
+def test_alternatives_are_made_once(spark, small, name):
+    plan = catalog.queries()[name](spark, small)._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("div 10006000") == {"inject_lineitem_m10": 10, "inject_lineitem_m15": 15}[name]
+
+
 def test_one_tick_gives_no_slope(spark):
     one = spark.createDataFrame([(5, 2000, 10)], "tick long, em long, vm long")
     r = sketch.finalize(sketch.additive(one, [])).first()
