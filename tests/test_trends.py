@@ -318,3 +318,29 @@ def test_source_formats(spark, small, tmp_path, kind):
     w = orders.write.option("header", True)
     (w.csv if kind == "csv" else w.format(kind).save)(str(tmp_path / kind))
     assert tables.read_as(spark, str(tmp_path / kind), kind, orders.schema).agg(F.sum("o_orderkey")).first() == orders.agg(F.sum("o_orderkey")).first()
+
+
+def test_exact_tails_of_wide_cells(spark):
+    """A support of millions of points, which the product of sparse maps refuses, against one object after the other."""
+    rng = random.Random(5)
+    own = [(k, rng.randint(0, 99), 1000 + rng.randint(0, 99)) for k in range(1, 65)]
+    objects = given(spark, [(1, k, [(x, 400), (y, 600)]) for k, x, y in own])
+    low, pmf = 0, np.ones(1)
+    for k, x, y in own:
+        c = 2 * k - 65
+        gap = abs(c) * (y - x)
+        low += min(c * x, c * y)
+        pmf = (0.4 if c > 0 else 0.6) * np.pad(pmf, (0, gap)) + (0.6 if c > 0 else 0.4) * np.pad(pmf, (gap, 0))
+    eta = (low + np.arange(len(pmf))) * 6.0 / (64**3 - 64)
+    for direction, tau, want in (("rise", 1.5, eta >= 1.5), ("fall", -2.0, eta <= -2.0), ("either", 3.0, abs(eta) >= 3.0), ("between", (-1.0, 4.0), (eta >= -1) & (eta <= 4))):
+        assert abs(convolve.tails(objects, ["c"], tau, direction).first()["prob"] - pmf[want].sum()) < 1e-9
+    cells = sketch.finalize(sketch.additive(inject.nested_moments(objects), ["c"]))
+    for of, tau in (("eta", 0.5), ("theta", 600.0)):
+        assert exceptions.query(cells, objects, ["c"], tau, 0.01, prune=False, of=of).count() <= 1
+
+
+def test_tails_equal_those_of_whole_distributions(spark, small):
+    objects, by = catalog.span_events(spark, small), ["event_type", "k_bin", "span"]
+    for of, tau, direction, _ in catalog.ASKED.values():
+        whole = exceptions.tail(exceptions.values(objects, by, of), by, tau, direction, of)
+        assert rows(convolve.tails(objects, by, tau, direction, of), 9) == rows(whole, 9)
