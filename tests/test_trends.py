@@ -344,3 +344,17 @@ def test_tails_equal_those_of_whole_distributions(spark, small):
     for of, tau, direction, _ in catalog.ASKED.values():
         whole = exceptions.tail(exceptions.values(objects, by, of), by, tau, direction, of)
         assert rows(convolve.tails(objects, by, tau, direction, of), 9) == rows(whole, 9)
+
+
+@pytest.mark.parametrize("name", ["absorb_fig4", "extend_fig5", "absorb_gather", "coefficients"])
+def test_updates_and_coefficients_read_events(spark, small, name):
+    assert catalog.queries()[name](spark, small).inputFiles()[0].endswith("events.parquet")
+
+
+def test_worked_examples(spark):
+    from imprecise_trends.plans import fixtures
+
+    want = lambda *lines: sorted((f"{e:.4f}", "0.5000", f"{t:.4f}") for e, t in lines)
+    assert rows(fixtures.fig4(spark)) == want((5, -8 / 3), (5, -7 / 3))
+    assert rows(fixtures.fig5(spark)) == want((2, 4 / 3), (5.5, -10 / 3))
+    assert {tuple(r) for r in fixtures.gather(spark).collect()} == {(7, True), (8, True)}
