@@ -358,3 +358,9 @@ def test_worked_examples(spark):
     assert rows(fixtures.fig4(spark)) == want((5, -8 / 3), (5, -7 / 3))
     assert rows(fixtures.fig5(spark)) == want((2, 4 / 3), (5.5, -10 / 3))
     assert {tuple(r) for r in fixtures.gather(spark).collect()} == {(7, True), (8, True)}
+
+
+def test_answer_quality_makes_the_truth_once(spark):
+    given = lambda *c: spark.createDataFrame([(x,) for x in c], "c int")
+    got = measures.answers_quality({"a": given(1, 2, None), "b": given()}, given(1, None, 3, 4), ["c"]).collect()
+    assert {(r["method"], r["precision"], r["recall"]) for r in got} == {("a", 2 / 3, 0.5), ("b", None, 0.0)}
