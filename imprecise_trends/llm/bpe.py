@@ -4,7 +4,7 @@ Encoding a word: greedy longest match proposes tokens; a proposal is right if an
 what BPE makes of its own bytes and every adjacent pair is compatible, that is, no merge across the
 seam comes before the merges that consume the tokens at the seam. The pairs of all new words of a batch are tested
 together with arrays; only words with a failing pair go through exact merging. Words are remembered in
-a memo of bounded size, which is speed only.
+a memo of bounded size, which is speed only: two generations, so that words in use outlive a full memo.
 
 Decoding joins the tokens' bytes and reads them as UTF-8.
 
@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 SPACE = r"\t-\r \x85\xa0  -     　"
 WORDS = regex.compile(rf"'s|'t|'re|'ve|'m|'ll|'d| ?\p{{L}}+| ?\p{{N}}+| ?[^{SPACE}\p{{L}}\p{{N}}]+|[{SPACE}]+(?![^{SPACE}])|[{SPACE}]+")
 SEAM = regex.compile(rf"(?<=[^{SPACE}])(?=[{SPACE}])")
-MEMO_ROWS = 100_000
+MEMO_ROWS = 250_000  # of a generation
 FOREVER = np.int64(1 << 40)
 FOREVER_INT = 1 << 62
 PIECE = 1 << 20
@@ -88,8 +88,12 @@ class ByteBpe:
         own = {b: i for i, b in enumerate(self.token_bytes) if b and i not in self.special.values()}
         # only tokens that BPE makes of their own bytes may be proposed
         self.greedy = {b: i for b, i in own.items() if len(b) == 1 or self.merged(b) == [i]}
-        self.longest = max(map(len, self.greedy))
+        self.reach: dict[bytes, int] = {}  # longest proposal by its first three bytes
+        for b in self.greedy:
+            if len(b) > 2:
+                self.reach[b[:3]] = max(len(b), self.reach.get(b[:3], 0))
         self.memo: dict[str, bytes] = {}
+        self.older: dict[str, bytes] = {}
         self.memo_rows = memo_rows
         self.checked = self.failed = 0
         self.stop = regex.compile("|".join(regex.escape(s) for s in self.special)) if self.special else None
@@ -131,9 +135,9 @@ class ByteBpe:
 
     def proposed(self, word: bytes) -> list[int]:
         """Greedy longest match."""
-        out, at, n, greedy, longest = [], 0, len(word), self.greedy, self.longest
+        out, at, n, greedy, reach = [], 0, len(word), self.greedy, self.reach
         while at < n:
-            end = min(n, at + longest)
+            end = min(n, at + reach.get(word[at : at + 3], 2))
             while (got := greedy.get(word[at:end])) is None:
                 end -= 1
             out.append(got)
@@ -165,6 +169,9 @@ class ByteBpe:
             x, y, on = np.where(split_left, self.right[x], x)[go], np.where(split_left, y, self.left[y])[go], on[go]
         return good
 
+    def forget(self) -> None:
+        self.memo, self.older = {}, {}
+
     def learn(self, words: list[str]) -> None:
         """Adds new words to the memo."""
         raw = [w.encode() for w in words]
@@ -208,15 +215,17 @@ class ByteBpe:
 
     def encode_many(self, texts):
         """The ids of each text as little-endian unsigned 32-bit integers. New words are learnt a megabyte of text at a time."""
-        memo, held, size = self.memo, [], 0
+        held, size = [], 0
 
         def flush():  # noqa: ANN202
             words = {w for _, parts in held for p in parts if type(p) is list for w in p}
-            new = [w for w in words if w not in memo]
-            if len(memo) + len(new) > self.memo_rows:
-                memo.clear()
-                new = list(words)
-            self.learn(new)
+            new = [w for w in words if w not in self.memo]
+            if len(self.memo) + len(new) > self.memo_rows:
+                self.older, self.memo = self.memo, {}
+                new = words
+            memo, older = self.memo, self.older
+            memo.update((w, older[w]) for w in new if w in older)
+            self.learn([w for w in new if w not in memo])
             parts_of: dict[int, list[bytes]] = {}
             for k, parts in held:
                 parts_of.setdefault(k, []).extend(b"".join(map(memo.__getitem__, p)) if type(p) is list else p for p in parts)
@@ -282,7 +291,7 @@ def encode(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", voca
                     row = (len(ids) // 4, hashlib.sha256(ids).hexdigest(), hashlib.sha256(back.encode()).hexdigest())
                     rows.append((*row, *[ids][:keep_ids], *[back][:keep_decoded]))
                 yield pa.RecordBatch.from_arrays([part.column("id"), *(pa.array(x, type=types[n]) for n, x in zip(names, zip(*rows, strict=True), strict=True))], names=[id_col, *names])
-        bpe.memo.clear()
+        bpe.forget()
 
     return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, schema)
 

@@ -80,7 +80,7 @@ def count_tokens(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
                     counts, crossing = attribute(lengths, starts, len(data), rule)
                     rows.append((len(lengths), len(starts), crossing, starts, counts))
                 yield pa.RecordBatch.from_arrays([part.column("id"), *(pa.array(x, type=t) for x, t in zip(zip(*rows, strict=True), types, strict=True))], names=[id_col, *names])
-        bpe.memo.clear()
+        bpe.forget()
 
     return docs.select(F.col(id_col).alias("id"), *(F.col(c).cast("string").alias(f"f{k}") for k, c in enumerate(columns))).mapInArrow(run, schema)
 

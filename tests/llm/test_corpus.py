@@ -56,6 +56,15 @@ def test_bpe_equals_library(docs, empty):
     assert bpe.encode(docs).count() == len(ROWS) and bpe.encode(empty).count() == 0
 
 
+def test_words_in_use_outlive_a_full_memo():
+    data = bpe.read_vocabulary()
+    small, whole = bpe.ByteBpe(data, memo_rows=4), bpe.coder(data)
+    texts = [f"zzqx w{chr(97 + k)}yt" for k in range(12)]
+    assert [small.encode(t) for t in texts] == [whole.encode(t) for t in texts]
+    assert small.checked == 1 + len(texts)  # each word is learnt once, though three times as many as the memo holds
+    assert max(map(len, (small.memo, small.older))) <= 4
+
+
 def test_token_counts(docs):
     from imprecise_trends import _tokenizer_assets
     from tokenizers import Tokenizer
