@@ -5,12 +5,15 @@ from __future__ import annotations
 import tempfile
 import uuid
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: A key with more than this part of the rows is met by a broadcast row instead of a shuffle; there are fewer such keys than this.
 HEAVY = 1_024
+#: Edges that are settled in the driver's memory (16 bytes each); more are settled by joins.
+FEW_EDGES = 250_000
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -83,19 +86,40 @@ def join_skewed(rows: DataFrame, side: DataFrame, key: str, heavy: DataFrame, ho
     return some.unionByName(rest)
 
 
-def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 60) -> DataFrame:
+def least_reachable(u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(nodes, least node of the component of each) of an edge list: roots are hung below lesser ones until no edge has two."""
+    nodes, at = np.unique(np.concatenate([u, v]), return_inverse=True)
+    a, b = at[: len(u)], at[len(u) :]
+    root = np.arange(len(nodes))
+    while True:
+        x, y = root[a], root[b]
+        if (x == y).all():
+            return nodes, nodes[root]
+        np.minimum.at(root, np.maximum(x, y), np.minimum(x, y))
+        while (root[root] != root).any():
+            root = root[root]
+
+
+def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 60, few: int = 0) -> DataFrame:
     """Connected components of an undirected edge list: (node, component), component = smallest node.
 
     Alternates the large-star and small-star steps of the published MapReduce algorithm; every step
     is a grouped minimum and a join, so no component is ever gathered in one place. Minima are partly
     aggregated before the shuffle; edges of hubs meet their minimum by broadcast, of fewer than HEAVY hubs. Nodes without an
     edge are not returned. Self loops and nulls are ignored. Unsettled after max_rounds, it raises rather
-    than return split components.
+    than return split components. At most `few` edges of long nodes are settled at once in the driver
+    instead, with the same result: rounds of jobs cost more than these edges.
     """
     e = edges.select(F.col(a).alias("u"), F.col(b).alias("v")).where("u is not null and v is not null and u <> v")
     e = cut(e.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct())
     state = F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")), F.count_distinct("u")
     before = e.agg(*state).first()
+    if before[0] <= few and {t for _, t in e.dtypes} == {"bigint"}:
+        import pyarrow as pa
+
+        few = e.toArrow()
+        nodes, least = least_reachable(*(few.column(c).to_numpy() for c in ("u", "v")))
+        return e.sparkSession.createDataFrame(pa.table({"node": pa.array(nodes, type=pa.int64()), "component": pa.array(least, type=pa.int64())}))
     for _ in range(max_rounds):
         # large star: the upper end of each edge goes to the least neighbour of the lower end, or to that itself
         lows = e.groupBy(F.col("u").alias("v")).agg(F.min("v").alias("m"))

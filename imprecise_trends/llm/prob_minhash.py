@@ -30,7 +30,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import HEAVY, Scratch, components, cut, heavy_keys, join_skewed, one_row_each
+from .common import FEW_EDGES, HEAVY, Scratch, components, cut, heavy_keys, join_skewed, one_row_each
 from .texts import GOLDEN, MIX_A, MIX_B, mixed, words_of
 
 WORDS, SIMILARITY = 5, 0.8
@@ -213,7 +213,7 @@ def classes(docs: DataFrame, scratch: Scratch, id_col: str = "doc_id", text_col:
     load = dealt.unionByName(dealt.select("pivot", "part", F.col("pivot").alias("nid")).distinct())
     placed = load.join(sets, "nid").repartition(min(n_pairs // BLOCK + 1, TASKS), "pivot", "part").sortWithinPartitions("pivot", "part", F.col("nid") != F.col("pivot"))
     star = cut(placed.mapInArrow(_with_pivot, "a long, b long"))
-    joined = cut(components(star))
+    joined = cut(components(star, few=FEW_EDGES))
 
     # pass 2: buckets that hold several components
     in_comp = cut(in_bucket.select("bucket", "nid").join(joined.withColumnRenamed("node", "nid"), "nid", "left").withColumn("comp", F.coalesce("component", "nid")).drop("component"))
@@ -239,7 +239,7 @@ def classes(docs: DataFrame, scratch: Scratch, id_col: str = "doc_id", text_col:
     more = cut(full.groupBy("pair").applyInPandas(_between, "a long, b long"))
     comp_of = placed.select("nid", "comp")
     lifted = more.join(comp_of.withColumnsRenamed({"nid": "a", "comp": "ca"}), "a").join(comp_of.withColumnsRenamed({"nid": "b", "comp": "cb"}), "b").select(F.col("ca").alias("a"), F.col("cb").alias("b"))
-    merged = components(lifted).withColumnsRenamed({"node": "comp", "component": "final"})
+    merged = components(lifted, few=FEW_EDGES).withColumnsRenamed({"node": "comp", "component": "final"})
     named = nodes.join(joined.withColumnRenamed("node", "nid"), "nid", "left").select("md5", "nid", F.coalesce("component", "nid").alias("comp"))
     named = named.join(merged, "comp", "left").select("md5", "nid", F.coalesce("final", "comp").alias("comp"))
     return keyed.select("id", "md5"), named

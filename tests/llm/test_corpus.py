@@ -206,6 +206,14 @@ def test_cards_written_digit_by_digit(spark):
         assert span in r["spans"].split(",") and r["base_sha256"] == hashlib.sha256(span.encode()).hexdigest()
 
 
+def test_few_edges_are_settled_without_rounds(spark):
+    rng = random.Random(3)
+    edges = spark.createDataFrame([(rng.randrange(300), rng.randrange(300)) for _ in range(200)] + [(k, k + 1) for k in range(400, 460)], "a long, b long")
+    few = common.components(edges, max_rounds=0, few=260).collect()
+    assert sorted(few) == sorted(common.components(edges).collect())
+    assert common.components(edges.where("false"), few=1).count() == 0
+
+
 def test_components(spark):
     rng = random.Random(2)
     edges = [(rng.randrange(300), rng.randrange(300)) for _ in range(200)] + [(k, k + 1) for k in range(400, 460)]
