@@ -364,3 +364,30 @@ def test_answer_quality_makes_the_truth_once(spark):
     given = lambda *c: spark.createDataFrame([(x,) for x in c], "c int")
     got = measures.answers_quality({"a": given(1, 2, None), "b": given()}, given(1, None, 3, 4), ["c"]).collect()
     assert {(r["method"], r["precision"], r["recall"]) for r in got} == {("a", 2 / 3, 0.5), ("b", None, 0.0)}
+
+
+def far_cell(spark):
+    """Eighty objects at ticks from 1000 on, and their distribution one object after the other, over a box of its own."""
+    rng = random.Random(6)
+    own = [(1000 + k % 24, sorted(rng.sample(range(40), 2))) for k in range(80)]
+    truth = {(0, 0): 1.0}
+    for k, (x, y) in own[:12]:
+        step = {}
+        for (s0, s1), p in truth.items():
+            for m, w in ((x, 0.4), (x + 1, 0.0), (x + 2, 0.6)):
+                step[s0 + m, s1 + k * m] = step.get((s0 + m, s1 + k * m), 0.0) + p * w
+        truth = step
+    return [(k, x, y) for k, (x, y) in own], truth
+
+
+@pytest.mark.parametrize("kernel", ["direct"])
+def test_lattices_far_from_tick_0(spark, kernel):
+    """The box of all sums, which would be far above the support without the lean of its points, is what must fit."""
+    own, truth = far_cell(spark)
+    few = given(spark, [(1, k, [(x, 400), (x + 1, 0), (x + 2, 600)]) for k, x, _ in own[:12]])
+    got = {(r["s0"], r["s1"]): r["p"] for r in convolve.sum_pmf(few, ["c"], kernel=kernel, max_support=20_000).collect()}
+    assert got.keys() == truth.keys() and max(abs(p - truth[k]) for k, p in got.items()) < 1e-12
+    many = given(spark, [(1, k, [(x, 400), (x + 1, 600)]) for k, x, _ in own])
+    whole = convolve.sum_pmf(many, ["c"], kernel=kernel, max_support=40_000).agg(F.sum("p"), F.count("*"), F.sum(F.col("p") * F.col("s0"))).first()
+    assert abs(whole[0] - 1) < 1e-12 and 20_000 < whole[1] <= 40_000
+    assert abs(whole[2] - sum(x + 0.6 for _, x, _ in own)) < 1e-6
