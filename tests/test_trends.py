@@ -380,7 +380,7 @@ def far_cell(spark):
     return [(k, x, y) for k, (x, y) in own], truth
 
 
-@pytest.mark.parametrize("kernel", ["direct"])
+@pytest.mark.parametrize("kernel", ["direct", "fft"])
 def test_lattices_far_from_tick_0(spark, kernel):
     """The box of all sums, which would be far above the support without the lean of its points, is what must fit."""
     own, truth = far_cell(spark)
