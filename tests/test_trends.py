@@ -391,3 +391,12 @@ def test_lattices_far_from_tick_0(spark, kernel):
     whole = convolve.sum_pmf(many, ["c"], kernel=kernel, max_support=40_000).agg(F.sum("p"), F.count("*"), F.sum(F.col("p") * F.col("s0"))).first()
     assert abs(whole[0] - 1) < 1e-12 and 20_000 < whole[1] <= 40_000
     assert abs(whole[2] - sum(x + 0.6 for _, x, _ in own)) < 1e-6
+
+
+def test_moments_where_lattices_are_made(spark):
+    own, _ = far_cell(spark)
+    many = given(spark, [(c, k, [(x, 400), (x + 1, 600)]) for c in (1, None) for k, x, _ in own] + [(2, 5, [(1, 400), (2, 600)])])
+    cells = sketch.finalize(sketch.additive(inject.nested_moments(many), ["c"], sketch.EXACT))
+    got = convolve.line_moments(many, ["c"], max_support=40_000)
+    assert {r["c"] for r in got.collect()} == {1, None}  # one tick has no line
+    assert max(measures.moment_agreement(got, cells, ["c"], sketch.MOMENTS, 1e-3).first()) < 1e-6
