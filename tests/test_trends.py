@@ -400,3 +400,12 @@ def test_moments_where_lattices_are_made(spark):
     got = convolve.line_moments(many, ["c"], max_support=40_000)
     assert {r["c"] for r in got.collect()} == {1, None}  # one tick has no line
     assert max(measures.moment_agreement(got, cells, ["c"], sketch.MOMENTS, 1e-3).first()) < 1e-6
+
+
+def test_lines_are_binned_where_they_are_made(spark, small):
+    objects, by = catalog.span_events(spark, small), ["event_type", "k_bin", "span"]
+    whole = convolve.to_lines(convolve.sum_pmf(objects, by)).where("eta is not null")
+    assert rows(convolve.binned_lines(objects, by, 0.5, 50.0), 9) == rows(convolve.binned(whole, by, 0.5, 50.0), 9)
+    own, _ = far_cell(spark)
+    many = given(spark, [(1, k, [(x, 400), (x + 1, 600)]) for k, x, _ in own])
+    assert abs(convolve.binned_lines(many, ["c"], 0.01, 1.0, max_support=40_000).agg(F.sum("p")).first()[0] - 1) < 1e-12
