@@ -409,3 +409,16 @@ def test_lines_are_binned_where_they_are_made(spark, small):
     own, _ = far_cell(spark)
     many = given(spark, [(1, k, [(x, 400), (x + 1, 600)]) for k, x, _ in own])
     assert abs(convolve.binned_lines(many, ["c"], 0.01, 1.0, max_support=40_000).agg(F.sum("p")).first()[0] - 1) < 1e-12
+
+
+def test_updated_distributions_far_from_tick_0(spark):
+    own, _ = far_cell(spark)
+    many = given(spark, [(1, k, [(x, 400), (x + 1, 600)]) for k, x, _ in own])
+    early, late = many.where("tick % 2 = 0"), many.where("tick % 2 = 1")
+    fits = {"max_support": 40_000}
+    got = cube.update_path(cube.path_pmfs(early, [[], ["c"]], **fits), late, [[], ["c"]], **fits, chunk=1000)
+    assert got.agg(F.max(F.size("p"))).first()[0] == 1000
+    flat = got.where("cuboid = 'c'").select(F.inline(F.arrays_zip("s0", "s1", "p")))
+    want = convolve.sum_pmf(many, ["c"], **fits)
+    assert measures.largest_difference(flat, want, ["s0", "s1"]).first()["max_abs"] < 1e-12
+    assert flat.count() == want.count()
