@@ -346,7 +346,7 @@ def test_tails_equal_those_of_whole_distributions(spark, small):
         assert rows(convolve.tails(objects, by, tau, direction, of), 9) == rows(whole, 9)
 
 
-@pytest.mark.parametrize("name", ["absorb_fig4", "extend_fig5", "absorb_gather", "coefficients"])
+@pytest.mark.parametrize("name", ["absorb_fig4", "extend_fig5", "absorb_gather", "coefficients", "fig1_cube"])
 def test_updates_and_coefficients_read_events(spark, small, name):
     assert catalog.queries()[name](spark, small).inputFiles()[0].endswith("events.parquet")
 
@@ -358,6 +358,10 @@ def test_worked_examples(spark):
     assert rows(fixtures.fig4(spark)) == want((5, -8 / 3), (5, -7 / 3))
     assert rows(fixtures.fig5(spark)) == want((2, 4 / 3), (5.5, -10 / 3))
     assert {tuple(r) for r in fixtures.gather(spark).collect()} == {(7, True), (8, True)}
+    cube_of_four = duckdb.sql(fixtures.FIG1_SQL)
+    want = [dict(zip(cube_of_four.columns, r, strict=True)) for r in cube_of_four.fetchall()]
+    got = fixtures.fig1(fixtures.objects(spark), ["Level I", "Level II"])
+    assert rows(got) == sorted(tuple("null" if r[c] is None else f"{r[c]:.4f}" if isinstance(r[c], float) else r[c] for c in sorted(r)) for r in want)
 
 
 def test_answer_quality_makes_the_truth_once(spark):
