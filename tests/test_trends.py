@@ -346,7 +346,7 @@ def test_tails_equal_those_of_whole_distributions(spark, small):
         assert rows(convolve.tails(objects, by, tau, direction, of), 9) == rows(whole, 9)
 
 
-@pytest.mark.parametrize("name", ["absorb_fig4", "extend_fig5", "absorb_gather", "coefficients", "fig1_cube"])
+@pytest.mark.parametrize("name", ["absorb_fig4", "extend_fig5", "absorb_gather", "coefficients", "fig1_cube", "seed_cases"])
 def test_updates_and_coefficients_read_events(spark, small, name):
     assert catalog.queries()[name](spark, small).inputFiles()[0].endswith("events.parquet")
 
