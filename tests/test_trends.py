@@ -426,3 +426,16 @@ def test_updated_distributions_far_from_tick_0(spark):
     want = convolve.sum_pmf(many, ["c"], **fits)
     assert measures.largest_difference(flat, want, ["s0", "s1"]).first()["max_abs"] < 1e-12
     assert flat.count() == want.count()
+
+
+def test_worlds_are_counted_and_not_made(spark):
+    few = given(spark, [(c, k, [(0, 500), (1, 500)][: 1 + k % 2]) for c in (1, None) for k in range(6)])
+    want = worlds.enumerate_worlds(few, ["c"], ["tick"]).groupBy("c").agg(F.count("*").alias("worlds"))
+    assert rows(worlds.counted(few, ["c"])) == rows(want)
+    wide = lambda n: given(spark, [(1, k, [(0, 300), (1, 300), (2, 400)]) for k in range(n)])
+    assert worlds.counted(wide(39), ["c"]).first()["worlds"] == 3**39
+    assert tuple(measures.space(worlds.counted(wide(35), ["c"]), "worlds", "worlds").first()) == (3**35, 24 * 3**35)
+    with pytest.raises(Exception, match="64 bits"):
+        worlds.counted(wide(40), ["c"]).collect()
+    with pytest.raises(Exception, match="64 bits"):
+        measures.space(worlds.counted(wide(39), ["c"]), "worlds", "worlds").collect()
