@@ -428,6 +428,31 @@ def test_updated_distributions_far_from_tick_0(spark):
     assert flat.count() == want.count()
 
 
+def test_worlds_by_blocks(spark):
+    few = given(spark, [(c, 7_000 + k * k, [(-1, 300), (k, 300), (k, 150), (9, 250)][: 1 + k % 4] if k != 5 else None) for c in (1, None) for k in range(8)])
+    few = few.withColumn("inst", F.transform("inst", lambda x: F.struct(x["m"].alias("m"), F.expr("cast(1000 / size(inst) as long)").alias("w"))))
+    want = worlds.distribution(worlds.enumerate_worlds(few.where("inst is not null"), ["c"], ["tick"]), ["c"]).withColumn("c", F.coalesce("c", F.lit(0)))
+    for most in (1, 9, 4_096):  # the last holds all worlds of a cell
+        blocks = worlds.by_blocks(few, ["c"], ["tick"], most)
+        held = {}
+        for c, s0, s1, p in blocks.collect():
+            part = (np.stack([s0, s1], axis=1), np.array(p))
+            held[c] = convolve.product(held[c], part) if c in held else part
+        assert (blocks.count() == 2) == (most == 4_096)
+        got = spark.createDataFrame([(c or 0, *map(int, x), float(y)) for c, (z, p) in held.items() for x, y in zip(z, p, strict=True)], "c long, s0 long, s1 long, p double")
+        assert got.count() == want.count() and measures.largest_difference(got, want, ["c", "s0", "s1"]).first()["max_abs"] < 1e-12
+        assert worlds.gaps(few, ["c"], ["tick"], most).agg(F.max("max_abs"), F.count("*")).collect()[0] == pytest.approx((0, 2), abs=1e-12)
+
+
+def test_worlds_equal_convolution_in_large_cells(spark):
+    many = given(spark, [(c, 600 + k // 3, [(0, 300), (1 + k % 2, 300), (3, 400)]) for c in (1, 2) for k in range(45)])  # 3^45 worlds
+    got = worlds.gaps(many, ["c"], ["tick"]).collect()
+    assert len(got) == 2 and all(r["max_abs"] < 1e-12 and r["variation"] < 1e-9 for r in got)
+    other = worlds.by_blocks(many.where("tick > 600"), ["c"], ["tick"])  # a difference shows
+    least = convolve.by_lattice(many, ["c"], "n long", lambda lo, hi, z, p, blocks: [(len(blocks),)], beside=other).collect()
+    assert {r["n"] for r in least} == {6}
+
+
 def test_worlds_are_counted_and_not_made(spark):
     few = given(spark, [(c, k, [(0, 500), (1, 500)][: 1 + k % 2]) for c in (1, None) for k in range(6)])
     want = worlds.enumerate_worlds(few, ["c"], ["tick"]).groupBy("c").agg(F.count("*").alias("worlds"))
