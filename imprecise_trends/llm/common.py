@@ -60,7 +60,12 @@ class Scratch:
         df.write.parquet(path)
         return self.spark.read.schema(df.schema).parquet(path)
 
+    def settle(self) -> None:
+        """Shuffle files and broadcasts go, and the driver's heap shrinks, only once the driver collects its garbage: done between steps of many jobs."""
+        self.spark.sparkContext._jvm.System.gc()
+
     def remove(self) -> None:
+        self.settle()
         path = self.spark._jvm.org.apache.hadoop.fs.Path(self.root)
         path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
 
@@ -75,11 +80,19 @@ def heavy_keys(rows: DataFrame, key: str, total: int) -> DataFrame:
     return rows.groupBy(key).agg(F.count("*").alias("_n")).where(F.col("_n") * HEAVY > total).select(key)
 
 
-def join_skewed(rows: DataFrame, side: DataFrame, key: str, heavy: DataFrame, how: str = "inner") -> DataFrame:
-    """rows joined with `side`, one row a key, without a shuffle for the keys in `heavy` (of `heavy_keys`, cut).
+def gathered(keys: DataFrame) -> DataFrame | None:
+    """Fewer than HEAVY keys as rows of the driver; None where there are none, so that `join_skewed` plans no second way for them."""
+    found = keys.toArrow()
+    return keys.sparkSession.createDataFrame(found, keys.schema) if found.num_rows else None
+
+
+def join_skewed(rows: DataFrame, side: DataFrame, key: str, heavy: DataFrame | None, how: str = "inner") -> DataFrame:
+    """rows joined with `side`, one row a key, without a shuffle for the keys in `heavy` (of `heavy_keys`, gathered).
 
-    rows are read twice, so they should be cut too. how: inner or left.
+    rows are read twice where there are such keys, so they should be cut too. how: inner or left.
     """
+    if heavy is None:
+        return rows.join(side, key, how)
     few = heavy.join(side, key, how)
     some = rows.join(F.broadcast(few), key)
     rest = rows.join(F.broadcast(heavy), key, "left_anti").join(side, key, how)
@@ -113,17 +126,17 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 6
     e = edges.select(F.col(a).alias("u"), F.col(b).alias("v")).where("u is not null and v is not null and u <> v")
     e = cut(e.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct())
     state = F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")), F.count_distinct("u")
-    before = e.agg(*state).first()
-    if before[0] <= few and {t for _, t in e.dtypes} == {"bigint"}:
+    if few and {t for _, t in e.dtypes} == {"bigint"} and e.count() <= few:
         import pyarrow as pa
 
         few = e.toArrow()
         nodes, least = least_reachable(*(few.column(c).to_numpy() for c in ("u", "v")))
         return e.sparkSession.createDataFrame(pa.table({"node": pa.array(nodes, type=pa.int64()), "component": pa.array(least, type=pa.int64())}))
+    before = e.agg(*state).first()
     for _ in range(max_rounds):
         # large star: the upper end of each edge goes to the least neighbour of the lower end, or to that itself
         lows = e.groupBy(F.col("u").alias("v")).agg(F.min("v").alias("m"))
-        large = join_skewed(e, lows, "v", cut(heavy_keys(e, "v", before[0])), "left").select("u", F.coalesce("m", "v").alias("v")).distinct()
+        large = join_skewed(e, lows, "v", gathered(heavy_keys(e, "v", before[0])), "left").select("u", F.coalesce("m", "v").alias("v")).distinct()
         # small star: neighbours below u, and u, go to the least of them
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(least, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))

@@ -83,7 +83,7 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     keyed = (rows.join(classes, F.col("source").eqNullSafe(F.col("s")) & (F.col("class") == F.col("c"))).drop("s", "c")
              .withColumn("bucket", F.floor(unit(F.col("hash")) * F.col("buckets"))))
     narrow = rows.select("source", "class", "hash").join(classes.select("s", "c", "buckets"), F.col("source").eqNullSafe(F.col("s")) & (F.col("class") == F.col("c"))).withColumn("bucket", F.floor(unit(F.col("hash")) * F.col("buckets")))
-    buckets = narrow.groupBy("source", "class", "bucket").agg(F.count("*").alias("in_bucket"))
+    buckets = cut(narrow.groupBy("source", "class", "bucket").agg(F.count("*").alias("in_bucket")))  # each plan stays small in the driver
     ahead = Window.partitionBy("source", "class").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
     buckets = buckets.select(F.col("source").alias("s"), F.col("class").alias("c"), F.col("bucket").alias("b"), F.coalesce(F.sum("in_bucket").over(ahead), F.lit(0)).alias("buckets_before"))
     local = F.row_number().over(Window.partitionBy("source", "class", "bucket").orderBy("hash", F.asc_nulls_last("id"), "size", "digest"))
@@ -104,7 +104,7 @@ def mixed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sourc
     total = decided.groupBy("key").agg(F.sum("copies").alias("total")).where("total > 0")
     # copies in chunks, so that no row's list of copies is long
     chunk = F.explode(F.sequence(F.lit(0).cast("long"), F.col("total") - 1, F.lit(CHUNK).cast("long")))
-    counts = total.select("key", "total", chunk.alias("past")).select("key", F.least(F.col("total") - F.col("past"), F.lit(CHUNK)).alias("copies"))
+    counts = cut(total.select("key", "total", chunk.alias("past")).select("key", F.least(F.col("total") - F.col("past"), F.lit(CHUNK)).alias("copies")))
     once = one_row_each(docs.select(F.struct(*columns).alias("row"), key), "key")
     return once.join(counts, "key").select("row", F.explode(F.sequence(F.lit(1).cast("long"), F.col("copies")))).select("row.*")
 

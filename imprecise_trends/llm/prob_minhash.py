@@ -30,7 +30,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import FEW_EDGES, HEAVY, Scratch, components, cut, heavy_keys, join_skewed, one_row_each
+from .common import FEW_EDGES, HEAVY, Scratch, components, cut, gathered, heavy_keys, join_skewed, one_row_each
 from .texts import GOLDEN, MIX_A, MIX_B, mixed, words_of
 
 WORDS, SIMILARITY = 5, 0.8
@@ -185,6 +185,29 @@ def _between(group: pd.DataFrame) -> pd.DataFrame:
     return pd.DataFrame(out, columns=["a", "b"], dtype="int64")
 
 
+def _lifted(unsettled: DataFrame, reps: DataFrame, sets: DataFrame, heavy: DataFrame | None) -> DataFrame:
+    """(a, b): links between components, of the members of buckets that hold several."""
+    # documents near each other share blocks: the least id passes over buckets a few times
+    near = cut(unsettled.select("bucket", "nid", F.col("nid").alias("near")))
+    for _ in range(NEARING):
+        least = near.groupBy("bucket").agg(F.min("near").alias("least"))
+        of = join_skewed(near.select("bucket", "nid"), least, "bucket", heavy).groupBy("nid").agg(F.min("least").alias("near"))
+        near = cut(near.select("bucket", "nid").join(of, "nid"))
+    placed = unsettled.groupBy("nid", "comp").agg(F.max("minor").alias("minor")).join(near.select("nid", "near").distinct(), "nid")
+    placed = placed.join(reps.select("nid", "n"), "nid")
+    room = placed.groupBy("near", "minor").agg(F.ceil(F.greatest(F.count("*") / BLOCK, F.sum("n") / BLOCK_SHINGLES)).cast("long").alias("parts"))
+    placed = cut(placed.join(room, ["near", "minor"]).withColumn("block", F.xxhash64("near", "minor", F.pmod(F.xxhash64("nid"), F.col("parts")))).select("nid", "comp", "minor", "block"))
+    where = cut(unsettled.select("bucket", "nid").join(placed.select("nid", "minor", "block"), "nid").select("bucket", "block", "minor").distinct())
+    meets = (where.where("minor").select("bucket", F.col("block").alias("x")).join(where.select("bucket", F.col("block").alias("y")), "bucket")
+             .select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y")).distinct())
+    meets = cut(meets.withColumn("pair", F.monotonically_increasing_id()))
+    sides = meets.select("pair", F.col("x").alias("block"), F.lit(0).alias("side")).unionByName(meets.where("x <> y").select("pair", F.col("y").alias("block"), F.lit(1).alias("side")))
+    full = placed.join(sides, "block").select("pair", "side", "nid", "comp").join(sets, "nid").join(reps.select("nid", "bands"), "nid")
+    more = cut(full.groupBy("pair").applyInPandas(_between, "a long, b long"))
+    comp_of = placed.select("nid", "comp")
+    return more.join(comp_of.withColumnsRenamed({"nid": "a", "comp": "ca"}), "a").join(comp_of.withColumnsRenamed({"nid": "b", "comp": "cb"}), "b").select(F.col("ca").alias("a"), F.col("cb").alias("b"))
+
+
 def classes(docs: DataFrame, scratch: Scratch, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, DataFrame]:
     """(id, md5) of every row of docs, and (md5, nid, comp) of every distinct text: comp is its class. Read them before scratch is removed."""
     text = F.coalesce(F.col(text_col), F.lit(""))
@@ -197,7 +220,7 @@ def classes(docs: DataFrame, scratch: Scratch, id_col: str = "doc_id", text_col:
     member = reps.where("n > 0").select("nid", F.explode("bands").alias("bucket"))
     pivots = cut(member.groupBy("bucket").agg(F.min("nid").alias("pivot"), F.count("*").alias("size")).where("size > 1"))
     total = pivots.agg(F.sum("size")).first()[0] or 0
-    heavy = cut(pivots.where(F.col("size") * HEAVY > total).select("bucket"))
+    heavy = gathered(pivots.where(F.col("size") * HEAVY > total).select("bucket"))
     in_bucket = stored(join_skewed(member, pivots.select("bucket", "pivot"), "bucket", heavy))  # only buckets with more than one member
     pairs = stored(in_bucket.where("nid <> pivot").select("nid", "pivot").distinct())
 
@@ -209,39 +232,22 @@ def classes(docs: DataFrame, scratch: Scratch, id_col: str = "doc_id", text_col:
     # pass 1: with the pivot; many small stars share a task, a large star takes several
     n_pairs = pairs.count()
     sized = pairs.groupBy("pivot").agg(F.ceil(F.count("*") / BLOCK).alias("parts"))
-    dealt = cut(join_skewed(pairs, sized, "pivot", cut(heavy_keys(pairs, "pivot", n_pairs))).withColumn("part", F.pmod(F.xxhash64("nid"), F.col("parts"))).select("pivot", "part", "nid"))
+    dealt = cut(join_skewed(pairs, sized, "pivot", gathered(heavy_keys(pairs, "pivot", n_pairs))).withColumn("part", F.pmod(F.xxhash64("nid"), F.col("parts"))).select("pivot", "part", "nid"))
     load = dealt.unionByName(dealt.select("pivot", "part", F.col("pivot").alias("nid")).distinct())
     placed = load.join(sets, "nid").repartition(min(n_pairs // BLOCK + 1, TASKS), "pivot", "part").sortWithinPartitions("pivot", "part", F.col("nid") != F.col("pivot"))
     star = cut(placed.mapInArrow(_with_pivot, "a long, b long"))
     joined = cut(components(star, few=FEW_EDGES))
+    scratch.settle()
 
     # pass 2: buckets that hold several components
     in_comp = cut(in_bucket.select("bucket", "nid").join(joined.withColumnRenamed("node", "nid"), "nid", "left").withColumn("comp", F.coalesce("component", "nid")).drop("component"))
     per = in_comp.groupBy("bucket", "comp").agg(F.count("*").alias("n"))
     open_buckets = per.groupBy("bucket").agg(F.max(F.struct("n", "comp")).alias("top"), F.count("*").alias("comps")).where("comps > 1").select("bucket", F.col("top.comp").alias("top"))
     unsettled = cut(join_skewed(in_comp, open_buckets, "bucket", heavy).withColumn("minor", F.col("comp") != F.col("top")))
-    # documents near each other share blocks: the least id passes over buckets a few times
-    near = cut(unsettled.select("bucket", "nid", F.col("nid").alias("near")))
-    for _ in range(NEARING):
-        least = near.groupBy("bucket").agg(F.min("near").alias("least"))
-        of = join_skewed(near.select("bucket", "nid"), least, "bucket", heavy).groupBy("nid").agg(F.min("least").alias("near"))
-        near = cut(near.select("bucket", "nid").join(of, "nid"))
-    placed = unsettled.groupBy("nid", "comp").agg(F.max("minor").alias("minor")).join(near.select("nid", "near").distinct(), "nid")
-    placed = placed.join(reps.select("nid", "n"), "nid")
-    room = placed.groupBy("near", "minor").agg(F.ceil(F.greatest(F.count("*") / BLOCK, F.sum("n") / BLOCK_SHINGLES)).cast("long").alias("parts"))
-    placed = cut(placed.join(room, ["near", "minor"]).withColumn("block", F.xxhash64("near", "minor", F.pmod(F.xxhash64("nid"), F.col("parts")))).select("nid", "comp", "minor", "block"))
-    where = cut(unsettled.select("bucket", "nid").join(placed.select("nid", "minor", "block"), "nid").select("bucket", "block", "minor").distinct())
-    meets = (where.where("minor").select("bucket", F.col("block").alias("x")).join(where.select("bucket", F.col("block").alias("y")), "bucket")
-             .select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y")).distinct())
-    meets = cut(meets.withColumn("pair", F.monotonically_increasing_id()))
-    sides = meets.select("pair", F.col("x").alias("block"), F.lit(0).alias("side")).unionByName(meets.where("x <> y").select("pair", F.col("y").alias("block"), F.lit(1).alias("side")))
-    full = placed.join(sides, "block").select("pair", "side", "nid", "comp").join(sets, "nid").join(reps.select("nid", "bands"), "nid")
-    more = cut(full.groupBy("pair").applyInPandas(_between, "a long, b long"))
-    comp_of = placed.select("nid", "comp")
-    lifted = more.join(comp_of.withColumnsRenamed({"nid": "a", "comp": "ca"}), "a").join(comp_of.withColumnsRenamed({"nid": "b", "comp": "cb"}), "b").select(F.col("ca").alias("a"), F.col("cb").alias("b"))
-    merged = components(lifted, few=FEW_EDGES).withColumnsRenamed({"node": "comp", "component": "final"})
     named = nodes.join(joined.withColumnRenamed("node", "nid"), "nid", "left").select("md5", "nid", F.coalesce("component", "nid").alias("comp"))
-    named = named.join(merged, "comp", "left").select("md5", "nid", F.coalesce("final", "comp").alias("comp"))
+    if not unsettled.isEmpty():
+        merged = components(_lifted(unsettled, reps, sets, heavy), few=FEW_EDGES).withColumnsRenamed({"node": "comp", "component": "final"})
+        named = named.join(merged, "comp", "left").select("md5", "nid", F.coalesce("final", "comp").alias("comp"))
     return keyed.select("id", "md5"), named
 
 
@@ -253,9 +259,9 @@ def annotate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     rows = cut(rows.select("id", "md5"))
     scratch.remove()
     n = rows.count()
-    rows = cut(join_skewed(rows, named, "md5", cut(heavy_keys(rows, "md5", n))).select("id", "comp"))
+    rows = cut(join_skewed(rows, named, "md5", gathered(heavy_keys(rows, "md5", n))).select("id", "comp"))
     group = cut(rows.groupBy("comp").agg(F.min("id").alias("class_id"), F.count("*").alias("class_size")))
-    heavy = group.where(F.col("class_size") * HEAVY > n).select("comp")
+    heavy = gathered(group.where(F.col("class_size") * HEAVY > n).select("comp"))
     return join_skewed(rows, group, "comp", heavy).select(F.col("id").alias(id_col), "class_id", "class_size", F.col("id").eqNullSafe(F.col("class_id")).alias("kept"))
 
 

@@ -214,6 +214,19 @@ def test_few_edges_are_settled_without_rounds(spark):
     assert common.components(edges.where("false"), few=1).count() == 0
 
 
+def test_skewed_joins_plan_no_second_way_without_heavy_keys(spark):
+    rows = spark.range(5_000).select((F.col("id") % 2_500).alias("k"), "id")
+    side = spark.range(2_000).select(F.col("id").alias("k"), (F.col("id") * 3).alias("v"))
+    assert common.gathered(common.heavy_keys(rows, "k", 5_000)) is None
+    plan = common.join_skewed(rows, side, "k", None)._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("Join") == 1 and "Union" not in plan
+    odd = rows.unionByName(spark.range(90).select(F.lit(7).cast("long").alias("k"), (F.col("id") + 9_000).alias("id"))).unionByName(spark.range(90).select(F.lit(2_400).cast("long").alias("k"), (F.col("id") + 9_900).alias("id")))
+    heavy = common.gathered(common.heavy_keys(odd, "k", 5_180))
+    assert {r["k"] for r in heavy.collect()} == {7, 2_400}
+    for how in ("inner", "left"):
+        assert sorted(map(tuple, common.join_skewed(odd, side, "k", heavy, how).select("id", F.coalesce("v", F.lit(-1))).collect())) == sorted(map(tuple, odd.join(side, "k", how).select("id", F.coalesce("v", F.lit(-1))).collect()))
+
+
 def test_components(spark):
     rng = random.Random(2)
     edges = [(rng.randrange(300), rng.randrange(300)) for _ in range(200)] + [(k, k + 1) for k in range(400, 460)]
