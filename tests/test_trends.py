@@ -464,3 +464,13 @@ def test_worlds_are_counted_and_not_made(spark):
         worlds.counted(wide(40), ["c"]).collect()
     with pytest.raises(Exception, match="64 bits"):
         measures.space(worlds.counted(wide(39), ["c"]), "worlds", "worlds").collect()
+
+
+def test_wide_fft_lattices_come_by_slabs(spark):
+    """A cell whose points are above max_support is made by slabs of its box, and every point is there once."""
+    own, _ = far_cell(spark)
+    many = given(spark, [(c, k, [(x, 400), (x + 1, 0), (x + 4, 600)] if c == 1 else [(x, 400), (x + 1, 600)]) for c in (1, None) for k, x, _ in own])
+    want = convolve.sum_pmf(many, ["c"], kernel="fft").withColumn("c", F.coalesce("c", F.lit(0)))
+    got = convolve.sum_pmf(many, ["c"], kernel="fft", max_support=5_000).withColumn("c", F.coalesce("c", F.lit(0)))
+    assert got.count() == want.count() > 100_000
+    assert measures.largest_difference(got, want, ["c", "s0", "s1"]).first()["max_abs"] < 1e-12
