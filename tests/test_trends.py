@@ -474,3 +474,12 @@ def test_wide_fft_lattices_come_by_slabs(spark):
     got = convolve.sum_pmf(many, ["c"], kernel="fft", max_support=5_000).withColumn("c", F.coalesce("c", F.lit(0)))
     assert got.count() == want.count() > 100_000
     assert measures.largest_difference(got, want, ["c", "s0", "s1"]).first()["max_abs"] < 1e-12
+
+
+def test_wide_lattices_hold_what_doubles_do_not(spark):
+    """Points that are reached with masses below the range of doubles are rows too, above max_support as well as below it."""
+    many = given(spark, [(1, 50 + k % 4, [(0, 1), (1, 499), (2, 500)]) for k in range(120)])  # the least likely point has 10^-360
+    want, got = (convolve.sum_pmf(many, ["c"], max_support=n) for n in (4_000_000, 3_000))
+    assert got.count() == want.count() > 30_000 and got.where("p = 0").count() > 0
+    assert got.agg(F.min("s0"), F.max("s0"), F.min("s1"), F.max("s1")).first() == want.agg(F.min("s0"), F.max("s0"), F.min("s1"), F.max("s1")).first()
+    assert measures.largest_difference(got, want, ["s0", "s1"]).first()["max_abs"] < 1e-12
