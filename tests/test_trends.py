@@ -483,3 +483,13 @@ def test_wide_lattices_hold_what_doubles_do_not(spark):
     assert got.count() == want.count() > 30_000 and got.where("p = 0").count() > 0
     assert got.agg(F.min("s0"), F.max("s0"), F.min("s1"), F.max("s1")).first() == want.agg(F.min("s0"), F.max("s0"), F.min("s1"), F.max("s1")).first()
     assert measures.largest_difference(got, want, ["s0", "s1"]).first()["max_abs"] < 1e-12
+
+
+def test_moments_of_wide_lattices(spark):
+    """Above max_support moments are summed over all slabs."""
+    own, _ = far_cell(spark)
+    many = given(spark, [(c, k, [(x, 400), (x + 1, 600)]) for c in (1, None) for k, x, _ in own])
+    cells = sketch.finalize(sketch.additive(inject.nested_moments(many), ["c"], sketch.EXACT)).withColumn("c", F.coalesce("c", F.lit(0)))
+    got = convolve.line_moments(many, ["c"], max_support=5_000).withColumn("c", F.coalesce("c", F.lit(0)))
+    assert got.count() == 2
+    assert max(measures.moment_agreement(got, cells, ["c"], sketch.MOMENTS, 1e-3).first()) < 1e-6
