@@ -493,3 +493,11 @@ def test_moments_of_wide_lattices(spark):
     got = convolve.line_moments(many, ["c"], max_support=5_000).withColumn("c", F.coalesce("c", F.lit(0)))
     assert got.count() == 2
     assert max(measures.moment_agreement(got, cells, ["c"], sketch.MOMENTS, 1e-3).first()) < 1e-6
+
+
+def test_wide_lattices_are_binned_by_slabs(spark):
+    """A bin that several slabs have points of is one row."""
+    own, _ = far_cell(spark)
+    many = given(spark, [(c, k, [(x, 400), (x + 1, 600)]) for c in (1, None) for k, x, _ in own])
+    want = convolve.binned(convolve.to_lines(convolve.sum_pmf(many, ["c"])), ["c"], 0.01, 1.0)
+    assert rows(convolve.binned_lines(many, ["c"], 0.01, 1.0, max_support=5_000), 9) == rows(want, 9)
