@@ -501,3 +501,16 @@ def test_wide_lattices_are_binned_by_slabs(spark):
     many = given(spark, [(c, k, [(x, 400), (x + 1, 600)]) for c in (1, None) for k, x, _ in own])
     want = convolve.binned(convolve.to_lines(convolve.sum_pmf(many, ["c"])), ["c"], 0.01, 1.0)
     assert rows(convolve.binned_lines(many, ["c"], 0.01, 1.0, max_support=5_000), 9) == rows(want, 9)
+
+
+def test_worlds_equal_convolution_by_slabs(spark):
+    """Above max_support every slab is compared, and a difference in one of them shows."""
+    many = given(spark, [(c, 600 + k // 3, [(0, 300), (1 + k % 2, 300), (3, 400)]) for c in (1, None) for k in range(45)])
+    got = worlds.gaps(many, ["c"], ["tick"], max_support=6_000).collect()
+    assert len(got) == 2 and all(r["max_abs"] < 1e-12 and r["variation"] < 1e-9 for r in got)
+    ticks = {600 + k: (np.arange(7), np.full(7, 1 / 7)) for k in range(9)}
+    blocks = [(np.stack([s, t * s], axis=1), p) for t, (s, p) in ticks.items()]
+    found = list(worlds._slab_gaps(convolve.in_slabs(ticks, 2_000), blocks, 2_000))
+    assert len(found) > 2 and max(x for x, _ in found) < 1e-12
+    blocks[-1] = blocks[-1][0], np.array([1 / 7] * 5 + [0, 2 / 7])
+    assert max(x for x, _ in worlds._slab_gaps(convolve.in_slabs(ticks, 2_000), blocks, 2_000)) > 1e-5
